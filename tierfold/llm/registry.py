@@ -6,11 +6,13 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tierfold.llm import bpe
+from tierfold.llm import bpe, pii, secrets
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_pii": pii.op1_pii,
+        "op9_secrets": secrets.op9_secrets,
         "op10_bpe": bpe.op10_bpe,
     }
 
