@@ -6,12 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tierfold.llm import bpe, pii, secrets
+from tierfold.llm import bpe, decontam, pii, secrets, toxicity
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_pii": pii.op1_pii,
+        "op4_toxicity": toxicity.op4_toxicity,
+        "op8_decontam": decontam.op8_decontam,
         "op9_secrets": secrets.op9_secrets,
         "op10_bpe": bpe.op10_bpe,
     }
