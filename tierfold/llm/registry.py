@@ -6,13 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tierfold.llm import bpe, decontam, pii, secrets, toxicity
+from tierfold.llm import bpe, decontam, maxscore, pii, secrets, sharding, toxicity, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op1_pii": pii.op1_pii,
+        "op2_warc": warc.op2_warc,
         "op4_toxicity": toxicity.op4_toxicity,
+        "op6_sharding": sharding.op6_sharding,
+        "op7_maxscore": maxscore.op7_maxscore,
         "op8_decontam": decontam.op8_decontam,
         "op9_secrets": secrets.op9_secrets,
         "op10_bpe": bpe.op10_bpe,
@@ -20,4 +23,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {
+        "op2_warc": warc.OP2_SQL,
+        "op7_maxscore": maxscore.OP7_SQL,
+    }
