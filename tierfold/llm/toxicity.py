@@ -22,6 +22,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tierfold.llm import common
 
@@ -188,7 +189,9 @@ def score(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
     common.bound_batches(docs.sparkSession)
     clash = [c for c in docs.columns if c.lower() in ADDED]
     docs = docs.drop(*clash)
-    fields = docs.schema.add("p_toxic", "double").add("p_severe", "double").add("severity", "double").add("rejected", "boolean")
+    fields = T.StructType(docs.schema.fields)
+    for name in ADDED:
+        fields = fields.add(name, "boolean" if name == "rejected" else "double")
     return docs.mapInArrow(run, fields)
 
 
