@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tierfold.llm import bpe, decontam, maxscore, pii, secrets, sharding, toxicity, warc
+from tierfold.llm import bpe, decontam, extract, maxscore, pii, secrets, sharding, toxicity, warc
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
@@ -14,6 +14,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op1_pii": pii.op1_pii,
         "op2_warc": warc.op2_warc,
         "op4_toxicity": toxicity.op4_toxicity,
+        "op5_extract": extract.op5_extract,
         "op6_sharding": sharding.op6_sharding,
         "op7_maxscore": maxscore.op7_maxscore,
         "op8_decontam": decontam.op8_decontam,

@@ -189,7 +189,7 @@ def score(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
     common.bound_batches(docs.sparkSession)
     clash = [c for c in docs.columns if c.lower() in ADDED]
     docs = docs.drop(*clash)
-    fields = T.StructType(docs.schema.fields)
+    fields = T.StructType(list(docs.schema.fields))
     for name in ADDED:
         fields = fields.add(name, "boolean" if name == "rejected" else "double")
     return docs.mapInArrow(run, fields)
