@@ -14,20 +14,20 @@ star contraction over written tables.
 
 Words are what ASCII white space separates, with A-Z lower-cased. A text with fewer words than a
 shingle is one shingle of all of them; null texts and texts without words have empty sets, link with
-nothing and are their own component. Repeated rows fall in one component; a null doc_id has a null
-component unless its text links it to a document with an id. Extra columns are ignored.
+nothing and are their own component. Repeated rows fall in one component; rows without a doc_id take
+part and share the component of what they link with, null if that holds no id. Extra columns are
+ignored.
 """
 
 from __future__ import annotations
 
-import math
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from tierfold.llm import common
@@ -36,7 +36,6 @@ SKETCH_BITS = 22
 SKETCH_BLOCKS = 64
 MAX_MATCHES = 8
 VERIFY_COST = 5.0
-NO_ID = -(1 << 62)  # nodes without any doc_id are numbered from here down
 
 _U = np.uint64
 _STEP = 0x9E3779B97F4A7C15  # an odd multiplier: position weights are its powers modulo 2**64
@@ -184,6 +183,16 @@ def choose_prefix(tokens: np.ndarray, sketch: np.ndarray, load: float, percent:
     return int(matches[pick]), tokens[near[: lengths[pick]]]
 
 
+def _keys(sets: list[np.ndarray]) -> list[pa.Array]:
+    keys = [xxhash.xxh3_128_intdigest(s.tobytes()) for s in sets]
+    return [pa.array(np.array(half, dtype=np.uint64).view(np.int64)) for half in ([k >> 64 for k in keys], [k & (1 << 64) - 1 for k in keys])]
+
+
+def _lists(sets: list[np.ndarray]) -> pa.Array:
+    at = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64)))
+
+
 NODES = "doc_id long, key_high long, key_low long, n_shingles long, matches int, prefix array<long>"
 
 
@@ -196,35 +205,30 @@ def describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, counts = Shingler(n), np.frombuffer(zlib.decompress(shared.value), dtype=np.uint32)
         for batch in common.slices(batches, "text"):
-            highs, lows, sizes, matches, prefixes = [], [], [], [], []
-            for tokens in shingler.sets(batch.column("text")):
-                key = xxhash.xxh3_128_intdigest(tokens.tobytes())
-                highs.append(key >> 64)
-                lows.append(key & (1 << 64) - 1)
-                sizes.append(len(tokens))
-                m, prefix = choose_prefix(tokens, counts, load, percent) if len(tokens) else (0, tokens)
-                matches.append(m)
-                prefixes.append(prefix)
-            at = np.concatenate([[0], np.cumsum([len(p) for p in prefixes])]).astype(np.int32)
-            flat = np.concatenate(prefixes).view(np.int64)
-            columns = [batch.column("doc_id"), *(pa.array(np.array(x, dtype=np.uint64).view(np.int64)) for x in (highs, lows)), pa.array(sizes, pa.int64()), pa.array(matches, pa.int32()), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))]
+            sets = shingler.sets(batch.column("text"))
+            chosen = [choose_prefix(t, counts, load, percent) if len(t) else (0, t) for t in sets]
+            columns = [batch.column("doc_id"), *_keys(sets), pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32()), _lists([p for _, p in chosen])]
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key_high", "key_low", "n_shingles", "matches", "prefix"])
 
     return common.written(docs.mapInArrow(run, NODES), "nodes")
 
 
+def node_of(high: Column, low: Column, ids_repeat: bool, first_id: Column) -> Column:
+    """The name of a set: its smallest doc_id; its own hash if ids repeat or it has none."""
+    own = F.xxhash64(high, low)
+    return own if ids_repeat else F.coalesce(first_id, own)
+
+
 def token_sets(docs: DataFrame, n: int) -> DataFrame:
-    """node and all tokens of the given texts."""
+    """The key and all tokens of the given texts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler(n)
         for batch in common.slices(batches, "text"):
             sets = shingler.sets(batch.column("text"))
-            at = np.concatenate([[0], np.cumsum([len(s) for s in sets])]).astype(np.int32)
-            flat = np.concatenate(sets).view(np.int64)
-            yield pa.RecordBatch.from_arrays([batch.column("node"), pa.ListArray.from_arrays(pa.array(at), pa.array(flat))], ["node", "tokens"])
+            yield pa.RecordBatch.from_arrays([*_keys(sets), _lists(sets)], ["key_high", "key_low", "tokens"])
 
-    return docs.mapInArrow(run, "node long, tokens array<long>")
+    return docs.select("text").mapInArrow(run, "key_high long, key_low long, tokens array<long>")
 
 
 # --- links -----------------------------------------------------------------------
@@ -270,18 +274,23 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     common.bound_batches(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
     nodes = describe(docs, n, percent)
-    # equal sets are one node, named by its smallest id
-    of_key = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.coalesce(F.min("doc_id"), F.lit(NO_ID) - F.shiftrightunsigned(F.first("key_high"), 3)).alias("node"), F.min("doc_id").alias("first_id"))
-    of_key = common.written(of_key, "keys")
-    named = nodes.join(of_key.select("key_high", "key_low", "node", F.col("first_id").alias("doc_id")), ["key_high", "key_low", "doc_id"]).dropDuplicates(["node", "key_high", "key_low"])
-    index = named.select("node", "n_shingles", "matches", F.explode("prefix").alias("token"))
+    repeats = _repeats(nodes)
+    # equal sets are one node; a row that has its smallest id stands for it
+    of_key = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.min("doc_id").alias("first_id"))
+    of_key = common.written(of_key.withColumn("node", node_of(F.col("key_high"), F.col("key_low"), repeats, F.col("first_id"))), "keys")
+    first = of_key.select("node", F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id")
+    named = nodes.join(first, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")) & F.col("doc_id").eqNullSafe(F.col("first_id")))
+    index = named.dropDuplicates(["node"]).select("node", "n_shingles", "matches", F.explode("prefix").alias("token"))
     index = common.written(index, "index")
     shared = index.groupBy("token").agg(F.count("*").alias("nodes")).where("nodes > 1").select("token")
     lists = common.written(index.join(shared, "token"), "lists")
     common.discard(index)
     # whole sets of the nodes that share a prefix token with any other
-    involved = common.written(lists.select("node").distinct(), "involved")
-    sets = common.written(token_sets(docs.join(involved, docs["doc_id"] == involved["node"]).select("node", "text").dropDuplicates(["node"]) if _repeats(nodes) else docs.join(involved, docs["doc_id"] == involved["node"]).select("node", "text"), n), "sets")
+    involved = common.written(lists.select("node").distinct().join(first, "node"), "involved")
+    texts = docs.join(involved.select("first_id").distinct() if repeats else involved.select("first_id"), F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi")
+    every = token_sets(texts, n)
+    keyed = every.join(involved, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl"))).select("node", "tokens")
+    sets = common.written(keyed.dropDuplicates(["node"]) if repeats else keyed, "sets")
     near = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
     # to the leader of each posting list
     leaders = lists.groupBy("token").agg(F.min(F.struct("node", "n_shingles")).alias("lead")).select("token", F.col("lead.node").alias("a"), F.col("lead.n_shingles").alias("na"))
@@ -300,12 +309,14 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     more = verified(pairs, sets, percent)
     stars = comps.select(F.col("node").alias("a"), F.col("component").alias("b"))
     final = components(stars.unionByName(more))
-    found = of_key.join(final.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select(F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), F.coalesce("component", "node").alias("comp"))
+    found = of_key.join(final.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select(F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id", F.coalesce("component", "node").alias("comp"))
     found = common.written(found, "found")
+    smallest = found.groupBy("comp").agg(F.min("first_id").alias("component_id"))
+    found = found.join(smallest, "comp").select("kh", "kl", "component_id")
     for t in (lists, sets, involved, links, open_lists):
         common.discard(t)
-    comp = F.when(F.col("comp") > NO_ID, F.col("comp"))
-    return nodes.join(found, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")), "left").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(comp).alias("component_id"))
+    placed = nodes.join(found, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")), "left")
+    return placed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
 
 
 def _repeats(nodes: DataFrame) -> bool:
