@@ -172,9 +172,10 @@ def op10_bpe(spark: SparkSession, sf_dir: str, vocabulary: str = "byte_bpe_50k.j
     return digests(encode_documents(docs, vocabulary))
 
 
-def digests(encoded: DataFrame) -> DataFrame:
+def digests(encoded: DataFrame, *more: str) -> DataFrame:
     return encoded.select(
         "doc_id",
+        *more,
         (F.octet_length("ids_packed") / 4).cast("long").alias("n_tokens"),
         F.sha2("ids_packed", 256).alias("ids_sha256"),
         F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"),
