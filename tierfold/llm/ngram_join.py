@@ -9,7 +9,8 @@ least the smaller of the two l; so nothing similar is lost, whatever the estimat
 
 Equal sets become one node before anything is joined. Postings are first joined to one leader each,
 which links the bulk of a group of near copies in linear work; after that only pairs in different
-components become candidates. Candidates are verified on whole sets. Components come from alternating
+components become candidates. Before whole sets are built, candidates must pass a bound: sets differ
+by at least the bits in which 1024 parities of them differ. What remains is verified on whole sets. Components come from alternating
 star contraction over written tables.
 
 Words are what ASCII white space separates, with A-Z lower-cased. A text with fewer words than a
@@ -27,7 +28,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from tierfold.llm import common
@@ -127,20 +128,17 @@ def _counter(tokens: np.ndarray) -> np.ndarray:
     return (tokens >> _U(64 - SKETCH_BITS)).astype(np.int64)
 
 
-def frequency_sketch(docs: DataFrame, n: int) -> np.ndarray:
-    """How many documents hold a token of each counter; its size does not depend on the data."""
-    size = 1 << SKETCH_BITS
-    width = size // SKETCH_BLOCKS
+def _blocks(counts: np.ndarray) -> Iterator[pa.RecordBatch]:
+    width = len(counts) // SKETCH_BLOCKS
+    for b in range(SKETCH_BLOCKS):
+        part = counts[b * width : (b + 1) * width]
+        if part.any():
+            yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], ["block", "counts"])
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler, counts = Shingler(n), np.zeros(size, dtype=np.uint32)
-        for batch in common.slices(batches, "text"):
-            for tokens in shingler.sets(batch.column("text")):
-                np.add.at(counts, _counter(tokens), 1)
-        for b in range(SKETCH_BLOCKS):
-            part = counts[b * width : (b + 1) * width]
-            if part.any():
-                yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], ["block", "counts"])
+
+def _summed(parts: DataFrame) -> np.ndarray:
+    """The sum of the tasks' counters, added block by block as a stream; bounded, whatever the data."""
+    width = (1 << SKETCH_BITS) // SKETCH_BLOCKS
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -152,14 +150,45 @@ def frequency_sketch(docs: DataFrame, n: int) -> np.ndarray:
             raw = zlib.compress(np.minimum(total, 0xFFFFFFFF).astype(np.uint32).tobytes(), 1)
             yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([raw], pa.binary())], ["block", "counts"])
 
-    schema = "block int, counts binary"
-    parts = docs.select("text").mapInArrow(count, schema).repartition(SKETCH_BLOCKS, "block").mapInArrow(add, schema)
-    out = np.zeros(size, dtype=np.uint32)
-    for r in parts.collect():  # at most SKETCH_BLOCKS rows, 4 * 2**SKETCH_BITS bytes in all
+    out = np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
+    for r in parts.repartition(SKETCH_BLOCKS, "block").mapInArrow(add, BLOCK).collect():  # at most SKETCH_BLOCKS rows
         out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(zlib.decompress(r["counts"]), dtype=np.uint32)
     return out
 
 
+BLOCK = "block int, counts binary"
+
+
+def frequency_sketch(docs: DataFrame, n: int) -> np.ndarray:
+    """How many documents hold a token of each counter; its size does not depend on the data."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler, counts = Shingler(n), np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
+        for batch in common.slices(batches, "text"):
+            for tokens in shingler.sets(batch.column("text")):
+                np.add.at(counts, _counter(tokens), 1)
+        yield from _blocks(counts)
+
+    return _summed(docs.select("text").mapInArrow(count, BLOCK))
+
+
+def _id_counter(ids: pa.Array) -> np.ndarray:
+    with np.errstate(over="ignore"):
+        return _counter(_mix(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64) + _U(_STEP)))
+
+
+def id_filter(ids: DataFrame) -> np.ndarray:
+    """A bit filter of a column of ids, of fixed size: it passes all of them and, as it fills, others too."""
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        counts = np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
+        for batch in batches:
+            counts[_id_counter(batch.column(0))] = 1
+        yield from _blocks(counts)
+
+    return np.packbits(_summed(ids.mapInArrow(count, BLOCK)) > 0)
+
+
 def needed(percent: int, size: int) -> int:
     """ceil(t * size): tokens that a similar set shares at least."""
     return -(-percent * size // 100)
@@ -193,7 +222,16 @@ def _lists(sets: list[np.ndarray]) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(sets).view(np.int64)))
 
 
-NODES = "doc_id long, key_high long, key_low long, n_shingles long, matches int, prefix array<long>"
+PARITY_BITS = 1024
+
+
+def _parity(tokens: np.ndarray) -> np.ndarray:
+    """Per bit, whether an odd number of tokens falls on it: sets differ by at least the bits that differ."""
+    odd = np.bincount((tokens & _U(PARITY_BITS - 1)).astype(np.int64), minlength=PARITY_BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.uint64)
+
+
+NODES = "doc_id long, key_high long, key_low long, n_shingles long, matches int, prefix array<long>, parity array<long>"
 
 
 def describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
@@ -207,8 +245,8 @@ def describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
         for batch in common.slices(batches, "text"):
             sets = shingler.sets(batch.column("text"))
             chosen = [choose_prefix(t, counts, load, percent) if len(t) else (0, t) for t in sets]
-            columns = [batch.column("doc_id"), *_keys(sets), pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32()), _lists([p for _, p in chosen])]
-            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key_high", "key_low", "n_shingles", "matches", "prefix"])
+            columns = [batch.column("doc_id"), *_keys(sets), pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32()), _lists([p for _, p in chosen]), _lists([_parity(t) for t in sets])]
+            yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key_high", "key_low", "n_shingles", "matches", "prefix", "parity"])
 
     return common.written(docs.mapInArrow(run, NODES), "nodes")
 
@@ -219,28 +257,51 @@ def node_of(high: Column, low: Column, ids_repeat: bool, first_id: Column) -> Co
     return own if ids_repeat else F.coalesce(first_id, own)
 
 
-def token_sets(docs: DataFrame, n: int) -> DataFrame:
-    """The key and all tokens of the given texts."""
+def token_sets(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
+    """The key and all tokens of the texts with the given ids, and of some others; ids don't repeat."""
+    shared = docs.sparkSession.sparkContext.broadcast(zlib.compress(id_filter(ids).tobytes(), 1))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        passes = np.unpackbits(np.frombuffer(zlib.decompress(shared.value), dtype=np.uint8)).astype(bool)
         shingler = Shingler(n)
         for batch in common.slices(batches, "text"):
-            sets = shingler.sets(batch.column("text"))
-            yield pa.RecordBatch.from_arrays([*_keys(sets), _lists(sets)], ["key_high", "key_low", "tokens"])
+            batch = batch.filter(pa.array(passes[_id_counter(batch.column("doc_id"))]))
+            if batch.num_rows:
+                sets = shingler.sets(batch.column("text"))
+                yield pa.RecordBatch.from_arrays([*_keys(sets), _lists(sets)], ["key_high", "key_low", "tokens"])
 
-    return docs.select("text").mapInArrow(run, "key_high long, key_low long, tokens array<long>")
+    return docs.select("doc_id", "text").mapInArrow(run, "key_high long, key_low long, tokens array<long>")
 
 
 # --- links -----------------------------------------------------------------------
 
 
-def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The (a, b) pairs whose whole sets are similar enough."""
+def plausible(pairs: DataFrame, nodes: DataFrame, percent: int, exact: bool) -> DataFrame:
+    """Of (a, b, shared) the pairs that sizes, parities and, if ``exact``, shared prefix tokens allow to be similar."""
+    side = lambda x: nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("parity").alias(f"p{x}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    least = F.ceil((F.col("na") + F.col("nb")) * percent / (100 + percent) - F.lit(1e-6))
+    differ = F.aggregate(F.zip_with("pa", "pb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+    ok = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (differ <= F.col("na") + F.col("nb") - 2 * least)
+    if exact:
+        ok = ok & (F.col("shared") >= F.least("ma", "mb"))
+    return both.where(ok).select("a", "b")
+
+
+def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, n: int, percent: int) -> DataFrame:
+    """The (a, b) pairs whose whole sets are similar enough; only the sets in pairs are built."""
+    in_pairs = pairs.select(F.col("a").alias("node")).unionByName(pairs.select(F.col("b").alias("node"))).distinct()
+    involved = common.written(nodes.select("node", "kh", "kl", "first_id").join(in_pairs, "node", "left_semi"), "involved")
+    keyed = token_sets(docs, involved.select("first_id"), n).join(involved, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")))
+    sets = common.written(keyed.select("node", "tokens").dropDuplicates(["node"]), "sets")
     left = sets.select(F.col("node").alias("a"), F.col("tokens").alias("ta"))
     right = sets.select(F.col("node").alias("b"), F.col("tokens").alias("tb"))
     both = F.size(F.array_intersect("ta", "tb"))
-    joined = pairs.select("a", "b").join(right, "b").join(left, "a")
-    return joined.where(both * 100 >= percent * (F.size("ta") + F.size("tb") - both)).select("a", "b")
+    joined = pairs.join(right, "b").join(left, "a")
+    links = common.written(joined.where(both * 100 >= percent * (F.size("ta") + F.size("tb") - both)).select("a", "b"), "links")
+    common.discard(involved)
+    common.discard(sets)
+    return links
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -279,41 +340,39 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     of_key = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.min("doc_id").alias("first_id"))
     of_key = common.written(of_key.withColumn("node", node_of(F.col("key_high"), F.col("key_low"), repeats, F.col("first_id"))), "keys")
     first = of_key.select("node", F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id")
-    named = nodes.join(first, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")) & F.col("doc_id").eqNullSafe(F.col("first_id")))
-    index = named.dropDuplicates(["node"]).select("node", "n_shingles", "matches", F.explode("prefix").alias("token"))
-    index = common.written(index, "index")
-    shared = index.groupBy("token").agg(F.count("*").alias("nodes")).where("nodes > 1").select("token")
-    lists = common.written(index.join(shared, "token"), "lists")
-    common.discard(index)
-    # whole sets of the nodes that share a prefix token with any other
-    involved = common.written(lists.select("node").distinct().join(first, "node"), "involved")
-    texts = docs.join(involved.select("first_id").distinct() if repeats else involved.select("first_id"), F.col("doc_id").eqNullSafe(F.col("first_id")), "left_semi")
-    every = token_sets(texts, n)
-    keyed = every.join(involved, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl"))).select("node", "tokens")
-    sets = common.written(keyed.dropDuplicates(["node"]) if repeats else keyed, "sets")
-    near = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
+    stands = nodes.join(first, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")) & F.col("doc_id").eqNullSafe(F.col("first_id")))
+    stands = stands.dropDuplicates(["node"]) if repeats else stands
+    named = common.written(stands.select("node", "kh", "kl", "first_id", "n_shingles", "matches", "prefix", "parity"), "named")
+    # posting lists of the tokens that several prefixes hold
+    index = named.select("node", F.explode("prefix").alias("token"))
+    held = F.count("*").over(Window.partitionBy("token"))
+    lists = common.written(index.withColumn("held", held).where("held > 1").select("token", "node"), "lists")
     # to the leader of each posting list
-    leaders = lists.groupBy("token").agg(F.min(F.struct("node", "n_shingles")).alias("lead")).select("token", F.col("lead.node").alias("a"), F.col("lead.n_shingles").alias("na"))
-    led = lists.select("token", F.col("node").alias("b"), F.col("n_shingles").alias("nb")).join(leaders, "token").where((F.col("a") != F.col("b")) & near).groupBy("a", "b").agg(F.count("*").alias("shared"))
-    links = common.written(verified(led, sets, percent), "links")
+    leaders = lists.groupBy("token").agg(F.min("node").alias("a"))
+    led = lists.select("token", F.col("node").alias("b")).join(leaders, "token").where("a <> b").groupBy("a", "b").agg(F.count("*").alias("shared"))
+    near = common.written(plausible(led, named, percent, False), "near")
+    links = verified(near, docs, named, n, percent)
     comps = common.written(components(links), "comps")
     # whatever lies in different components still
-    placed = lists.join(comps.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select("token", "node", "n_shingles", "matches", F.coalesce("component", "node").alias("comp"))
+    placed = lists.join(comps.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select("token", "node", F.coalesce("component", "node").alias("comp"))
     placed = common.written(placed, "placed")
+    common.discard(lists)
     spans = placed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-    open_lists = common.written(placed.join(spans, "token"), "open")
+    open_lists = placed.join(spans, "token").join(named.select(F.col("node").alias("n_node"), "n_shingles"), F.col("node") == F.col("n_node")).select("token", "node", "comp", "n_shingles")
+    open_lists = common.written(open_lists, "open")
     common.discard(placed)
-    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("comp").alias(f"c{x}"))
-    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & near)
-    pairs = pairs.groupBy("a", "b").agg(F.count("*").alias("shared"), F.first("ma").alias("ma"), F.first("mb").alias("mb")).where(F.col("shared") >= F.least("ma", "mb"))
-    more = verified(pairs, sets, percent)
+    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("comp").alias(f"c{x}"))
+    sized = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
+    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized).groupBy("a", "b").agg(F.count("*").alias("shared"))
+    rest = common.written(plausible(pairs, named, percent, True), "rest")
+    more = verified(rest, docs, named, n, percent)
     stars = comps.select(F.col("node").alias("a"), F.col("component").alias("b"))
     final = components(stars.unionByName(more))
     found = of_key.join(final.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select(F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id", F.coalesce("component", "node").alias("comp"))
     found = common.written(found, "found")
     smallest = found.groupBy("comp").agg(F.min("first_id").alias("component_id"))
     found = found.join(smallest, "comp").select("kh", "kl", "component_id")
-    for t in (lists, sets, involved, links, open_lists):
+    for t in (named, near, links, open_lists, rest, more):
         common.discard(t)
     placed = nodes.join(found, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")), "left")
     return placed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
@@ -321,7 +380,7 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
 
 def _repeats(nodes: DataFrame) -> bool:
     """Whether a doc_id stands in more than one row."""
-    return not nodes.where("doc_id IS NOT NULL").groupBy("doc_id").count().where("count > 1").isEmpty()
+    return not nodes.groupBy("doc_id").count().where("count > 1").isEmpty()
 
 
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
