@@ -27,7 +27,8 @@ def cascade_branches(states: DataFrame, h: Hierarchy, low: int, high: int, aggs:
     at, out = states, None
     for i in range(high, low - 1, -1):
         if i < high:
-            at = at.groupBy(*h.cols(i)).agg(*(c for a in aggs for c in a.merges())) if h.cols(i) else at.groupBy().agg(*(c for a in aggs for c in a.merges()))
+            # a constant key for the total: without any key an empty table would have one here
+            at = at.groupBy(*(h.cols(i) or [F.lit(0).alias("_all")])).agg(*(c for a in aggs for c in a.merges()))
         part = at.select(*(masked(states, h, i)), F.lit(i).alias("lvl"), *names)
         out = part if out is None else out.unionByName(part)
     return out
