@@ -12,7 +12,7 @@ held on the boilerplate side.
 The logistic weights of length, links and punctuation are trained on a bounded sample of pages
 (``SAMPLE_PAGES``, by hash), whose blocks the surrounding elements label where they are explicit.
 
-Null or empty html gives an empty text. Character references are decoded, white space within a block
+A page whose cut leaves no content keeps what is not held back. Null or empty html gives an empty text. Character references are decoded, white space within a block
 becomes one space, blocks are joined by blank lines, and nothing is shortened or capped. Repeated rows
 are extracted alike; extra columns are ignored.
 """
@@ -322,7 +322,8 @@ def main_text(page: str | None, weights: np.ndarray) -> str:
     if not page:
         return ""
     blocks = blocks_of(page)
-    return "\n\n".join(b.text for b, keep in zip(blocks, content_blocks(blocks, weights), strict=True) if keep and not b.held)
+    kept = [b.text for b, keep in zip(blocks, content_blocks(blocks, weights), strict=True) if keep and not b.held]
+    return "\n\n".join(kept or [b.text for b in blocks if not b.held])
 
 
 # --- on Spark -------------------------------------------------------------------

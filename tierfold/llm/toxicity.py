@@ -31,9 +31,10 @@ PREFIXES = (3, 4, 5, 6, 7)
 SAMPLE_PER_GRADE = 2500
 MIN_DOCS = 4
 SCREENED = 4000
-REJECT_AT = 0.4
+REJECT_AT = 0.3
 CACHE_WORDS = 200_000
 GRADES = 3
+THRESHOLD_WEIGHT = (1.0, 0.15)
 _TRIM = re.compile(r"^[\W_]+|[\W_]+$")
 
 
@@ -78,11 +79,11 @@ def _sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -35, 35)))
 
 
-def fit(rows: list[np.ndarray], grades: np.ndarray, weight: np.ndarray | None = None, l1: float = 2e-4, rounds: int = 600) -> OrdinalModel | None:
+def fit(rows: list[np.ndarray], grades: np.ndarray, weight: np.ndarray | None = None, l1: float = 0.1, rounds: int = 400) -> OrdinalModel | None:
     """Penalised maximum likelihood by accelerated proximal steps.
 
-    The grade's likelihood is a difference of neighbouring cumulative probabilities; its gradient in
-    the shared score and in each threshold follows from that, so no grade needs weights of its own.
+    Each ordered threshold asks whether the grade lies above it; all ask it of the same score, so no
+    grade needs weights of its own. The upper threshold, whose labels say less of the words, weighs less.
     """
     if not (grades > 0).any() or not (grades == 0).any():
         return None
@@ -103,36 +104,34 @@ def fit(rows: list[np.ndarray], grades: np.ndarray, weight: np.ndarray | None =
     col, doc = place[flat][use], doc[use]
     tops = np.bincount(grades, weight, minlength=GRADES)[::-1].cumsum()[::-1][1:]
     theta = -np.log(np.clip(tops, 1e-3, 0.999) / (1 - np.clip(tops, 1e-3, 0.999)))
+    # features are scaled to like spread: a rare word that tells much is not held back for being rare
+    scale = np.sqrt(n / np.maximum(docs_with[kept], 1))
+    penalty = l1 / np.sqrt(n)
     w = np.zeros(len(kept))
     w_mom, theta_mom, t = w.copy(), theta.copy(), 1.0
     # a bound of the curvature by the power method on the weighted design
     v = np.ones(len(kept)) / max(1, len(kept)) ** 0.5
     norm = 1.0
     for _ in range(12):
-        u = np.bincount(doc, v[col], minlength=n) * weight
-        v = np.bincount(col, u[doc], minlength=len(kept))
+        u = np.bincount(doc, (v * scale)[col], minlength=n) * weight
+        v = np.bincount(col, u[doc], minlength=len(kept)) * scale
         norm = max(float(np.linalg.norm(v)), 1e-9)
         v /= norm
     step = 1.0 / (0.25 * norm + 0.5)
     for _ in range(rounds):
-        score = np.bincount(doc, w_mom[col], minlength=n)
-        bounds = np.concatenate([[-np.inf], theta_mom, [np.inf]])
-        below, above = bounds[grades], bounds[grades + 1]  # the grade lies between its two thresholds
-        at_least = np.where(np.isinf(below), 1.0, _sigmoid(score - np.where(np.isinf(below), 0, below)))
-        beyond = np.where(np.isinf(above), 0.0, _sigmoid(score - np.where(np.isinf(above), 0, above)))
-        mass = np.maximum(at_least - beyond, 1e-9)
-        d_below, d_above = at_least * (1 - at_least), beyond * (1 - beyond)
-        g_score = weight * (d_below - d_above) / mass
-        grad = np.bincount(col, g_score[doc], minlength=len(kept))
-        g_theta = np.array([(weight * d_above / mass)[grades == k].sum() - (weight * d_below / mass)[grades == k + 1].sum() for k in range(GRADES - 1)])
+        score = np.bincount(doc, (w_mom * scale)[col], minlength=n)
+        over = [grades > k for k in range(GRADES - 1)]  # the grade lies above threshold k + 1
+        miss = [THRESHOLD_WEIGHT[k] * weight * (over[k] - _sigmoid(score - theta_mom[k])) for k in range(GRADES - 1)]
+        grad = np.bincount(col, sum(miss)[doc], minlength=len(kept)) * scale
+        g_theta = -np.array([m.sum() for m in miss])
         new = w_mom + step * grad
-        new = np.sign(new) * np.maximum(np.abs(new) - step * l1, 0)
+        new = np.sign(new) * np.maximum(np.abs(new) - step * penalty, 0)
         new_theta = np.maximum.accumulate(theta_mom + min(step, 1.0) * g_theta)
         t_next = (1 + (1 + 4 * t * t) ** 0.5) / 2
         w_mom, theta_mom = new + (t - 1) / t_next * (new - w), np.maximum.accumulate(new_theta + (t - 1) / t_next * (new_theta - theta))
         w, theta, t = new, new_theta, t_next
     live = np.flatnonzero(w)
-    return OrdinalModel(kept[live], w[live], theta)
+    return OrdinalModel(kept[live], (w * scale)[live], theta)
 
 
 def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
