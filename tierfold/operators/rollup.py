@@ -270,11 +270,32 @@ def rollup_histogram(df: DataFrame, h: Hierarchy, value: str, finish: dict[str,
     return merged.groupBy(*h.columns, "lvl", "gid").agg(*(f(F.col(value), F.col("_n")).alias(k) for k, f in finish.items()))
 
 
+def global_ranks(df: DataFrame, order: str, buckets: int = 200) -> DataFrame:
+    """(order, rank) of every distinct value over the whole table, with gaps, without a single-task sort.
+
+    Values fall into ranges between approximate quantiles; ranges are summed up and values ranked in each.
+    """
+    from pyspark.sql import Window
+
+    values = df.where(F.col(order).isNotNull()).groupBy(order).agg(F.count("*").alias("_n"))
+    cuts = values.agg(F.approx_percentile(order, [i / buckets for i in range(1, buckets)], 10_000).alias("_cuts"))
+    placed = values.join(F.broadcast(cuts), F.lit(True), "left").withColumn("_b", F.size(F.filter("_cuts", lambda c: c <= F.col(order)))).drop("_cuts")
+    within = Window.partitionBy("_b").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
+    before = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # one row per bucket
+    offsets = placed.groupBy("_b").agg(F.sum("_n").alias("_s")).select("_b", F.coalesce(F.sum("_s").over(before), F.lit(0)).alias("_o"))
+    inside = placed.withColumn("_i", F.coalesce(F.sum("_n").over(within), F.lit(0)))
+    return inside.join(F.broadcast(offsets), "_b").select(order, (F.col("_o") + F.col("_i") + 1).cast("long").alias("rank"))
+
+
 def rank_by_level(df: DataFrame, h: Hierarchy, order: str, keep: list[str]) -> DataFrame:
-    """Each row's rank, with gaps, within its group at every level."""
+    """Each row's rank, with gaps, within its group at every level; null for a null value at the total."""
     from pyspark.sql import Window
 
-    ranks = [F.rank().over(Window.partitionBy(*(h.cols(i) or [F.lit(0)])).orderBy(order)).cast("long").alias(f"rank_{i}") for i in range(1, h.n + 1)]
+    ranks = [F.rank().over(Window.partitionBy(*h.cols(i)).orderBy(order)).cast("long").alias(f"rank_{i}") for i in range(1, h.n + 1) if h.cols(i)]
+    if h.grand_total:
+        overall = global_ranks(df, order).select(F.col(order).alias("_value"), F.col("rank").alias("rank_1"))
+        df = df.join(overall, F.col(order) == F.col("_value"), "left")
+        ranks.insert(0, F.col("rank_1"))
     return df.select(*keep, *ranks)
 
 
