@@ -156,7 +156,7 @@ def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[list[np.ndarray],
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("grade"), pa.array(words, pa.list_(pa.int32()))], ["doc_id", "grade", "words"])
 
     common.bound_batches(docs.sparkSession)
-    rows = picked.select("doc_id", "grade", "text").mapInArrow(run, "doc_id long, grade int, words array<int>").limit(8 * SAMPLE_PER_GRADE).toArrow()
+    rows = picked.select("doc_id", "grade", "text").mapInArrow(run, "doc_id long, grade int, words array<int>").dropDuplicates(["doc_id"]).toArrow()
     rows = rows.sort_by("doc_id")
     words = [x.values.to_numpy() for x in rows.column("words")]
     grades = rows.column("grade").to_numpy().astype(np.int64)
