@@ -157,6 +157,17 @@ def test_open_groups_survive_batches(spark, size):
     assert out == rows(rollup.rollup_reference(df, H, [*total(), A.count("n", "payload")]))
 
 
+def test_open_accumulators_are_bounded_by_levels():
+    import pyarrow as pa
+
+    rows = sorted((i % 3, i % 5, i % 7, i) for i in range(500))
+    batches = [pa.RecordBatch.from_arrays([pa.array(c) for c in zip(*rows[k : k + 13])], ["year", "month", "day", "payload"]) for k in range(0, 500, 13)]
+    stats = cascade.StreamStats()
+    out = [r for rows_ in cascade.ordered_pass(iter(batches), ["year", "month", "day"], [0, 1, 2, 3], 1, [cascade.stream_sum("t", "payload")], stats, chunk=10) for r in rows_]
+    assert stats.open_groups <= 4 and out[-1] == (None, None, None, 1, sum(range(500)))
+    assert len(out) == len(set(out)) == 1 + 3 + 15 + 105
+
+
 def _plan(df):
     return df._jdf.queryExecution().executedPlan().toString()
 

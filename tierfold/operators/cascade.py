@@ -73,11 +73,66 @@ def stream_count(name: str, column: str) -> StreamAgg:
     return StreamAgg(name, column, lambda v: len(v) - v.null_count, lambda a, b: a + b, T.LongType())
 
 
+@dataclass
+class StreamStats:
+    """The most accumulators that were open at once: no more than there are levels."""
+
+    open_groups: int = 0
+
+
+def ordered_pass(batches: Iterator[pa.RecordBatch], keys: list[str], depth: list[int], low: int, aggs: list[StreamAgg], stats: StreamStats | None = None, chunk: int = 4096) -> Iterator[list[tuple]]:
+    """Lists of (keys, level, results) from batches sorted by ``keys``; ``depth`` has each level's key count.
+
+    A group is emitted as soon as its key has passed, and feeds the next coarser level then.
+    """
+    n = len(depth)
+    open_key: tuple | None = None
+    held: list[list | None] = [None] * (n + 1)  # states of the open group of each level
+    rows: list[tuple] = []
+
+    def fold(level: int, states: list) -> None:
+        held[level] = states if held[level] is None else [a.merge(x, y) for a, x, y in zip(aggs, held[level], states, strict=True)]
+        if stats:
+            stats.open_groups = max(stats.open_groups, sum(h is not None for h in held))
+
+    def close(down_to: int) -> None:
+        for i in range(n, down_to - 1, -1):
+            if held[i] is not None:
+                key = open_key[: depth[i - 1]] + (None,) * (len(keys) - depth[i - 1])
+                rows.append((*key, i, *(a.finish(s) for a, s in zip(aggs, held[i], strict=True))))
+                if i > low:
+                    fold(i - 1, held[i])
+                held[i] = None
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        columns = [batch.column(k).to_pylist() for k in keys]
+        tuples = list(zip(*columns, strict=True)) if keys else [()] * batch.num_rows
+        at = 0
+        for stop in range(1, batch.num_rows + 1):
+            if stop < batch.num_rows and tuples[stop] == tuples[at]:
+                continue
+            key = tuples[at]
+            if open_key is not None and key != open_key:
+                same = next((j for j, (x, y) in enumerate(zip(key, open_key, strict=True)) if x != y), len(keys))
+                close(next(i for i in range(low, n + 1) if depth[i - 1] > same))
+            open_key = key
+            fold(n, [a.start(batch.column(a.column).slice(at, stop - at)) for a in aggs])
+            at = stop
+        if len(rows) >= chunk:
+            yield rows
+            rows = []
+    if open_key is not None:
+        close(low)
+    if rows:
+        yield rows
+
+
 def cascade_stream(df: DataFrame, h: Hierarchy, low: int, aggs: list[StreamAgg]) -> DataFrame:
     """The on-line pass: over rows sorted by all keys, one open accumulator per level and aggregate.
 
-    ``df`` must be routed by the columns of level ``low``; it is sorted here, spilling if need be. A
-    group is emitted as soon as its key has passed, and feeds the next coarser level then.
+    ``df`` must be routed by the columns of level ``low``; it is sorted here, spilling if need be.
     """
     types = {f.name: f.dataType for f in df.schema.fields}
     keys, n = list(h.columns), h.n
@@ -88,49 +143,8 @@ def cascade_stream(df: DataFrame, h: Hierarchy, low: int, aggs: list[StreamAgg])
         from pyspark.sql.pandas.types import to_arrow_schema
 
         target = to_arrow_schema(schema)
-        open_key: tuple | None = None
-        held: list[list | None] = [None] * (n + 1)  # states of the open group of each level
-        rows: list[tuple] = []
-
-        def fold(level: int, states: list) -> None:
-            held[level] = states if held[level] is None else [a.merge(x, y) for a, x, y in zip(aggs, held[level], states, strict=True)]
-
-        def close(down_to: int) -> None:
-            for i in range(n, down_to - 1, -1):
-                if held[i] is not None:
-                    key = open_key[: depth[i - 1]] + (None,) * (len(keys) - depth[i - 1])
-                    rows.append((*key, i, *(a.finish(s) for a, s in zip(aggs, held[i], strict=True))))
-                    if i > low:
-                        fold(i - 1, held[i])
-                    held[i] = None
-
-        def emitted() -> pa.RecordBatch:
-            out = pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], f.type) for j, f in enumerate(target)], schema=target)
-            rows.clear()
-            return out
-
-        for batch in batches:
-            if not batch.num_rows:
-                continue
-            columns = [batch.column(k).to_pylist() for k in keys]
-            tuples = list(zip(*columns, strict=True)) if keys else [()] * batch.num_rows
-            at = 0
-            for stop in range(1, batch.num_rows + 1):
-                if stop < batch.num_rows and tuples[stop] == tuples[at]:
-                    continue
-                key = tuples[at]
-                if open_key is not None and key != open_key:
-                    same = next((j for j, (x, y) in enumerate(zip(key, open_key, strict=True)) if x != y), len(keys))
-                    close(next(i for i in range(low, n + 1) if depth[i - 1] > same))
-                open_key = key
-                fold(n, [a.start(batch.column(a.column).slice(at, stop - at)) for a in aggs])
-                at = stop
-            if len(rows) >= 4096:
-                yield emitted()
-        if open_key is not None:
-            close(low)
-        if rows:
-            yield emitted()
+        for rows in ordered_pass(batches, keys, depth, low, aggs):
+            yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], f.type) for j, f in enumerate(target)], schema=target)
 
     needed = [*keys, *dict.fromkeys(a.column for a in aggs)]
     return df.select(*needed).sortWithinPartitions(*keys).mapInArrow(run, schema)
