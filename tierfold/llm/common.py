@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -75,6 +76,13 @@ def discard(df: DataFrame) -> None:
         remove_path(df.sparkSession, path)
 
 
+def settle(spark: SparkSession) -> None:
+    """Let Spark drop the shuffle files of finished plans: it does so when the driver collects garbage,
+    which a driver that only waits for jobs rarely does by itself."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def remove_path(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     at = jvm.org.apache.hadoop.fs.Path(path)

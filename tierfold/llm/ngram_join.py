@@ -1,7 +1,9 @@
 """N-gram Jaccard join with adaptive multi-match prefixes, and the components of its links.
 
-A document is the set of its distinct word shingles. Tokens (shingles) are ordered by a sketch of
-their document frequency, rarest first, ties by hash. Two sets of Jaccard similarity t or more share
+A document is the set of its distinct word shingles. Tokens (shingles) are ordered by their document
+frequency, rarest first, ties by hash: by a sketch of it, and after that with the tokens last that a
+first look at the prefixes counts exactly as shared by several documents. Sketch and the filter of
+shared tokens have a fixed size, so the order is the same function of a token for every document. Two sets of Jaccard similarity t or more share
 at least l of the first |x| - ceil(t |x|) + l tokens of either, for every l. Each document picks the l
 that makes its estimated cost least: reading the postings of its prefix, and verifying the candidates,
 of which there are at most (sum of frequencies) / l. A pair is a candidate when the prefixes share at
@@ -9,7 +11,8 @@ least the smaller of the two l; so nothing similar is lost, whatever the estimat
 
 Equal sets become one node before anything is joined. Postings are first joined to one leader each,
 which links the bulk of a group of near copies in linear work; after that only pairs in different
-components become candidates. Before whole sets are built, candidates must pass a bound: sets differ
+components become candidates, and only where the places of a shared token in both prefixes allow
+enough others to be shared. Before whole sets are built, candidates must pass a bound: sets differ
 by at least the bits in which 1024 parities of them differ. What remains is verified on whole sets. Components come from alternating
 star contraction over written tables.
 
@@ -33,10 +36,16 @@ from pyspark.sql import functions as F
 
 from tierfold.llm import common
 
+#: Text hashed at a time: its prefix sums take some 50 times as much memory.
+SLICE_BYTES = 1 << 20
 SKETCH_BITS = 22
 SKETCH_BLOCKS = 64
 MAX_MATCHES = 8
-VERIFY_COST = 5.0
+FILTER_BITS = 25
+#: Tokens that the filter of shared tokens may mark; if more are shared, those held by most documents.
+MAX_MARKED = 1 << (FILTER_BITS - 3)
+LEAST_SHARED = 3
+VERIFY_COST = 1.0
 
 _U = np.uint64
 _STEP = 0x9E3779B97F4A7C15  # an odd multiplier: position weights are its powers modulo 2**64
@@ -136,23 +145,22 @@ def _blocks(counts: np.ndarray) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([zlib.compress(part.tobytes(), 1)], pa.binary())], ["block", "counts"])
 
 
-def _summed(parts: DataFrame) -> np.ndarray:
-    """The sum of the tasks' counters, added block by block as a stream; bounded, whatever the data."""
-    width = (1 << SKETCH_BITS) // SKETCH_BLOCKS
+def _summed(parts: DataFrame, start: np.ndarray, combine: np.ufunc) -> np.ndarray:
+    """The tasks' arrays combined into ``start``, block by block as a stream; bounded, whatever the data."""
+    kind, width = start.dtype, len(start) // SKETCH_BLOCKS
 
     def add(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
         for batch in batches:
             for b, raw in zip(batch.column("block").to_pylist(), batch.column("counts").to_pylist(), strict=True):
-                part = np.frombuffer(zlib.decompress(raw), dtype=np.uint32).astype(np.uint64)
-                sums[b] = sums[b] + part if b in sums else part
+                part = np.frombuffer(zlib.decompress(raw), dtype=kind)
+                sums[b] = combine(sums[b], part) if b in sums else part
         for b, total in sums.items():
-            raw = zlib.compress(np.minimum(total, 0xFFFFFFFF).astype(np.uint32).tobytes(), 1)
-            yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([raw], pa.binary())], ["block", "counts"])
+            yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([_packed(total)], pa.binary())], ["block", "counts"])
 
-    out = np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
+    out = start.copy()
     for r in parts.repartition(SKETCH_BLOCKS, "block").mapInArrow(add, BLOCK).collect():  # at most SKETCH_BLOCKS rows
-        out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(zlib.decompress(r["counts"]), dtype=np.uint32)
+        out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(zlib.decompress(r["counts"]), dtype=kind)
     return out
 
 
@@ -164,12 +172,12 @@ def frequency_sketch(docs: DataFrame, n: int) -> np.ndarray:
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, counts = Shingler(n), np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
-        for batch in common.slices(batches, "text"):
+        for batch in common.slices(batches, "text", SLICE_BYTES):
             for tokens in shingler.sets(batch.column("text")):
                 np.add.at(counts, _counter(tokens), 1)
         yield from _blocks(counts)
 
-    return _summed(docs.select("text").mapInArrow(count, BLOCK))
+    return _summed(docs.select("text").mapInArrow(count, BLOCK), np.zeros(1 << SKETCH_BITS, dtype=np.uint32), np.add)
 
 
 def _id_counter(ids: pa.Array) -> np.ndarray:
@@ -180,13 +188,13 @@ def _id_counter(ids: pa.Array) -> np.ndarray:
 def id_filter(ids: DataFrame) -> np.ndarray:
     """A bit filter of a column of ids, of fixed size: it passes all of them and, as it fills, others too."""
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts = np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(1 << SKETCH_BITS, dtype=bool)
         for batch in batches:
-            counts[_id_counter(batch.column(0))] = 1
-        yield from _blocks(counts)
+            bits[_id_counter(batch.column(0))] = True
+        yield from _blocks(np.packbits(bits))
 
-    return np.packbits(_summed(ids.mapInArrow(count, BLOCK)) > 0)
+    return _summed(ids.mapInArrow(mark, BLOCK), np.zeros(1 << (SKETCH_BITS - 3), dtype=np.uint8), np.bitwise_or)
 
 
 def needed(percent: int, size: int) -> int:
@@ -194,22 +202,82 @@ def needed(percent: int, size: int) -> int:
     return -(-percent * size // 100)
 
 
-def choose_prefix(tokens: np.ndarray, sketch: np.ndarray, load: float, percent: int) -> tuple[int, np.ndarray]:
-    """The matches required and the prefix of a set, at the least estimated cost."""
-    n = len(tokens)
-    base = n - needed(percent, n) + 1
-    counted = sketch[_counter(tokens)]
-    reach = min(n, base + MAX_MATCHES - 1)
-    nearest = np.argpartition(counted, reach - 1)[:reach] if reach < n else np.arange(n)
-    cut = counted[nearest].max()
-    near = np.flatnonzero(counted <= cut)  # all ties at the cut, so that the order is total
-    near = near[np.lexsort((tokens[near], counted[near]))][:reach]
-    others = np.maximum(counted[near] - 1.0 - load, 0.0).cumsum()
-    lengths = np.arange(base, reach + 1)
-    matches = lengths - base + 1
-    cost = others[lengths - 1] * (1.0 + VERIFY_COST / matches)
-    pick = int(np.argmin(cost))
-    return int(matches[pick]), tokens[near[: lengths[pick]]]
+class Order:
+    """The order of tokens and the estimates of their frequency, as every task sees them."""
+
+    def __init__(self, sketch: np.ndarray, load: float, marked: np.ndarray | None):
+        self.sketch, self.load, self.marked = sketch, load, marked
+
+    def frequencies(self, tokens: np.ndarray) -> np.ndarray:
+        counted = self.sketch[_counter(tokens)].astype(np.int64)
+        if self.marked is not None:
+            at = _filter_place(tokens)
+            counted += ((self.marked[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).astype(np.int64) << 40
+        return counted
+
+    def rarest(self, tokens: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
+        """The first ``reach`` tokens in order, and what other documents hold each by estimate."""
+        counted = self.frequencies(tokens)
+        if reach < len(tokens):
+            cut = np.partition(counted, reach - 1)[reach - 1]
+            near = np.flatnonzero(counted <= cut)  # all ties at the cut, so that the order is total
+        else:
+            near = np.arange(len(tokens))
+        near = near[np.lexsort((tokens[near], counted[near]))][:reach]
+        found = counted[near]
+        others = np.maximum((found & ((1 << 40) - 1)) - 1.0 - self.load, LEAST_SHARED * (found >> 40))
+        return tokens[near], others
+
+    def prefix(self, tokens: np.ndarray, percent: int) -> tuple[int, np.ndarray]:
+        """The matches required and the prefix of a set, at the least estimated cost."""
+        n = len(tokens)
+        base = n - needed(percent, n) + 1
+        reach = min(n, base + MAX_MATCHES - 1)
+        near, others = self.rarest(tokens, reach)
+        lengths = np.arange(base, reach + 1)
+        matches = lengths - base + 1
+        cost = others.cumsum()[lengths - 1] * (1.0 + VERIFY_COST / matches)
+        pick = int(np.argmin(cost))
+        return int(matches[pick]), near[: lengths[pick]]
+
+
+def _filter_place(tokens: np.ndarray) -> np.ndarray:
+    return (tokens & _U((1 << FILTER_BITS) - 1)).astype(np.int64)
+
+
+def _packed(raw: np.ndarray) -> bytes:
+    return zlib.compress(raw.tobytes(), 1)
+
+
+def shared_tokens(docs: DataFrame, n: int, percent: int, sketch: bytes, load: float) -> np.ndarray:
+    """A bit filter of the tokens that the first prefixes show to be held by several documents."""
+
+    def first_look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        order, shingler = Order(np.frombuffer(zlib.decompress(shared.value), dtype=np.uint32), load, None), Shingler(n)
+        for batch in common.slices(batches, "text", SLICE_BYTES):
+            looked = [order.rarest(t, min(len(t), 3 * (len(t) - needed(percent, len(t)) + 1) // 2 + MAX_MATCHES))[0] for t in shingler.sets(batch.column("text")) if len(t)]
+            if looked:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(looked).view(np.int64))], ["token"])
+
+    shared = docs.sparkSession.sparkContext.broadcast(sketch)
+    counts = docs.select("text").mapInArrow(first_look, "token long").groupBy("token").agg(F.count("*").alias("held")).where(F.col("held") >= LEAST_SHARED)
+    counts = common.written(counts.withColumn("size", F.floor(F.log2("held")).cast("int")), "shared")
+    least, total = LEAST_SHARED, 0
+    for r in counts.groupBy("size").count().orderBy(F.desc("size")).collect():  # a row per power of two
+        total += r["count"]
+        if total > MAX_MARKED:
+            least = 1 << (r["size"] + 1)
+            break
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = np.zeros(1 << FILTER_BITS, dtype=bool)
+        for batch in batches:
+            bits[_filter_place(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64))] = True
+        yield from _blocks(np.packbits(bits))
+
+    marked = _summed(counts.where(F.col("held") >= least).select("token").mapInArrow(mark, BLOCK), np.zeros(1 << (FILTER_BITS - 3), dtype=np.uint8), np.bitwise_or)
+    common.discard(counts)
+    return marked
 
 
 def _keys(sets: list[np.ndarray]) -> list[pa.Array]:
@@ -237,14 +305,16 @@ NODES = "doc_id long, key_high long, key_low long, n_shingles long, matches int,
 def describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
     """Per row: the key and size of its set, and its prefix with the matches it requires."""
     sketch = frequency_sketch(docs, n)
-    shared = docs.sparkSession.sparkContext.broadcast(zlib.compress(sketch.tobytes(), 1))
-    load = float(sketch.mean())
+    load, packed = float(sketch.mean()), _packed(sketch)
+    marked = shared_tokens(docs, n, percent, packed, load)
+    shared = docs.sparkSession.sparkContext.broadcast((packed, _packed(marked)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        shingler, counts = Shingler(n), np.frombuffer(zlib.decompress(shared.value), dtype=np.uint32)
-        for batch in common.slices(batches, "text"):
+        counts, marks = (zlib.decompress(x) for x in shared.value)
+        order, shingler = Order(np.frombuffer(counts, dtype=np.uint32), load, np.frombuffer(marks, dtype=np.uint8)), Shingler(n)
+        for batch in common.slices(batches, "text", SLICE_BYTES):
             sets = shingler.sets(batch.column("text"))
-            chosen = [choose_prefix(t, counts, load, percent) if len(t) else (0, t) for t in sets]
+            chosen = [order.prefix(t, percent) if len(t) else (0, t) for t in sets]
             columns = [batch.column("doc_id"), *_keys(sets), pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32()), _lists([p for _, p in chosen]), _lists([_parity(t) for t in sets])]
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key_high", "key_low", "n_shingles", "matches", "prefix", "parity"])
 
@@ -264,7 +334,7 @@ def token_sets(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         passes = np.unpackbits(np.frombuffer(zlib.decompress(shared.value), dtype=np.uint8)).astype(bool)
         shingler = Shingler(n)
-        for batch in common.slices(batches, "text"):
+        for batch in common.slices(batches, "text", SLICE_BYTES):
             batch = batch.filter(pa.array(passes[_id_counter(batch.column("doc_id"))]))
             if batch.num_rows:
                 sets = shingler.sets(batch.column("text"))
@@ -276,15 +346,12 @@ def token_sets(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
 # --- links -----------------------------------------------------------------------
 
 
-def plausible(pairs: DataFrame, nodes: DataFrame, percent: int, exact: bool) -> DataFrame:
-    """Of (a, b, shared) the pairs that sizes, parities and, if ``exact``, shared prefix tokens allow to be similar."""
-    side = lambda x: nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("parity").alias(f"p{x}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b")
-    least = F.ceil((F.col("na") + F.col("nb")) * percent / (100 + percent) - F.lit(1e-6))
+def plausible(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
+    """The (a, b) pairs that sizes and parities allow to be similar."""
+    side = lambda x: nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("parity").alias(f"p{x}"))
+    both = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
     differ = F.aggregate(F.zip_with("pa", "pb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
-    ok = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (differ <= F.col("na") + F.col("nb") - 2 * least)
-    if exact:
-        ok = ok & (F.col("shared") >= F.least("ma", "mb"))
+    ok = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (differ * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
     return both.where(ok).select("a", "b")
 
 
@@ -334,7 +401,9 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """Per row: doc_id, n_shingles and component_id, the smallest doc_id that links reach."""
     common.bound_batches(docs.sparkSession)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    spark = docs.sparkSession
     nodes = describe(docs, n, percent)
+    common.settle(spark)
     repeats = _repeats(nodes)
     # equal sets are one node; a row that has its smallest id stands for it
     of_key = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.min("doc_id").alias("first_id"))
@@ -344,27 +413,37 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     stands = stands.dropDuplicates(["node"]) if repeats else stands
     named = common.written(stands.select("node", "kh", "kl", "first_id", "n_shingles", "matches", "prefix", "parity"), "named")
     # posting lists of the tokens that several prefixes hold
-    index = named.select("node", F.explode("prefix").alias("token"))
+    index = named.select("node", F.posexplode("prefix").alias("place", "token"))
     held = F.count("*").over(Window.partitionBy("token"))
-    lists = common.written(index.withColumn("held", held).where("held > 1").select("token", "node"), "lists")
+    lists = common.written(index.withColumn("held", held).where("held > 1").select("token", "node", "place"), "lists")
+    common.settle(spark)
     # to the leader of each posting list
     leaders = lists.groupBy("token").agg(F.min("node").alias("a"))
     led = lists.select("token", F.col("node").alias("b")).join(leaders, "token").where("a <> b").groupBy("a", "b").agg(F.count("*").alias("shared"))
-    near = common.written(plausible(led, named, percent, False), "near")
+    near = common.written(plausible(led, named, percent), "near")
     links = verified(near, docs, named, n, percent)
     comps = common.written(components(links), "comps")
+    common.settle(spark)
     # whatever lies in different components still
-    placed = lists.join(comps.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select("token", "node", F.coalesce("component", "node").alias("comp"))
+    placed = lists.join(comps.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select("token", "node", "place", F.coalesce("component", "node").alias("comp"))
     placed = common.written(placed, "placed")
     common.discard(lists)
     spans = placed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-    open_lists = placed.join(spans, "token").join(named.select(F.col("node").alias("n_node"), "n_shingles"), F.col("node") == F.col("n_node")).select("token", "node", "comp", "n_shingles")
+    facts = named.select(F.col("node").alias("n_node"), "n_shingles", "matches")
+    open_lists = placed.join(spans, "token").join(facts, F.col("node") == F.col("n_node")).select("token", "node", "place", "comp", "n_shingles", "matches")
     open_lists = common.written(open_lists, "open")
     common.discard(placed)
-    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("comp").alias(f"c{x}"))
+    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("place").alias(f"i{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("comp").alias(f"c{x}"))
     sized = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
-    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized).groupBy("a", "b").agg(F.count("*").alias("shared"))
-    rest = common.written(plausible(pairs, named, percent, True), "rest")
+    # Of a similar pair's k-th shared token, what stands before it on either side and is not among the
+    # k - 1 shared ones is in one set only, so its places bound the difference of the sets from below.
+    # The first min(l) shared tokens of every similar pair pass; most other rows never leave the join.
+    matches = F.least("ma", "mb")
+    early = (F.col("ia") + F.col("ib") - 2 * (matches - 1)) * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)
+    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized & early)
+    pairs = pairs.groupBy("a", "b").agg(F.count("*").alias("shared"), F.min(matches).alias("least")).where(F.col("shared") >= F.col("least"))
+    rest = common.written(plausible(pairs, named, percent), "rest")
+    common.settle(spark)
     more = verified(rest, docs, named, n, percent)
     stars = comps.select(F.col("node").alias("a"), F.col("component").alias("b"))
     final = components(stars.unionByName(more))
