@@ -346,11 +346,17 @@ def token_sets(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
 # --- links -----------------------------------------------------------------------
 
 
+def parity_difference() -> Column:
+    """In how many of their parities pa and pb differ."""
+    words = [F.bit_count(F.col("pa")[k].bitwiseXOR(F.col("pb")[k])) for k in range(PARITY_BITS // 64)]
+    return sum(words[1:], words[0])
+
+
 def plausible(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
     """The (a, b) pairs that sizes and parities allow to be similar."""
     side = lambda x: nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("parity").alias(f"p{x}"))
     both = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
-    differ = F.aggregate(F.zip_with("pa", "pb", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda t, x: t + x)
+    differ = parity_difference()
     ok = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (differ * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
     return both.where(ok).select("a", "b")
 
@@ -429,20 +435,20 @@ def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     placed = common.written(placed, "placed")
     common.discard(lists)
     spans = placed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
-    facts = named.select(F.col("node").alias("n_node"), "n_shingles", "matches")
-    open_lists = placed.join(spans, "token").join(facts, F.col("node") == F.col("n_node")).select("token", "node", "place", "comp", "n_shingles", "matches")
+    facts = named.select(F.col("node").alias("n_node"), "n_shingles", "matches", "parity")
+    open_lists = placed.join(spans, "token").join(facts, F.col("node") == F.col("n_node")).select("token", "node", "place", "comp", "n_shingles", "matches", "parity")
     open_lists = common.written(open_lists, "open")
     common.discard(placed)
-    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("place").alias(f"i{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("comp").alias(f"c{x}"))
+    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("place").alias(f"i{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("comp").alias(f"c{x}"), F.col("parity").alias(f"p{x}"))
     sized = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
     # Of a similar pair's k-th shared token, what stands before it on either side and is not among the
     # k - 1 shared ones is in one set only, so its places bound the difference of the sets from below.
     # The first min(l) shared tokens of every similar pair pass; most other rows never leave the join.
     matches = F.least("ma", "mb")
     early = (F.col("ia") + F.col("ib") - 2 * (matches - 1)) * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)
-    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized & early)
+    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized & early & (parity_difference() * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)))
     pairs = pairs.groupBy("a", "b").agg(F.count("*").alias("shared"), F.min(matches).alias("least")).where(F.col("shared") >= F.col("least"))
-    rest = common.written(plausible(pairs, named, percent), "rest")
+    rest = common.written(pairs.select("a", "b"), "rest")
     common.settle(spark)
     more = verified(rest, docs, named, n, percent)
     stars = comps.select(F.col("node").alias("a"), F.col("component").alias("b"))
