@@ -180,6 +180,7 @@ def test_plan_shapes(example):
     fan = _plan(rollup.pivot_fanout(example, H, total(), 3, "off"))
     assert fan.count("Exchange") == 1
     assert _plan(rollup.pivot_dual(example, H, total(), 3, "catalyst")).count("Exchange") == 2
+    assert _plan(rollup.fanout(example, H, total(), "catalyst")).count("Exchange") == 1
     assert _plan(rollup.pivot_dual(example, H, total(), 3, "arrow")).count("Exchange") == 1
 
 

@@ -67,12 +67,13 @@ def _run(given: DataFrame, h: Hierarchy, aggs: list[AggSpec], copies: list[Copy]
         rows = rows.unionByName(levels.identity_row(rows, total_side))
     home, keys = [SIDE, *names], list(h.columns)
     alone = all(c.covers == (c.level,) for c in copies)
+    if alone and mode == "catalyst" and raw:  # nothing to cascade: the combined groups are the result
+        level_of = F.array(*(F.lit(c.level) for c in copies))[F.col(SIDE)]
+        return combine.combine_catalyst(rows, [SIDE, *keys], aggs).select(*keys, level_of.alias("lvl"), *states)
     if mode != "off" and raw:
         rows = combine.combine_catalyst(rows, [*home, IDENTITY, *keys], aggs) if mode == "catalyst" else combine.combine_arrow(rows, [*home, IDENTITY, *keys], aggs)
         raw = False
-    travels = [c for c in (home if len(copies) > 1 else names)]
-    if not (alone and mode == "catalyst"):
-        rows = route.route(rows, travels, parts)
+    rows = route.route(rows, home if len(copies) > 1 else names, parts)
     holistic = raw and not all(a.mergeable for a in aggs)
     if not holistic and not alone:
         rows = cascade.finest(rows, [*home, IDENTITY, *keys], aggs, raw)
