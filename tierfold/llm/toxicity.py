@@ -38,18 +38,27 @@ THRESHOLD_WEIGHT = (1.0, 0.15)
 _TRIM = re.compile(r"^[\W_]+|[\W_]+$")
 
 
+def _shared(buckets: np.ndarray, times: int) -> np.ndarray:
+    """The bucket of a feature that so many different words of a text have in common."""
+    return (buckets * 31 + 7919 * times) % BUCKETS
+
+
 class TextHasher:
     """Feature buckets of a text: its words, their prefixes, and prefixes that several words share."""
 
-    def __init__(self):
+    def __init__(self, weights: np.ndarray | None = None):
+        """With ``weights`` only features that carry weight, by themselves or as shared ones, are kept."""
         self.known: dict[str, tuple[int, ...]] = {}
+        every = np.arange(BUCKETS)
+        self.keep = None if weights is None else (weights != 0) | (weights[_shared(every, 2)] != 0) | (weights[_shared(every, 3)] != 0)
 
     def _new(self, word: str) -> tuple[int, ...]:
         core = _TRIM.sub("", word).lower()
         names = [f"w {core}", *(f"p {core[:k]}" for k in PREFIXES if len(core) > k)] if core else []
         if len(self.known) >= CACHE_WORDS:
             self.known.clear()
-        found = self.known[word] = tuple(xxhash.xxh3_64_intdigest(x.encode("utf-8", "replace")) % BUCKETS for x in names)
+        buckets = [xxhash.xxh3_64_intdigest(x.encode("utf-8", "replace")) % BUCKETS for x in names]
+        found = self.known[word] = tuple(b for b in buckets if self.keep is None or self.keep[b])
         return found
 
     def __call__(self, text: str | None) -> np.ndarray:
@@ -59,7 +68,7 @@ class TextHasher:
             known = get(w)
             flat += self._new(w) if known is None else known
         present, times = np.unique(np.array(flat, dtype=np.int64), return_counts=True)
-        several = [(present[times >= k] * 31 + 7919 * k) % BUCKETS for k in (2, 3)]
+        several = [_shared(present[times >= k], k) for k in (2, 3)]
         return np.unique(np.concatenate([present, *several])).astype(np.int32)
 
 
@@ -173,8 +182,8 @@ def score(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
     """``docs`` with p_toxic, p_severe, severity (expected grade) and rejected."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        hasher = TextHasher()
         dense = model.dense() if model else None
+        hasher = TextHasher(dense)
         for batch in common.slices(batches, "text"):
             if model:
                 z = np.array([dense[hasher(t)].sum() for t in batch.column("text").to_pylist()])
