@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tierfold.functions.aggregates import AggSpec
 from tierfold.hierarchy import Hierarchy
@@ -41,8 +42,31 @@ def deduplicated(stream: DataFrame, time: str, keys: list[str], late: str = "1 h
     return at.dropDuplicatesWithinWatermark(keys)
 
 
+#: Micros since 1970 of the row that ends a bounded stream: later than any time that tables hold, 9999-12-31 too.
+END_OF_TIME = 100_000 * 366 * 86_400 * 1_000_000
+
+
+def ended(stream: DataFrame, time: str) -> DataFrame:
+    """A bounded stream of files and a last row beyond all times, null elsewhere, for windows in append mode.
+
+    The row moves the watermark past every window of the stream, so all are emitted; its own windows
+    stay open, so no result holds it. Rows must come in a single trigger, as the row's batch may be the first.
+    """
+    from tierfold.sources.io import shared_path, write_and_read
+
+    spark = stream.sparkSession
+    at = F.timestamp_micros(F.lit(END_OF_TIME)).cast(stream.schema[time].dataType)
+    path = shared_path(spark, "end")
+    write_and_read(spark.range(1).select(at.alias(time)), path)
+    last = spark.readStream.schema(T.StructType([stream.schema[time]])).parquet(path)
+    return stream.unionByName(last, allowMissingColumns=True)
+
+
 def drained(stream: DataFrame, name: str, mode: str) -> DataFrame:
-    """Run a bounded stream to its end into a memory table: for reports on files, and for tests."""
+    """Run a bounded stream to its end into a memory table: for reports on files, and for tests.
+
+    In append mode windows come whole only of a stream that is ``ended`` and read in a single trigger.
+    """
     from tierfold.sources.io import shared_path
 
     query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared_path(stream.sparkSession, "stream")).trigger(availableNow=True).start()

@@ -261,10 +261,17 @@ _add("q_fan_levels", lambda s, d: levels.fan_levels(W.PART.frame(s, d), W.PART.h
 _events_schema = T.StructType([T.StructField("event_id", T.LongType()), T.StructField("ts", T.TimestampNTZType()), T.StructField("user_id", T.LongType()), T.StructField("event_type", T.StringType()), T.StructField("value", T.DoubleType()), T.StructField("props", T.StringType())])
 
 
-def _event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The events as a stream: a folder's or a single file's rows, each file a trigger."""
+def _event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int | None = 1) -> DataFrame:
+    """The events as a stream: a folder's or a single file's rows, each file a trigger, or all files one."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
-    return spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(f"{sf_dir}/events*.parquet").withColumn("cents", F.round(F.col("value") * 100).cast("long"))
+    reader = spark.readStream.schema(schema)
+    reader = reader.option("maxFilesPerTrigger", files_per_trigger) if files_per_trigger else reader
+    return reader.parquet(f"{sf_dir}/events*.parquet").withColumn("cents", F.round(F.col("value") * 100).cast("long"))
+
+
+def _whole_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All events in one trigger, so that none is late in whatever order the files are, and the stream's end."""
+    return S.ended(_event_stream(spark, sf_dir, None), "ts")
 
 
 def _stream_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -273,21 +280,32 @@ def _stream_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _stream_days(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Daily totals chained from hourly ones; the open last windows stay unfinished behind the watermark."""
-    return S.drained(S.chain_hour_day(_event_stream(spark, sf_dir), "ts", "cents")[1], "s_days", "append")
+    """Daily totals chained from hourly ones, of every day."""
+    return S.drained(S.chain_hour_day(_whole_stream(spark, sf_dir), "ts", "cents")[1], "s_days", "append")
 
 
 _add("s_rollup_update", _stream_rollup, W.rollup_sql(W.Workload("t", ("events",), (), {"event_type": "event_type"}, W.EVENTS.measures, ("event_type",)), {**SUM_CENTS, "n": "CAST(count(*) AS BIGINT)"}))
-_add("s_chain_hour_day", _stream_days)
-_add("s_session", lambda s, d: S.drained(S.sessions(_event_stream(s, d), "ts", "user_id"), "s_sessions", "append"))
-_add("s_sliding", lambda s, d: S.drained(S.sliding(_event_stream(s, d), "ts", "cents"), "s_sliding", "append"))
+_cents_sql = "SELECT ts, user_id, CAST(round(value * 100) AS BIGINT) AS cents FROM events"
+_add("s_chain_hour_day", _stream_days, f"SELECT date_trunc('day', ts) AS day, CAST(sum(cents) AS BIGINT) AS total, CAST(count(*) AS BIGINT) AS n FROM ({_cents_sql}) WHERE ts IS NOT NULL GROUP BY 1")
+_add(
+    "s_session",
+    lambda s, d: S.drained(S.sessions(_whole_stream(s, d), "ts", "user_id"), "s_sessions", "append"),
+    "SELECT user_id, min(ts) AS start, max(ts) + INTERVAL 30 MINUTE AS end, CAST(count(*) AS BIGINT) AS n FROM (SELECT user_id, ts, sum(opens) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS session FROM ("
+    "SELECT user_id, ts, event_id, CAST(coalesce(ts > lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) + INTERVAL 30 MINUTE, true) AS INT) AS opens FROM events WHERE ts IS NOT NULL)) GROUP BY user_id, session",
+)
+_add(
+    "s_sliding",
+    lambda s, d: S.drained(S.sliding(_whole_stream(s, d), "ts", "cents"), "s_sliding", "append"),
+    f"SELECT date_trunc('hour', ts) - back * INTERVAL 1 HOUR AS start, CAST(sum(cents) AS BIGINT) AS total, CAST(count(*) AS BIGINT) AS n FROM ({_cents_sql}), (SELECT unnest([0, 1]) AS back) WHERE ts IS NOT NULL GROUP BY 1",
+)
 
 
 def _late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return S.drained(S.deduplicated(_event_stream(spark, sf_dir), "ts", ["event_id"]).select("event_id", "event_type"), "s_late", "append")
+    """Each event once; repeats of an id go wherever they stand, as all files come in one trigger."""
+    return S.drained(S.deduplicated(_event_stream(spark, sf_dir, None), "ts", ["event_id"]).select("event_id", "event_type"), "s_late", "append")
 
 
-_add("s_late", _late)
+_add("s_late", _late, "SELECT DISTINCT event_id, event_type FROM events")
 
 
 def advise_stats(rows: int, keys: list[int]) -> Stats:
