@@ -185,12 +185,16 @@ def _full_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.join(b, same, "full").where(~F.col("a").eqNullSafe(F.col("b"))).select("a", "b")
 
 
-def _band(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Orders whose price lies within a part's price band, counted by brand."""
-    orders = _table(spark, sf_dir, "orders").select("o_orderkey", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
-    bands = _table(spark, sf_dir, "part").where("p_size = 1").select("p_brand", F.round(F.col("p_retailprice") * 5000).cast("long").alias("low")).withColumn("high", F.col("low") + 20000)
-    hits = band_join(orders, bands, "cents", "low", "high", 20000)
-    return hits.groupBy("p_brand").agg(F.count("*").alias("n"))
+def _band(where: str) -> Callable[[SparkSession, str], DataFrame]:
+    """Orders whose price lies within the price band of a part that ``where`` lets through, counted by brand."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        orders = _table(spark, sf_dir, "orders").select("o_orderkey", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
+        bands = _table(spark, sf_dir, "part").where(where).select("p_brand", F.round(F.col("p_retailprice") * 5000).cast("long").alias("low")).withColumn("high", F.col("low") + 20000)
+        hits = band_join(orders, bands, "cents", "low", "high", 20000)
+        return hits.groupBy("p_brand").agg(F.count("*").alias("n"))
+
+    return query
 
 
 def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -249,7 +253,11 @@ def catalogue() -> dict[str, tuple[Callable[[SparkSession, str], DataFrame], str
         "q_semi": (_semi("left_semi"), _semi_sql("EXISTS")),
         "q_anti": (_semi("left_anti"), _semi_sql("NOT EXISTS")),
         "q_full_diff": (_full_diff, "SELECT CAST(1 AS BIGINT) AS a, CAST(1 AS BIGINT) AS b WHERE 1 = 0"),
-        "q_band_join": (_band, f"SELECT p_brand, CAST(count(*) AS BIGINT) AS n FROM orders JOIN ({bands}) ON CAST(round(o_totalprice * 100) AS BIGINT) BETWEEN low AND low + 20000 GROUP BY p_brand"),
+        "q_band_join": (_band("p_size = 1"), f"SELECT p_brand, CAST(count(*) AS BIGINT) AS n FROM orders JOIN ({bands}) ON CAST(round(o_totalprice * 100) AS BIGINT) BETWEEN low AND low + 20000 GROUP BY p_brand"),
+        "q_band_join_all": (
+            _band("true"),
+            "SELECT p_brand, CAST(count(*) AS BIGINT) AS n FROM orders JOIN (SELECT p_brand, CAST(round(p_retailprice * 5000) AS BIGINT) AS low FROM part) ON CAST(round(o_totalprice * 100) AS BIGINT) BETWEEN low AND low + 20000 GROUP BY p_brand",
+        ),
         "q_asof": (_asof, _ASOF_SQL),
         "q_share_of_parent": (
             _share,
