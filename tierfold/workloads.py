@@ -121,12 +121,18 @@ _add("q_null_keys", _rolled(W.NULLS, qty, rollup.pivot_chain, p=3), W.rollup_sql
 _add("q_multicol_level", _rolled(W.MULTI, cents, rollup.pivot_dual, p=3), W.rollup_sql(W.MULTI, SUM_CENTS))
 
 
-def _vector_sum(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = rollup.pivot_chain(W.VECTORS.frame(spark, sf_dir), W.VECTORS.hierarchy(), [A.vector_sum("v", "embedding", 64)], 2)
-    return out.select("label", "vec_id", "lvl", "gid", *(F.round(F.col("v")[i], 6).alias(f"v{i}") for i in (0, 1, 63)))
+def _vector_sum(elements: tuple[int, ...]) -> tuple[Query, str]:
+    """Sums of these elements of the embeddings, a column each, and their SQL."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        out = rollup.pivot_chain(W.VECTORS.frame(spark, sf_dir), W.VECTORS.hierarchy(), [A.vector_sum("v", "embedding", 64)], 2)
+        return out.select("label", "vec_id", "lvl", "gid", *(F.round(F.col("v")[i], 6).alias(f"v{i}") for i in elements))
+
+    return query, W.rollup_sql(W.VECTORS, {f"v{i}": f"round(sum(CAST(embedding[{i + 1}] AS DOUBLE)), 6)" for i in elements})
 
 
-_add("q_vector_sum", _vector_sum, W.rollup_sql(W.VECTORS, {f"v{i}": f"round(sum(CAST(embedding[{i + 1}] AS DOUBLE)), 6)" for i in (0, 1, 63)}))
+_add("q_vector_sum", *_vector_sum((0, 1, 63)))
+_add("q_vector_sum_all", *_vector_sum(tuple(range(64))))
 
 # --- aggregates -------------------------------------------------------------------
 
