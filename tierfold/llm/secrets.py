@@ -83,7 +83,7 @@ def shape(word: str) -> int:
     bits = 1 << sum(n >= x for x in _LENGTHS)
     lower = upper = digit = symbol = other = turns = 0
     last = ""
-    for c in core[:256]:
+    for c in core:
         if "a" <= c <= "z":
             lower += 1
             kind = "l"
