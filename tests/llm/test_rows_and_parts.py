@@ -1,6 +1,10 @@
 """Rows without ids of their own, test items in several parts, and very long tokens."""
 
-from tierfold.llm import secrets
+from pyspark.sql import functions as F
+
+from tierfold.llm import ngram_join, secrets
+
+DOCS = "doc_id long, text string"
 
 
 def test_shape_sees_the_whole_token():
@@ -9,3 +13,15 @@ def test_shape_sees_the_whole_token():
     assert secrets.shape("9" * 300) == secrets.shape("9" * 200)
     assert secrets.shape(plain + "Z7/") != secrets.shape(plain + "aaa")
     assert secrets.shape("Z7/" + plain) & 0xF80 == secrets.shape(plain + "Z7/a") & 0xF80
+
+
+def test_keep_one_goes_by_row(spark):
+    a = "one two three four five six seven eight nine ten eleven twelve"
+    near = a + " thirteen"
+    b = "red green blue white black brown pink grey gold"
+    c = "north south east west up down left right"
+    rows = [(1, a), (5, near), (5, b), (7, c), (7, c + " x"), (None, a), (None, "p q r s t u v"), (None, "p q r s t u v"), (8, None), (8, ""), (8, "")]
+    docs = spark.createDataFrame(rows, DOCS).withColumn("lang", F.lit("en")).repartition(4)
+    kept = ngram_join.keep_one(docs, 5, 80)
+    assert kept.columns == docs.columns
+    assert sorted(((r["doc_id"], r["text"]) for r in kept.collect()), key=str) == sorted([(1, a), (5, b), (7, c), (None, "p q r s t u v"), (8, None), (8, "")], key=str)

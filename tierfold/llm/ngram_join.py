@@ -469,11 +469,19 @@ def _repeats(nodes: DataFrame) -> bool:
 
 
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
-    """``docs`` without the documents that are not the smallest id of their class; columns as they are."""
-    ids = common.written(classes(docs, n, percent), "classes")
-    dropped = common.written(ids.where("component_id < doc_id").select(F.col("doc_id").alias("_dropped")).distinct(), "dropped")
-    kept = docs.join(dropped, docs["doc_id"] == dropped["_dropped"], "left_anti")
-    return kept.dropDuplicates(["doc_id", "text"]) if _repeats(ids) else kept
+    """``docs`` without the rows that are not the smallest id of their class; columns as they are.
+
+    Where ids repeat or are null, rows are numbered by id and text, nulls last, and each class keeps its first row.
+    """
+    ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
+    if _repeats(ids) or not ids.where("doc_id IS NULL").isEmpty():
+        ordered = docs.dropDuplicates(["doc_id", "text"]).orderBy(F.col("doc_id").cast("long").asc_nulls_last(), "text")
+        rows = common.written(ordered.withColumn("_row", F.monotonically_increasing_id()), "rows")
+    else:
+        rows = docs.withColumn("_row", F.col("doc_id").cast("long"))
+    found = classes(rows.select(F.col("_row").alias("doc_id"), "text"), n, percent)
+    dropped = common.written(found.where("component_id < doc_id").select(F.col("doc_id").alias("_dropped")).distinct(), "dropped")
+    return rows.join(dropped, F.col("_row") == F.col("_dropped"), "left_anti").select(*docs.columns)
 
 
 def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
