@@ -1,8 +1,10 @@
 """Rows without ids of their own, test items in several parts, and very long tokens."""
 
+import random
+
 from pyspark.sql import functions as F
 
-from tierfold.llm import ngram_join, secrets
+from tierfold.llm import decontam, ngram_join, secrets
 
 DOCS = "doc_id long, text string"
 
@@ -25,3 +27,20 @@ def test_keep_one_goes_by_row(spark):
     kept = ngram_join.keep_one(docs, 5, 80)
     assert kept.columns == docs.columns
     assert sorted(((r["doc_id"], r["text"]) for r in kept.collect()), key=str) == sorted([(1, a), (5, b), (7, c), (None, "p q r s t u v"), (8, None), (8, "")], key=str)
+
+
+def test_scores_do_not_depend_on_item_parts(spark, monkeypatch):
+    rnd = random.Random(6)
+    common = [f"w{i}" for i in range(30)]
+    question = lambda i: [rnd.choice([*common, f"term{i}", f"rare{rnd.randrange(400)}"]) for _ in range(30)]
+    items = [(i, " ".join(question(i)) + f"? It is answer{i} for term{i % 3}.") for i in range(40)]
+    items.append((40, "long " + " ".join(f"l{i}" for i in range(100)) + ". The end."))
+    filler = " ".join(rnd.choice(common) for _ in range(40))
+    docs = [(i, f"{filler} {t.split(' ', 3)[3]} {filler}") for i, t in items]
+    frames = spark.createDataFrame(docs, DOCS), spark.createDataFrame(items, "item_id long, text string")
+    whole = sorted(map(tuple, decontam.contaminated(*frames).collect()))
+    monkeypatch.setattr(decontam, "MAX_ITEM_BYTES", 700)
+    assert len(decontam.item_parts(frames[1])) > 2
+    parts = sorted(map(tuple, decontam.contaminated(*frames).collect()))
+    assert [(*r[:2], *(round(x, 9) for x in r[2:])) for r in parts] == [(*r[:2], *(round(x, 9) for x in r[2:])) for r in whole]
+    assert any(r[2] < 0.999 for r in whole)

@@ -14,7 +14,8 @@ words, for parts shorter than that) that the passage holds: both must reach ``OV
 An item's answer is its last sentence, its question the rest; an item of one sentence has only a
 question. Words are runs of letters and digits, lower-cased. Null or empty texts and items without
 words match nothing. Repeated documents are reported alike, repeated item ids once per distinct text.
-Items are broadcast only below ``MAX_ITEM_BYTES``; beyond it they go through in several index parts.
+Items are broadcast only below ``MAX_ITEM_BYTES``; beyond it they go through in several index parts,
+which share the document frequencies, mean and largest length of all items.
 """
 
 from __future__ import annotations
@@ -22,7 +23,8 @@ from __future__ import annotations
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -61,25 +63,45 @@ def grams(tokens: list[str]) -> set[tuple[str, ...]]:
     return {tuple(tokens[i : i + n]) for i in range(len(tokens) - n + 1)} if n else set()
 
 
+@dataclass(frozen=True)
+class Totals:
+    """What scores and passages take from all items, in whatever parts they are indexed."""
+
+    n: int
+    mean: float
+    longest: int
+    df: dict[str, int]
+
+
+def totals(texts: Iterable[str]) -> Totals:
+    n = total = longest = 0
+    df: Counter[str] = Counter()
+    for text in texts:
+        if w := words(text):
+            n, total, longest = n + 1, total + len(w), max(longest, len(w))
+            df.update(set(w))
+    return Totals(n, total / max(1, n), longest, dict(df))
+
+
 class ItemIndex:
     """Postings by term with impacts, and each term's largest impact per block of items."""
 
-    def __init__(self, items: list[tuple[int, str]]):
+    def __init__(self, items: list[tuple[int, str]], whole: Totals | None = None):
+        whole = whole or totals(t for _, t in items)
         texts = [(i, t, w) for i, t in items if (w := words(t))]
         # items of like length share a block, which keeps the block bounds tight
         texts.sort(key=lambda x: (len(x[2]), x[0], x[1]))
         self.ids = [i for i, _, _ in texts]
-        self.longest = max((len(w) for _, _, w in texts), default=0)
+        self.longest = whole.longest
         self.parts = [tuple(grams(p) for p in question_answer(t)) for _, t, _ in texts]
         n = len(texts)
         counts = [Counter(w) for _, _, w in texts]
-        df = Counter(t for c in counts for t in c)
+        df = {t: whole.df[t] for c in counts for t in c}
         self.term = {t: k for k, t in enumerate(sorted(df, key=lambda t: (df[t], t)))}  # rare terms first
-        idf = {t: math.log(1 + (n - d + 0.5) / (d + 0.5)) for t, d in df.items()}
-        mean = sum(len(w) for _, _, w in texts) / max(1, n)
+        idf = {t: math.log(1 + (whole.n - d + 0.5) / (d + 0.5)) for t, d in df.items()}
         postings: list[tuple[int, int, float]] = []
         for at, c in enumerate(counts):
-            norm = K1 * (1 - B + B * sum(c.values()) / mean)
+            norm = K1 * (1 - B + B * sum(c.values()) / whole.mean)
             impact = {t: idf[t] * f * (K1 + 1) / (f + norm) for t, f in c.items()}
             own = sum(impact.values())
             postings += [(self.term[t], at, x / own) for t, x in impact.items()]
@@ -175,11 +197,13 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     common.bound_batches(spark)
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     out = spark.createDataFrame([], HITS)
-    for k, part in enumerate(item_parts(items)):
-        shared = spark.sparkContext.broadcast(part)
+    parts = item_parts(items)
+    whole = totals(t for part in parts for _, t in part)
+    for k, part in enumerate(parts):
+        shared = spark.sparkContext.broadcast((part, whole))
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            index = ItemIndex(shared.value)
+            index = ItemIndex(*shared.value)
             for batch in common.slices(batches, "text"):
                 rows = [(d, *hit) for d, t in zip(batch.column("doc_id").to_pylist(), batch.column("text").to_pylist(), strict=True) for hit in index.leaks(t)]
                 kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64())
@@ -194,11 +218,13 @@ def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
     """``docs`` without the rows whose text holds a test item; columns as they are."""
     spark = docs.sparkSession
     common.bound_batches(spark)
-    for part in item_parts(items):
-        shared = spark.sparkContext.broadcast(part)
+    parts = item_parts(items)
+    whole = totals(t for part in parts for _, t in part)
+    for part in parts:
+        shared = spark.sparkContext.broadcast((part, whole))
 
         def run(batches: Iterator[pa.RecordBatch], shared=shared) -> Iterator[pa.RecordBatch]:
-            index = ItemIndex(shared.value)
+            index = ItemIndex(*shared.value)
             for batch in common.slices(batches, "text"):
                 yield batch.filter(pa.array([not index.leaks(t) for t in batch.column("text").to_pylist()], pa.bool_()))
 
