@@ -14,7 +14,6 @@ from __future__ import annotations
 import heapq
 import json
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -24,7 +23,6 @@ from pyspark.sql import functions as F
 from tierfold.llm import common
 
 SHORT = 96
-CACHE_WORDS = 200_000
 NONE = 1 << 60
 #: How byte-level vocabularies split text before merging.
 SPLIT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
@@ -62,7 +60,7 @@ class RankedBpe:
             self.merged.append(vocab[left + right])
         self.words = regex.compile(SPLIT).findall
         self.specials = regex.compile("|".join(regex.escape(s) for s in sorted(self.special, key=len, reverse=True))) if self.special else None
-        self.cache: dict[str, list[int]] = {}
+        self.cache = common.WordCache()
 
     def merge_short(self, word: bytes) -> list[int]:
         """Scan a contiguous array of ranks for the leftmost minimum until nothing merges."""
@@ -110,9 +108,7 @@ class RankedBpe:
         if len(raw) > SHORT:
             return self.merge_long(raw)
         ids = self.merge_short(raw)
-        if len(self.cache) >= CACHE_WORDS:
-            self.cache.clear()
-        self.cache[word] = ids
+        self.cache.put(word, ids, 4 + len(ids))
         return ids
 
     def _plain(self, text: str, out: list[int]) -> None:
@@ -144,8 +140,8 @@ def vocabulary_path(vocabulary: str) -> str:
     return _tokenizer_assets.path(vocabulary)
 
 
-@lru_cache(maxsize=2)
 def load(vocabulary: str) -> RankedBpe:
+    """A vocabulary, read anew: a task loads it once and leaves nothing of it in its worker."""
     return RankedBpe(vocabulary_path(vocabulary))
 
 
@@ -163,7 +159,7 @@ def encode_documents(docs: DataFrame, vocabulary: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(packed, pa.binary()), pa.array(decoded, pa.string())], ["doc_id", "ids_packed", "decoded"])
 
     common.bound_batches(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, ENCODED)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(common.lean(run), ENCODED)
 
 
 def op10_bpe(spark: SparkSession, sf_dir: str, vocabulary: str = "byte_bpe_50k.json") -> DataFrame:

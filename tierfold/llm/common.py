@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -13,7 +14,11 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 #: Arrow batches handed to Python stop at this size; a single longer row still travels alone.
-BATCH_BYTES = "16m"
+BATCH_BYTES = "4m"
+#: What a task's cache of words may take, by estimate; it starts anew beyond that.
+CACHE_BYTES = 24 << 20
+#: Estimated bytes of a cache entry besides its word's characters and its values.
+ENTRY_BYTES = 200
 _local_dir: list[str] = []
 
 
@@ -26,6 +31,52 @@ def bound_batches(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", BATCH_BYTES)
 
 
+class WordCache(dict):
+    """What is known of words, bounded by bytes: it starts anew once it holds some ``limit``."""
+
+    def __init__(self, limit: int = CACHE_BYTES):
+        super().__init__()
+        self.limit, self.taken = limit, 0
+
+    def put(self, word: str, value, values: int = 1) -> None:
+        """Hold ``value`` of ``values`` numbers for ``word``; words of over a kilobyte are not held."""
+        if len(word) > 1024:
+            return
+        if self.taken > self.limit:
+            self.clear()
+            self.taken = 0
+        self[word] = value
+        self.taken += ENTRY_BYTES + 2 * len(word) + 8 * values
+
+
+Batches = Iterator[pa.RecordBatch]
+
+
+def lean(run: Callable[[Batches], Batches]) -> Callable[[Batches], Batches]:
+    """``run`` for mapInArrow, giving back to the system what its task held when it ends.
+
+    Python workers are reused by later tasks, and their allocators keep what was freed: over a long
+    session the idle memory of all operators would add up.
+    """
+
+    def task(batches: Batches) -> Batches:
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return task
+
+
+def give_back() -> None:
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # another C library than glibc
+        pass
+
+
 def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
     """Cut record batches so that each piece has about ``limit`` bytes in ``column``."""
     for batch in batches:

@@ -209,7 +209,7 @@ def contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
                 kinds = (pa.int64(), pa.int64(), pa.float64(), pa.float64(), pa.float64())
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], ["doc_id", "item_id", "score", "question_overlap", "answer_overlap"])
 
-        found = texts.mapInArrow(run, HITS)
+        found = texts.mapInArrow(common.lean(run), HITS)
         out = found if k == 0 else out.unionByName(found)
     return out
 
@@ -228,7 +228,7 @@ def drop_contaminated(docs: DataFrame, items: DataFrame) -> DataFrame:
             for batch in common.slices(batches, "text"):
                 yield batch.filter(pa.array([not index.leaks(t) for t in batch.column("text").to_pylist()], pa.bool_()))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(common.lean(run), docs.schema)
     return docs
 
 

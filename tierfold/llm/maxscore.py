@@ -141,7 +141,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
                 q, place = np.nonzero(np.isfinite(best.score))
                 yield pa.RecordBatch.from_arrays([pa.array(ids[q]), pa.array(best.vec[q, place]), pa.array(best.score[q, place].astype(np.int64))], ["query_id", "vec_id", "score"])
 
-        shard = vectors.select("vec_id", "v").mapInArrow(run, RESULT)
+        shard = vectors.select("vec_id", "v").mapInArrow(common.lean(run), RESULT)
         found = shard if found is None else found.unionByName(shard)
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
     return found.withColumn("rank", rank).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")

@@ -25,6 +25,7 @@ ignored.
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 
@@ -37,7 +38,7 @@ from pyspark.sql import functions as F
 from tierfold.llm import common
 
 #: Text hashed at a time: its prefix sums take some 50 times as much memory.
-SLICE_BYTES = 1 << 20
+SLICE_BYTES = 1 << 19
 SKETCH_BITS = 22
 SKETCH_BLOCKS = 64
 MAX_MATCHES = 8
@@ -46,6 +47,8 @@ FILTER_BITS = 25
 MAX_MARKED = 1 << (FILTER_BITS - 3)
 LEAST_SHARED = 3
 VERIFY_COST = 1.0
+#: Bits of a filter per id it holds, and its largest size: 2**27 bits are 16 MB in each task.
+ID_BITS, MAX_ID_FILTER = 16, 27
 
 _U = np.uint64
 _STEP = 0x9E3779B97F4A7C15  # an odd multiplier: position weights are its powers modulo 2**64
@@ -159,7 +162,7 @@ def _summed(parts: DataFrame, start: np.ndarray, combine: np.ufunc) -> np.ndarra
             yield pa.RecordBatch.from_arrays([pa.array([b], pa.int32()), pa.array([_packed(total)], pa.binary())], ["block", "counts"])
 
     out = start.copy()
-    for r in parts.repartition(SKETCH_BLOCKS, "block").mapInArrow(add, BLOCK).collect():  # at most SKETCH_BLOCKS rows
+    for r in parts.repartition(SKETCH_BLOCKS, "block").mapInArrow(common.lean(add), BLOCK).collect():  # at most SKETCH_BLOCKS rows
         out[r["block"] * width : (r["block"] + 1) * width] = np.frombuffer(zlib.decompress(r["counts"]), dtype=kind)
     return out
 
@@ -177,24 +180,59 @@ def frequency_sketch(docs: DataFrame, n: int) -> np.ndarray:
                 np.add.at(counts, _counter(tokens), 1)
         yield from _blocks(counts)
 
-    return _summed(docs.select("text").mapInArrow(count, BLOCK), np.zeros(1 << SKETCH_BITS, dtype=np.uint32), np.add)
+    return _summed(docs.select("text").mapInArrow(common.lean(count), BLOCK), np.zeros(1 << SKETCH_BITS, dtype=np.uint32), np.add)
 
 
-def _id_counter(ids: pa.Array) -> np.ndarray:
+def _hashed_ids(ids: pa.Array) -> np.ndarray:
     with np.errstate(over="ignore"):
-        return _counter(_mix(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64) + _U(_STEP)))
+        return _mix(ids.fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64) + _U(_STEP))
 
 
-def id_filter(ids: DataFrame) -> np.ndarray:
-    """A bit filter of a column of ids, of fixed size: it passes all of them and, as it fills, others too."""
+class BitFilter:
+    """A set of hashes as packed bits of a fixed size: it passes all of them and, as it fills, others too."""
+
+    def __init__(self, bits: int, packed: np.ndarray | None = None):
+        self.bits = bits
+        self.packed = np.zeros(1 << (bits - 3), dtype=np.uint8) if packed is None else packed
+
+    def _places(self, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        at = (hashes & _U((1 << self.bits) - 1)).astype(np.int64)
+        return at >> 3, (at & 7).astype(np.uint8)
+
+    def add(self, hashes: np.ndarray) -> None:
+        byte, bit = self._places(hashes)
+        np.bitwise_or.at(self.packed, byte, np.left_shift(np.uint8(1), bit))
+
+    def holds(self, hashes: np.ndarray) -> np.ndarray:
+        byte, bit = self._places(hashes)
+        return (self.packed[byte] >> bit) & 1
+
+    def sent(self) -> tuple[int, bytes]:
+        return self.bits, _packed(self.packed)
+
+    @classmethod
+    def received(cls, sent: tuple[int, bytes]) -> BitFilter:
+        return cls(sent[0], np.frombuffer(zlib.decompress(sent[1]), dtype=np.uint8))
+
+
+def bit_filter(column: DataFrame, bits: int, hashed: bool) -> BitFilter:
+    """The filter of a column's values, or of their hashes if they are not ``hashed`` already."""
 
     def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(1 << SKETCH_BITS, dtype=bool)
+        marks = BitFilter(bits)
         for batch in batches:
-            bits[_id_counter(batch.column(0))] = True
-        yield from _blocks(np.packbits(bits))
+            values = batch.column(0)
+            marks.add(values.to_numpy(zero_copy_only=False).view(np.uint64) if hashed else _hashed_ids(values))
+        yield from _blocks(marks.packed)
+
+    empty = BitFilter(bits)
+    return BitFilter(bits, _summed(column.mapInArrow(common.lean(mark), BLOCK), empty.packed, np.bitwise_or))
 
-    return _summed(ids.mapInArrow(mark, BLOCK), np.zeros(1 << (SKETCH_BITS - 3), dtype=np.uint8), np.bitwise_or)
+
+def id_filter(ids: DataFrame) -> BitFilter:
+    """A filter of ids that grows with their number up to ``MAX_ID_FILTER`` bits."""
+    bits = max(16, min(MAX_ID_FILTER, math.ceil(math.log2(ID_BITS * max(1, ids.count())))))
+    return bit_filter(ids, bits, False)
 
 
 def needed(percent: int, size: int) -> int:
@@ -205,14 +243,13 @@ def needed(percent: int, size: int) -> int:
 class Order:
     """The order of tokens and the estimates of their frequency, as every task sees them."""
 
-    def __init__(self, sketch: np.ndarray, load: float, marked: np.ndarray | None):
+    def __init__(self, sketch: np.ndarray, load: float, marked: BitFilter | None):
         self.sketch, self.load, self.marked = sketch, load, marked
 
     def frequencies(self, tokens: np.ndarray) -> np.ndarray:
         counted = self.sketch[_counter(tokens)].astype(np.int64)
         if self.marked is not None:
-            at = _filter_place(tokens)
-            counted += ((self.marked[at >> 3] >> (7 - (at & 7)).astype(np.uint8)) & 1).astype(np.int64) << 40
+            counted += self.marked.holds(tokens).astype(np.int64) << 40
         return counted
 
     def rarest(self, tokens: np.ndarray, reach: int) -> tuple[np.ndarray, np.ndarray]:
@@ -241,26 +278,24 @@ class Order:
         return int(matches[pick]), near[: lengths[pick]]
 
 
-def _filter_place(tokens: np.ndarray) -> np.ndarray:
-    return (tokens & _U((1 << FILTER_BITS) - 1)).astype(np.int64)
-
-
 def _packed(raw: np.ndarray) -> bytes:
     return zlib.compress(raw.tobytes(), 1)
 
 
-def shared_tokens(docs: DataFrame, n: int, percent: int, sketch: bytes, load: float) -> np.ndarray:
+def shared_tokens(docs: DataFrame, n: int, percent: int, sketch: bytes, load: float) -> BitFilter:
     """A bit filter of the tokens that the first prefixes show to be held by several documents."""
 
     def first_look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         order, shingler = Order(np.frombuffer(zlib.decompress(shared.value), dtype=np.uint32), load, None), Shingler(n)
         for batch in common.slices(batches, "text", SLICE_BYTES):
-            looked = [order.rarest(t, min(len(t), 3 * (len(t) - needed(percent, len(t)) + 1) // 2 + MAX_MATCHES))[0] for t in shingler.sets(batch.column("text")) if len(t)]
+            sets = [t for t in shingler.sets(batch.column("text")) if len(t)]
+            looked = [order.rarest(t, min(len(t), 3 * (len(t) - needed(percent, len(t)) + 1) // 2 + MAX_MATCHES))[0] for t in sets]
             if looked:
                 yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(looked).view(np.int64))], ["token"])
 
     shared = docs.sparkSession.sparkContext.broadcast(sketch)
-    counts = docs.select("text").mapInArrow(first_look, "token long").groupBy("token").agg(F.count("*").alias("held")).where(F.col("held") >= LEAST_SHARED)
+    looked = docs.select("text").mapInArrow(common.lean(first_look), "token long")
+    counts = looked.groupBy("token").agg(F.count("*").alias("held")).where(F.col("held") >= LEAST_SHARED)
     counts = common.written(counts.withColumn("size", F.floor(F.log2("held")).cast("int")), "shared")
     least, total = LEAST_SHARED, 0
     for r in counts.groupBy("size").count().orderBy(F.desc("size")).collect():  # a row per power of two
@@ -268,14 +303,7 @@ def shared_tokens(docs: DataFrame, n: int, percent: int, sketch: bytes, load: fl
         if total > MAX_MARKED:
             least = 1 << (r["size"] + 1)
             break
-
-    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = np.zeros(1 << FILTER_BITS, dtype=bool)
-        for batch in batches:
-            bits[_filter_place(batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64))] = True
-        yield from _blocks(np.packbits(bits))
-
-    marked = _summed(counts.where(F.col("held") >= least).select("token").mapInArrow(mark, BLOCK), np.zeros(1 << (FILTER_BITS - 3), dtype=np.uint8), np.bitwise_or)
+    marked = bit_filter(counts.where(F.col("held") >= least).select("token"), FILTER_BITS, True)
     common.discard(counts)
     return marked
 
@@ -307,18 +335,19 @@ def describe(docs: DataFrame, n: int, percent: int) -> DataFrame:
     sketch = frequency_sketch(docs, n)
     load, packed = float(sketch.mean()), _packed(sketch)
     marked = shared_tokens(docs, n, percent, packed, load)
-    shared = docs.sparkSession.sparkContext.broadcast((packed, _packed(marked)))
+    shared = docs.sparkSession.sparkContext.broadcast((packed, marked.sent()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counts, marks = (zlib.decompress(x) for x in shared.value)
-        order, shingler = Order(np.frombuffer(counts, dtype=np.uint32), load, np.frombuffer(marks, dtype=np.uint8)), Shingler(n)
+        counts, marks = shared.value
+        order, shingler = Order(np.frombuffer(zlib.decompress(counts), dtype=np.uint32), load, BitFilter.received(marks)), Shingler(n)
         for batch in common.slices(batches, "text", SLICE_BYTES):
             sets = shingler.sets(batch.column("text"))
             chosen = [order.prefix(t, percent) if len(t) else (0, t) for t in sets]
-            columns = [batch.column("doc_id"), *_keys(sets), pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32()), _lists([p for _, p in chosen]), _lists([_parity(t) for t in sets])]
+            sizes, matches = pa.array([len(t) for t in sets], pa.int64()), pa.array([m for m, _ in chosen], pa.int32())
+            columns = [batch.column("doc_id"), *_keys(sets), sizes, matches, _lists([p for _, p in chosen]), _lists([_parity(t) for t in sets])]
             yield pa.RecordBatch.from_arrays(columns, ["doc_id", "key_high", "key_low", "n_shingles", "matches", "prefix", "parity"])
 
-    return common.written(docs.mapInArrow(run, NODES), "nodes")
+    return common.written(docs.mapInArrow(common.lean(run), NODES), "nodes")
 
 
 def node_of(high: Column, low: Column, ids_repeat: bool, first_id: Column) -> Column:
@@ -329,18 +358,17 @@ def node_of(high: Column, low: Column, ids_repeat: bool, first_id: Column) -> Co
 
 def token_sets(docs: DataFrame, ids: DataFrame, n: int) -> DataFrame:
     """The key and all tokens of the texts with the given ids, and of some others; ids don't repeat."""
-    shared = docs.sparkSession.sparkContext.broadcast(zlib.compress(id_filter(ids).tobytes(), 1))
+    shared = docs.sparkSession.sparkContext.broadcast(id_filter(ids).sent())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        passes = np.unpackbits(np.frombuffer(zlib.decompress(shared.value), dtype=np.uint8)).astype(bool)
-        shingler = Shingler(n)
+        wanted, shingler = BitFilter.received(shared.value), Shingler(n)
         for batch in common.slices(batches, "text", SLICE_BYTES):
-            batch = batch.filter(pa.array(passes[_id_counter(batch.column("doc_id"))]))
+            batch = batch.filter(pa.array(wanted.holds(_hashed_ids(batch.column("doc_id"))).astype(bool)))
             if batch.num_rows:
                 sets = shingler.sets(batch.column("text"))
                 yield pa.RecordBatch.from_arrays([*_keys(sets), _lists(sets)], ["key_high", "key_low", "tokens"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "key_high long, key_low long, tokens array<long>")
+    return docs.select("doc_id", "text").mapInArrow(common.lean(run), "key_high long, key_low long, tokens array<long>")
 
 
 # --- links -----------------------------------------------------------------------
@@ -352,13 +380,22 @@ def parity_difference() -> Column:
     return sum(words[1:], words[0])
 
 
+def sizes_allow(percent: int) -> Column:
+    return F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
+
+
+def parities_allow(percent: int) -> Column:
+    return parity_difference() * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)
+
+
 def plausible(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
     """The (a, b) pairs that sizes and parities allow to be similar."""
-    side = lambda x: nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("parity").alias(f"p{x}"))
+
+    def side(x: str) -> DataFrame:
+        return nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("parity").alias(f"p{x}"))
+
     both = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
-    differ = parity_difference()
-    ok = (F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent) & (differ * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent))
-    return both.where(ok).select("a", "b")
+    return both.where(sizes_allow(percent) & parities_allow(percent)).select("a", "b")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, n: int, percent: int) -> DataFrame:

@@ -250,7 +250,7 @@ def vote_patterns(docs: DataFrame) -> DataFrame:
         yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(4)], ["kind", "votes", "features", "n"])
 
     common.bound_batches(docs.sparkSession)
-    part = docs.select("text").mapInArrow(run, "kind long, votes long, features long, n long")
+    part = docs.select("text").mapInArrow(common.lean(run), "kind long, votes long, features long, n long")
     return part.groupBy("kind", "votes", "features").agg(F.sum("n").alias("n"))
 
 
@@ -284,7 +284,7 @@ def find(docs: DataFrame, classifier: SpanClassifier | None) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array([as_dicts(b) for b, _ in pairs], struct), pa.array([as_dicts(a) for _, a in pairs], struct)], ["doc_id", "base", "spans"])
 
     common.bound_batches(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(common.lean(run), schema)
 
 
 def redact_text(text: str, classifier: SpanClassifier | None) -> str:
@@ -310,7 +310,7 @@ def redact(docs: DataFrame, classifier: SpanClassifier | None) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array(texts, pa.string()) if i == at else c for i, c in enumerate(batch.columns)], batch.schema.names)
 
     common.bound_batches(docs.sparkSession)
-    out = docs.mapInArrow(run, docs.schema)
+    out = docs.mapInArrow(common.lean(run), docs.schema)
     return out.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else out
 
 

@@ -354,7 +354,7 @@ def scan(docs: DataFrame, field: Field | None) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(base, struct), pa.array(spans, struct)], ["doc_id", "base", "spans"])
 
     common.bound_batches(docs.sparkSession)
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, schema)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(common.lean(run), schema)
 
 
 def spans_text(column: str) -> Column:

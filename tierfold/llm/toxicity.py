@@ -32,7 +32,6 @@ SAMPLE_PER_GRADE = 2500
 MIN_DOCS = 4
 SCREENED = 4000
 REJECT_AT = 0.3
-CACHE_WORDS = 200_000
 GRADES = 3
 THRESHOLD_WEIGHT = (1.0, 0.15)
 _TRIM = re.compile(r"^[\W_]+|[\W_]+$")
@@ -48,17 +47,16 @@ class TextHasher:
 
     def __init__(self, weights: np.ndarray | None = None):
         """With ``weights`` only features that carry weight, by themselves or as shared ones, are kept."""
-        self.known: dict[str, tuple[int, ...]] = {}
+        self.known = common.WordCache()
         every = np.arange(BUCKETS)
         self.keep = None if weights is None else (weights != 0) | (weights[_shared(every, 2)] != 0) | (weights[_shared(every, 3)] != 0)
 
     def _new(self, word: str) -> tuple[int, ...]:
         core = _TRIM.sub("", word).lower()
         names = [f"w {core}", *(f"p {core[:k]}" for k in PREFIXES if len(core) > k)] if core else []
-        if len(self.known) >= CACHE_WORDS:
-            self.known.clear()
         buckets = [xxhash.xxh3_64_intdigest(x.encode("utf-8", "replace")) % BUCKETS for x in names]
-        found = self.known[word] = tuple(b for b in buckets if self.keep is None or self.keep[b])
+        found = tuple(b for b in buckets if self.keep is None or self.keep[b])
+        self.known.put(word, found, 2 + len(found))
         return found
 
     def __call__(self, text: str | None) -> np.ndarray:
@@ -165,7 +163,7 @@ def training_rows(docs: DataFrame, labels: DataFrame) -> tuple[list[np.ndarray],
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("grade"), pa.array(words, pa.list_(pa.int32()))], ["doc_id", "grade", "words"])
 
     common.bound_batches(docs.sparkSession)
-    rows = picked.select("doc_id", "grade", "text").mapInArrow(run, "doc_id long, grade int, words array<int>").dropDuplicates(["doc_id"]).toArrow()
+    rows = picked.select("doc_id", "grade", "text").mapInArrow(common.lean(run), "doc_id long, grade int, words array<int>").dropDuplicates(["doc_id"]).toArrow()
     rows = rows.sort_by("doc_id")
     words = [x.values.to_numpy() for x in rows.column("words")]
     grades = rows.column("grade").to_numpy().astype(np.int64)
@@ -200,7 +198,7 @@ def score(docs: DataFrame, model: OrdinalModel | None) -> DataFrame:
     fields = T.StructType(list(docs.schema.fields))
     for name in ADDED:
         fields = fields.add(name, "boolean" if name == "rejected" else "double")
-    return docs.mapInArrow(run, fields)
+    return docs.mapInArrow(common.lean(run), fields)
 
 
 def keep_clean(docs: DataFrame, labels: DataFrame) -> DataFrame:

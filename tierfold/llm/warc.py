@@ -156,7 +156,7 @@ def write_archives(pages: DataFrame, folder: str) -> DataFrame:
         yield pa.RecordBatch.from_arrays([pa.array([f"{folder}/{name}"]), pa.array([n], pa.int64())], ["path", "records"])
 
     common.bound_batches(pages.sparkSession)
-    return common.written(marked(pages).mapInArrow(run, "path string, records long"), "manifest")
+    return common.written(marked(pages).mapInArrow(common.lean(run), "path string, records long"), "manifest")
 
 
 def read_archives(manifest: DataFrame) -> DataFrame:
@@ -183,7 +183,7 @@ def read_archives(manifest: DataFrame) -> DataFrame:
 
     # a task for each archive: the manifest is a row per archive, so this shuffle is tiny
     n = max(1, manifest.count())
-    return manifest.repartitionByRange(min(n, 100_000), "path").mapInArrow(run, RECORDS)
+    return manifest.repartitionByRange(min(n, 100_000), "path").mapInArrow(common.lean(run), RECORDS)
 
 
 def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
