@@ -1,24 +1,32 @@
 """Secret scan: exact base patterns, and a linear-chain conditional random field over tokens.
 
 The field tags each white-space token as outside, begin or inside of a secret. Its features are the
-token's shape, the shapes of both neighbours and features of the whole file. It is trained on a
-bounded sample of lines (``SAMPLE_LINES`` with and as many without an apparent secret, by hash) whose
-tags come from the base patterns, and decoded by Viterbi over whole texts. Tokens whose best possible
-gain from leaving "outside" is below twice the range of the transition weights are outside in every
-best path, so Viterbi runs exactly on the stretches between them.
+token's shape, the shapes of both neighbours, the words before and after it (hashed, digits alike) and
+features of the whole file. It is trained on a bounded sample of lines, which the base patterns tag, and
+decoded by Viterbi over whole texts. So that it learns more than those patterns, each line with a
+secret is also learned with the key words before the secret taken away, and with the secret's value
+redrawn from letters of both cases and digits: shape and neighbours must then do without the patterns'
+own marks. Tokens whose best possible gain from leaving "outside" is below twice the range of the
+transition weights are outside in every best path, so Viterbi runs exactly on the stretches between.
+
+The sample are the lines of some ``SAMPLE_DOCS`` documents by hash: up to ``SAMPLE_LINES`` with an apparent
+secret, as many without one but with digits, and one of any kind from as many documents, each of up to
+``SAMPLE_LINE_CHARS``; of a line up to ``SAMPLE_TOKENS`` tokens around its secret are learned.
 
 Null text counts as empty: no spans. Rows repeat as they come; extra columns are ignored. With no
-apparent secret in the table the field is not trained and adds nothing.
+apparent secret in the sample the field is not trained and adds nothing.
 """
 
 from __future__ import annotations
 
+import random
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -27,10 +35,12 @@ from tierfold.llm import common
 KINDS = ("assign", "access", "hex", "field")
 #: Key words before an assigned secret.
 KEYWORDS = ("password", "passwd", "secret", "token", "api_?key")
-SAMPLE_LINES = 1500
+SAMPLE_DOCS = 40_000
+SAMPLE_LINES = 800
 SAMPLE_LINE_CHARS = 2000
 SAMPLE_TOKENS = 48
-CACHE_WORDS = 300_000
+#: Buckets of neighbouring words; 0 is a sequence's end.
+WORD_BUCKETS = 512
 OUTSIDE, BEGIN, INSIDE = range(3)
 
 
@@ -72,8 +82,8 @@ _EDGE = "\"'`.,;:!?()[]{}<>|*#$%&"
 _KEYWORD = re.compile("(?:" + "|".join(map(_either_case, KEYWORDS)) + r")[\"']?[:=]?$")
 _GLUED = re.compile("(?:" + "|".join(map(_either_case, KEYWORDS)) + r")[\"']?[:=][\"']?[^\s\"']{6}")
 _LENGTHS = (1, 4, 8, 16, 24, 40)
-N_SHAPE, N_FILE = 24, 3
-BOUNDARY = 1 << 23  # the shape bit of a sequence's end
+N_SHAPE, N_FILE = 25, 3
+BOUNDARY = 1 << 24  # the shape bit of a sequence's end
 
 
 def shape(word: str) -> int:
@@ -116,12 +126,23 @@ def shape(word: str) -> int:
         word[:1] in "\"'",
         bool(_GLUED.search(word)),
         word[-1:] in ":=",
+        "@" in core,
+        digit > 0 and letters == 0,
     )
     for i, test in enumerate(tests):
         bits |= bool(test) << (12 + i)
     return bits
 
 
+_DIGITS = re.compile(r"[0-9]")
+
+
+def word_bucket(word: str) -> int:
+    """The bucket of a neighbouring word: without case, edges and the value of its digits."""
+    core = _DIGITS.sub("0", word.strip(_EDGE).lower())
+    return 1 + xxhash.xxh3_64_intdigest(core.encode("utf-8", "replace")) % (WORD_BUCKETS - 1)
+
+
 def file_bits(text: str) -> int:
     return ("=" in text) | ("{" in text or ";" in text) << 1 | (text.count("\n") * 40 > len(text)) << 2
 
@@ -132,11 +153,13 @@ def _unpack(bits: list[int], n: int) -> np.ndarray:
 
 @dataclass
 class Field:
-    """Weights: per feature and tag for the token, the one before, the one after; files; transitions."""
+    """Weights: per feature and tag for the token, the one before, the one after; words; files; transitions."""
 
     token: np.ndarray
     before: np.ndarray
     after: np.ndarray
+    word_before: np.ndarray
+    word_after: np.ndarray
     file: np.ndarray
     moves: np.ndarray  # moves[a, b]: from tag a to tag b; a sequence starts as if after "outside"
 
@@ -144,8 +167,8 @@ class Field:
 # --- training -------------------------------------------------------------------
 
 
-def _tags(line: str) -> tuple[list[str], list[int]]:
-    values, words, tags = secret_values(line), [], []
+def _tags(line: str, values: list[tuple[int, int]]) -> tuple[list[str], list[int]]:
+    words, tags = [], []
     open_value, at = None, 0
     for m in re.finditer(r"\S+", line):
         while at < len(values) and values[at][1] <= m.start():
@@ -163,22 +186,52 @@ def _window(words: list[str], tags: list[int]) -> tuple[list[str], list[int]]:
     return words[at : at + SAMPLE_TOKENS], tags[at : at + SAMPLE_TOKENS]
 
 
+_LETTERS = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+_KEYED = re.compile("(?:" + "|".join(map(_either_case, KEYWORDS)) + r")[\"']?\x20*[:=]?\x20*[\"']?$")
+
+
+def variants(line: str) -> list[tuple[str, list[tuple[int, int]]]]:
+    """A line with its secrets, and where it has any: without the key words before them, and with other values."""
+    spans: list[tuple[int, int]] = []
+    for s, e in secret_values(line):
+        if not spans or s >= spans[-1][1]:
+            spans.append((s, e))
+        else:
+            spans[-1] = (spans[-1][0], max(e, spans[-1][1]))
+    if not spans:
+        return [(line, [])]
+    out = [(line, spans)]
+    rnd = random.Random(xxhash.xxh3_64_intdigest(line.encode("utf-8", "replace")))
+    for keyed, redrawn in ((False, False), (True, True), (False, True)):
+        text, marks, at = "", [], 0
+        for s, e in spans:
+            before = line[at:s]
+            text += before if keyed else _KEYED.sub("", before)
+            value = "".join(rnd.choices(_LETTERS, k=rnd.randint(16, 44))) if redrawn else line[s:e]
+            marks.append((len(text), len(text) + len(value)))
+            text, at = text + value, e
+        out.append((text + line[at:], marks))
+    return out
+
+
 def train(lines: list[str], rounds: int = 120, ridge: float = 0.002) -> Field | None:
     """Maximum likelihood with a ridge, by forward-backward over all lines at once."""
-    tagged = [(*_window(*_tags(line)), file_bits(line)) for line in lines]
+    tagged = [(*_window(*_tags(text, marks)), file_bits(line)) for line in lines for text, marks in variants(line)]
     with_secret = [r for r in tagged if BEGIN in r[1]]
     if not with_secret:
         return None
-    rows = with_secret + [r for r in tagged if r[0] and BEGIN not in r[1]][: 4 * len(with_secret) + 100]
+    rows = with_secret + [r for r in tagged if r[0] and BEGIN not in r[1]]
     rows.sort(key=lambda r: -len(r[0]))
     lengths = np.array([len(r[0]) for r in rows])
     steps, n = int(lengths[0]), len(rows)
     x = np.zeros((n, steps + 2), dtype=np.int64)
     y = np.zeros((n, steps), dtype=np.int64)
+    near = np.zeros((n, steps + 2), dtype=np.int64)
     x[:, 0] = BOUNDARY
     for i, (words, tags, _) in enumerate(rows):
         x[i, 1 : len(words) + 1] = [shape(w) for w in words]
         x[i, len(words) + 1] = BOUNDARY
+        near[i, 1 : len(words) + 1] = [word_bucket(w) for w in words]
         y[i, : len(tags)] = tags
     kinds, inverse = np.unique(x, return_inverse=True)
     inverse = inverse.reshape(x.shape)
@@ -187,15 +240,16 @@ def train(lines: list[str], rounds: int = 120, ridge: float = 0.002) -> Field |
     live = [int(np.searchsorted(-lengths, -t, side="left")) for t in range(steps)]  # lines with more than t tokens
     mask = np.arange(steps)[None, :] < lengths[:, None]
     onehot = np.eye(3)[y] * mask[:, :, None]
-    shapes = [(N_SHAPE, 3)] * 3 + [(N_FILE, 3), (3, 3)]
+    shapes = [(N_SHAPE, 3)] * 3 + [(WORD_BUCKETS, 3)] * 2 + [(N_FILE, 3), (3, 3)]
     theta = [np.zeros(s) for s in shapes]
     m1, m2 = [np.zeros(s) for s in shapes], [np.zeros(s) for s in shapes]
     seen_moves = np.zeros((3, 3))
     prev = np.concatenate([np.zeros((n, 1), dtype=np.int64), y[:, :-1]], axis=1)
     np.add.at(seen_moves, (prev[mask], y[mask]), 1)
     for step in range(1, rounds + 1):
-        tok, bef, aft, fil, mov = theta
-        e = (feats @ tok)[inverse[:, 1:-1]] + (feats @ bef)[inverse[:, :-2]] + (feats @ aft)[inverse[:, 2:]] + (files @ fil)[:, None, :]
+        tok, bef, aft, wbef, waft, fil, mov = theta
+        e = (feats @ tok)[inverse[:, 1:-1]] + (feats @ bef)[inverse[:, :-2]] + (feats @ aft)[inverse[:, 2:]]
+        e += wbef[near[:, :-2]] + waft[near[:, 2:]] + (files @ fil)[:, None, :]
         alpha, beta = np.zeros((n, steps, 3)), np.zeros((n, steps, 3))
         alpha[:, 0] = e[:, 0] + mov[0]
         for t in range(1, steps):
@@ -221,6 +275,8 @@ def train(lines: list[str], rounds: int = 120, ridge: float = 0.002) -> Field |
         for part in (inverse[:, 1:-1], inverse[:, :-2], inverse[:, 2:]):
             by_kind = np.stack([np.bincount(part[mask], diff[:, :, c][mask], minlength=len(kinds)) for c in range(3)], axis=1)
             sums.append(feats.T @ by_kind)
+        for part in (near[:, :-2], near[:, 2:]):
+            sums.append(np.stack([np.bincount(part[mask], diff[:, :, c][mask], minlength=WORD_BUCKETS) for c in range(3)], axis=1))
         grads = [*sums, files.T @ diff.sum(axis=1), seen_moves - moves]
         scale = 1.0 / n
         for i, g in enumerate(grads):
@@ -235,12 +291,12 @@ def train(lines: list[str], rounds: int = 120, ridge: float = 0.002) -> Field |
 
 
 class Decoder:
-    """Viterbi over whole texts; token shapes are remembered per distinct token."""
+    """Viterbi over whole texts; the shape and bucket of a token are remembered per distinct token."""
 
     def __init__(self, field: Field):
         self.field = field
         self.spread = float(field.moves.max() - field.moves.min())
-        self.words: dict[str, int] = {}
+        self.words = common.WordCache()
         self.classes: dict[int, int] = {}
         self.class_of(BOUNDARY)
         self.tables: tuple[np.ndarray, ...] = ()
@@ -249,25 +305,28 @@ class Decoder:
         return self.classes.setdefault(bits, len(self.classes))
 
     def _word(self, word: str) -> int:
-        if len(self.words) >= CACHE_WORDS:
-            self.words.clear()
-        k = self.words[word] = self.class_of(shape(word))
+        """Class and word bucket of a token, in one number."""
+        k = self.class_of(shape(word)) * WORD_BUCKETS + word_bucket(word)
+        self.words.put(word, k)
         return k
 
-    def begins(self, text: str) -> list[tuple[int, int]]:
-        """Token ranges [first, last] tagged as one secret."""
+    def scores(self, text: str) -> np.ndarray:
+        """[token, tag]: what each token's features say of its tag."""
         known = self.words.get
-        classes = [0]
-        classes += [k if (k := known(w)) is not None else self._word(w) for w in text.split()]
-        if len(classes) == 1:
-            return []
-        classes.append(0)
+        codes = [0]
+        codes += [k if (k := known(w)) is not None else self._word(w) for w in text.split()]
+        codes.append(0)
         if not self.tables or len(self.tables[0]) < len(self.classes):
             feats = _unpack(list(self.classes), N_SHAPE)
             self.tables = tuple(feats @ w for w in (self.field.token, self.field.before, self.field.after))
-        c = np.array(classes)
+        kind, near = np.divmod(np.array(codes), WORD_BUCKETS)
         tok, bef, aft = self.tables
-        e = tok[c[1:-1]] + bef[c[:-2]] + aft[c[2:]] + _unpack([file_bits(text)], N_FILE)[0] @ self.field.file
+        e = tok[kind[1:-1]] + bef[kind[:-2]] + aft[kind[2:]]
+        return e + self.field.word_before[near[:-2]] + self.field.word_after[near[2:]] + _unpack([file_bits(text)], N_FILE)[0] @ self.field.file
+
+    def begins(self, text: str) -> list[tuple[int, int]]:
+        """Token ranges [first, last] tagged as one secret."""
+        e = self.scores(text)
         may = np.flatnonzero(np.maximum(e[:, 1], e[:, 2]) - e[:, 0] >= -2 * self.spread)
         out: list[tuple[int, int]] = []
         for run in np.split(may, np.flatnonzero(np.diff(may) > 1) + 1):
@@ -328,12 +387,30 @@ def _spans(tags: list[int]) -> list[tuple[int, int]]:
 
 
 def training_lines(docs: DataFrame, bound: int = SAMPLE_LINES) -> list[str]:
-    """Up to ``bound`` lines with and ``bound`` of any lines, smallest hashes first."""
-    lines = docs.select(F.col("doc_id").alias("i"), F.explode(F.split("text", "\n")).alias("line")).where(F.length("line").between(1, SAMPLE_LINE_CHARS))
-    order = F.xxhash64("line", "i")
+    """Up to ``bound`` lines each with an apparent secret, with digits only, and of any kind, by hash."""
+    place = F.pmod(F.xxhash64("doc_id"), F.lit(1 << 30))
+    share = min(1.0, SAMPLE_DOCS / max(1, docs.count()))
+    lines = F.split("text", "\n")
+    some = docs.where(place < int(share * (1 << 30))).select(place.alias("place"), F.col("text").isNotNull().alias("ok"), lines.alias("lines"))
+    suits = lambda line: F.length(line).between(1, SAMPLE_LINE_CHARS)
+    marked = some.select("place", F.explode(F.filter("lines", lambda x: suits(x) & x.rlike(f"[0-9]|{COARSE}"))).alias("line")).withColumn("apparent", F.col("line").rlike(COARSE))
+    # one line of each of some documents, wherever it stands
+    any_line = some.where("ok").select("place", F.get("lines", F.pmod(F.col("place"), F.size("lines")).cast("int")).alias("line")).where(suits(F.col("line")))
     out: list[str] = []
-    for part in (lines.where(F.col("line").rlike(COARSE)), lines):
-        out += [r["line"] for r in part.orderBy(order, "line").limit(bound).collect()]
+    for part in (marked.where("apparent"), any_line, marked.where("NOT apparent")):
+        out += [r["line"] for r in part.orderBy(F.xxhash64("place", "line"), "line").limit(bound).collect()]
+    return out
+
+
+def apart(more: list[tuple[int, int, int]], base: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """Of ``more``, which don't overlap one another, the spans that overlap none of ``base``: one pass over both, sorted."""
+    out, at, reach = [], 0, -1
+    for s, k, e in more:
+        while at < len(base) and base[at][0] < e:
+            reach = max(reach, base[at][2])
+            at += 1
+        if s >= reach:
+            out.append((s, k, e))
     return out
 
 
@@ -348,7 +425,7 @@ def scan(docs: DataFrame, field: Field | None) -> DataFrame:
             base, spans = [], []
             for text in batch.column("text").to_pylist():
                 found = base_spans(text) if text else []
-                more = [(s, 3, e) for s, e in decoder.spans(text) if not any(s < b[2] and b[0] < e for b in found)] if decoder and text else []
+                more = apart([(s, 3, e) for s, e in decoder.spans(text)], found) if decoder and text else []
                 base.append([{"kind": KINDS[k], "start": s, "end": e} for s, k, e in found])
                 spans.append([{"kind": KINDS[k], "start": s, "end": e} for s, k, e in sorted(found + more)] if more else base[-1])
             yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(base, struct), pa.array(spans, struct)], ["doc_id", "base", "spans"])
