@@ -3,18 +3,25 @@
 The page is cut into text blocks at block-level tags. A classifier's costs of calling a block content
 or boilerplate become its capacities from the source and to the sink; blocks that follow one another
 and blocks with the same parent element are joined by smoothness edges. The minimum cut, found by
-maximum flow, separates content from boilerplate. The classifier's features are the elements around
-the block (article, nav, footer, ...), words of their class and id, its length, its share of link
-text and its punctuation. Scripts, styles, comments and markup never become text; blocks within
-menus, headers and footers of the page, sidebars, notices, adverts, forms or reader comments are
-held on the boilerplate side.
+maximum flow, separates content from boilerplate, and nothing overrules it. The classifier's features
+are the elements around the block, its length, its share of link text and its punctuation.
+
+What surrounds a block counts by degrees. Named parts of a page (nav, footer, dialog, menu, buttons,
+hidden elements, the page's header, asides outside the article) are boilerplate for certain, as are
+forms and elements whose class or id says so (sidebar, comments, adverts, ...). Such a word does not
+count where it cannot mean that: on the body or an element with all running text of the page, on a
+form around the whole page, on a heading, or around the page's only article or main element. On a
+paragraph or quotation within the article it is a cost only, as an aside there is. Headers, quotations,
+figures, formulas, drawings' labels and fallback content of an article are text of it. Scripts, styles,
+comments and markup never become text.
 
 The logistic weights of length, links and punctuation are trained on a bounded sample of pages
-(``SAMPLE_PAGES``, by hash), whose blocks the surrounding elements label where they are explicit.
+(some ``SAMPLE_PAGES`` of up to ``SAMPLE_PAGE_CHARS``, by hash), whose blocks the surrounding elements label
+where they are explicit.
 
-A page whose cut leaves no content keeps what is not held back. Null or empty html gives an empty text. Character references are decoded, white space within a block
-becomes one space, blocks are joined by blank lines, and nothing is shortened or capped. Repeated rows
-are extracted alike; extra columns are ignored.
+A page with nothing but boilerplate, null or empty html give an empty text. Character references are
+decoded, white space within a block becomes one space, blocks are joined by blank lines, and nothing is
+shortened or capped. Repeated rows are extracted alike; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -33,73 +40,105 @@ from pyspark.sql import functions as F
 from tierfold.llm import common
 
 SAMPLE_PAGES = 400
+SAMPLE_PAGE_CHARS = 1 << 16
 #: Elements by their part in a page.
-RAW = frozenset("script style noscript template svg math iframe object canvas textarea select option title".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr br".split())
+RAW = frozenset("script style template iframe canvas textarea select option title annotation annotation-xml metadata desc".split())
+BLOCKS = frozenset(
+    "address article aside blockquote body button caption center dd details dialog dir div dl dt fieldset figcaption figure footer form frameset h1 h2 h3 h4 h5 h6 "
+    "head header hgroup hr html legend li main menu nav noscript object ol p pre search section summary table tbody td tfoot th thead tr ul".split()
+)
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-CONTENT_TAGS = frozenset("article main".split())
-BOILER_TAGS = frozenset("nav footer aside form button dialog menu".split())
+FOREIGN = frozenset("svg math".split())
+REGIONS = frozenset("article main".split())
+FIRM_TAGS = frozenset("nav footer button dialog menu search".split())
 CONTENT_WORDS = frozenset("article content post entry story body main text".split())
 BOILER_WORDS = frozenset(
     "ad ads advert advertisement banner promo sponsor sponsored nav navbar navigation menu breadcrumb breadcrumbs footer header masthead sidebar aside related recommended "
-    "cookie cookies consent notice popup modal newsletter subscribe signup login share social comment comments respond replies disqus widget pagination pager toolbar".split()
+    "cookie cookies consent notice popup modal newsletter subscribe signup login share social comment comments commentlist respond replies disqus widget pagination pager toolbar".split()
 )
+#: Of these, those that hold for a paragraph or quotation of the article too, and those of readers' comments.
+ADVERT_WORDS = frozenset("ad ads advert advertisement promo sponsor sponsored cookie cookies consent newsletter subscribe signup login share social pagination pager".split())
+COMMENT_WORDS = frozenset("comment comments commentlist respond replies disqus".split())
 BOILER_ROLES = frozenset("navigation banner contentinfo complementary search form dialog alert menu menubar".split())
+QUOTE_WORDS = frozenset("pull pullquote quote callout epigraph".split())
 HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
 LEAVES = HEADINGS | frozenset("p li dt dd td th pre blockquote figcaption".split())
+TEXTUAL = HEADINGS | frozenset("p blockquote pre figure figcaption table tbody tr td th dt dd".split())
 #: An opening of one of these ends an open element of the same group, as pages often leave them open.
-CLOSES = {"p": "p", "li": "li", "dt": "dd", "dd": "dd", "tr": "tr", "td": "td", "th": "td", "option": "option"}
-_TAG = re.compile(r"<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*+)>")
-_ATTR = re.compile(r"(class|id|role|hidden|aria-hidden|style)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?", re.I)
+CLOSES = {"p": "p", "li": "li", "dt": "dd", "dd": "dd", "tr": "tr", "td": "td", "th": "td"}
+#: A quotation mark opens a value right after an equals sign only; one that never closes is no value.
+_TAG = re.compile(r"<(/?)([A-Za-z][A-Za-z0-9:_-]*)((?:[^>=]++|=\s*+(?:\"[^\"]*\"|'[^']*'|(?![\"'])[^\s>]*+))*+)>")
+_LOOSE_TAG = re.compile(r"<(/?)([A-Za-z][A-Za-z0-9:_-]*)([^>]*)>")
+_ATTR = re.compile(r"(?<![^\s\"'/])(class|id|role|hidden|aria-hidden|style)(?:\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s\"'>]+))?(?=[\s/]|$)", re.I)
 _NAME = re.compile(r"[a-z]+")
 _NEXT = re.compile(r"<(?=[!/?A-Za-z])")
+_UNSEEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden")
+PROSE_WORDS = 8
 
 
 @dataclass
 class Block:
     text: str
     parent: int  # number of the element that holds it and its siblings
-    held: bool  # within an element that is explicitly boilerplate
-    lean: float  # content minus boilerplate hints of the elements around it
+    held: bool  # within an element that is boilerplate for certain
+    lean: float  # what the elements around it add to its being content
     link: int  # characters within links
     heading: bool
+    element: int = 0
+    article: bool = False
+
+
+#: Why an element is boilerplate: it is not, by a word or form that an article within outweighs, for certain.
+FREE, LIFTABLE, FIRM = range(3)
 
 
 @dataclass
-class _Open:
+class Element:
     tag: str
-    number: int
-    held: bool
-    lean: float
-    article: bool
-
-
-def _hints(tag: str, attributes: str, within: _Open) -> tuple[bool, float]:
-    """Whether the element is explicitly boilerplate, and its lean towards content."""
-    held, lean = tag in BOILER_TAGS or (tag == "header" and not within.article), 2.0 * (tag in CONTENT_TAGS)
-    if attributes:
-        for m in _ATTR.finditer(attributes):
-            name, value = m[1].lower(), (m[2] or "").strip("\"'").lower()
-            if name in ("class", "id"):
-                names = set(_NAME.findall(value))
-                if names & BOILER_WORDS and not names & CONTENT_WORDS:
-                    held = True
-                elif names & CONTENT_WORDS and not names & BOILER_WORDS:
-                    lean += 1.0
-            elif name == "role":
-                held |= value in BOILER_ROLES
-                lean += 2.0 * (value in ("main", "article"))
-            elif name == "hidden" or name == "aria-hidden" and value == "true" or name == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value):
-                held = True
-    return held, lean
+    parent: int
+    firm: bool = False
+    region: bool = False
+    quote: bool = False
+    boiler: frozenset[str] = frozenset()
+    content: bool = False
+    prose: int = 0  # blocks of running text within
+    regions: int = 0  # articles and mains within
+
+
+def _element(tag: str, attributes: str, parent: int) -> Element:
+    """What an opening tag says of its element."""
+    out = Element(tag, parent, firm=tag in FIRM_TAGS, region=tag in REGIONS, quote=tag == "blockquote")
+    for m in _ATTR.finditer(attributes) if attributes else ():
+        name, value = m[1].lower(), (m[2] or "").strip("\"'").lower()
+        if name in ("class", "id"):
+            names = frozenset(_NAME.findall(value))
+            out.quote |= bool(names & QUOTE_WORDS)
+            if not names & CONTENT_WORDS:
+                out.boiler |= names & BOILER_WORDS
+            elif not names & BOILER_WORDS:
+                out.content = True
+        elif name == "role":
+            out.firm |= value in BOILER_ROLES
+            out.region |= value in REGIONS
+        elif name == "hidden" or name == "aria-hidden" and value == "true" or name == "style" and _UNSEEN.search(value):
+            out.firm = True
+    return out
 
 
 def blocks_of(page: str) -> list[Block]:
-    """The page's text blocks in order. Reads forward only; unclosed comments, tags and elements are borne."""
+    """The page's text blocks in order, with what their elements say of them."""
+    blocks, elements = parsed(page)
+    weigh(blocks, elements)
+    return blocks
+
+
+def parsed(page: str) -> tuple[list[Block], list[Element]]:
+    """Blocks and elements. Reads forward only; unclosed comments, tags and elements are borne."""
     out: list[Block] = []
-    stack = [_Open("", 0, False, 0.0, False)]
+    elements = [Element("", 0)]
+    stack = [0]
     text: list[str] = []
-    link = opened = links = 0
+    link = links = foreign = 0
     open_count: dict[str, int] = {}
     no_end: set[str] = set()
     at, n = 0, len(page)
@@ -110,14 +149,14 @@ def blocks_of(page: str) -> list[Block]:
         joined = " ".join((html_lib.unescape(raw) if "&" in raw else raw).split())
         text.clear()
         if joined:
-            top = stack[-1]
-            parent = stack[-2] if top.tag in LEAVES else top
-            out.append(Block(joined, parent.number, top.held, top.lean, min(link, len(joined)), top.tag in HEADINGS or parent.tag in HEADINGS))
+            top = elements[stack[-1]]
+            parent = stack[-2] if top.tag in LEAVES else stack[-1]
+            out.append(Block(joined, parent, False, 0.0, min(link, len(joined)), top.tag in HEADINGS or elements[parent].tag in HEADINGS, stack[-1]))
         link = 0
 
     def close_to(depth: int) -> None:
-        for o in stack[depth:]:
-            open_count[o.tag] -= 1
+        for k in stack[depth:]:
+            open_count[elements[k].tag] -= 1
         del stack[depth:]
 
     while at < n:
@@ -130,25 +169,22 @@ def blocks_of(page: str) -> list[Block]:
         if start == n:
             break
         if page.startswith("<!--", start):
-            end = page.find("-->", start + 4) if "-->" not in no_end else -1
+            end = page.find("-->", start + 4)
             if end < 0:
-                no_end.add("-->")
                 break  # an unclosed comment runs to the end of the page
             at = end + 3
             continue
-        tag = _TAG.match(page, start)
+        tag = _TAG.match(page, start) or _LOOSE_TAG.match(page, start)
         if not tag:
-            if page[start + 1] in "!?":
-                end = page.find(">", start)
-                at = end + 1 if end >= 0 else n
-            else:
-                text.append("<")
-                at = start + 1
+            end = page.find(">", start)
+            if end < 0:
+                break  # so does an unclosed tag
+            at = end + 1
             continue
         at, name = tag.end(), tag[2].lower()
         closing = bool(tag[1])
-        if name in RAW and not closing:
-            if not tag[3].endswith("/"):
+        if name in RAW:
+            if not closing and not tag[3].endswith("/"):
                 end = re.compile(rf"</{name}\s*>", re.I).search(page, at) if name not in no_end else None
                 if end:
                     at = end.end()
@@ -157,36 +193,91 @@ def blocks_of(page: str) -> list[Block]:
                     if name in ("script", "style"):
                         break
             continue
-        if name in INLINE:
+        if name in FOREIGN:
+            foreign = max(0, foreign + (-1 if closing else 0 if tag[3].endswith("/") else 1))
+            text.append(" ")
+            continue
+        if name not in BLOCKS:
             if name == "a":
-                links = max(0, links - 1) if closing else 1
-            elif name in ("br", "img", "wbr") and name != "wbr":
+                links = 0 if closing else 1
+            elif name in ("br", "img") or foreign:
                 text.append(" ")
             continue
         end_block()
-        links = 0
+        links = foreign = 0
         if closing:
             if open_count.get(name):
                 depth = len(stack) - 1
-                while stack[depth].tag != name:
+                while elements[stack[depth]].tag != name:
                     depth -= 1
                 close_to(depth)
             continue
         if name in VOID or tag[3].endswith("/"):
             continue
-        group = CLOSES.get(name)
-        if group and CLOSES.get(stack[-1].tag) == group:
-            close_to(len(stack) - 1)
-        top = stack[-1]
-        if open_count.get("p") and top.tag == "p":
+        group, top = CLOSES.get(name), elements[stack[-1]].tag
+        if top == "p" or group and CLOSES.get(top) == group:
             close_to(len(stack) - 1)
-            top = stack[-1]
-        opened += 1
-        held, lean = _hints(name, tag[3], top)
-        stack.append(_Open(name, opened, top.held or held, top.lean + lean, top.article or name in CONTENT_TAGS))
+        elements.append(_element(name, tag[3], stack[-1]))
+        stack.append(len(elements) - 1)
         open_count[name] = open_count.get(name, 0) + 1
     end_block()
-    return out
+    return out, elements
+
+
+ARTICLE, NAMED, ASIDE, WORDED, FALLBACK = 6.0, 2.0, -5.0, -1.5, -3.0
+
+
+def weigh(blocks: list[Block], elements: list[Element]) -> None:
+    """Set each block's ``held``, ``lean`` and ``article`` from the elements around it."""
+    for b in blocks:
+        elements[b.element].prose += b.text.count(" ") + 1 >= PROSE_WORDS and 2 * b.link < len(b.text)
+    for e in reversed(elements[1:]):  # children come after their parents
+        elements[e.parent].prose += e.prose
+        elements[e.parent].regions += e.regions + e.region
+    marks = _marks(elements, False)
+    if not any(marks[b.element][1] and not marks[b.element][0] for b in blocks):
+        marks = _marks(elements, True)
+    for b in blocks:
+        why, b.article, b.lean = marks[b.element]
+        b.held = why != FREE
+
+
+def _marks(elements: list[Element], lift: bool) -> list[tuple[int, bool, float]]:
+    """Per element why it is boilerplate, whether it is in an article, and its lean; top down.
+
+    With ``lift`` an article outweighs forms and words around it: there is no other on the page.
+    """
+    every = elements[0].prose
+    marks = [(FREE, False, 0.0)]
+    for e in elements[1:]:
+        why, article, lean = marks[e.parent]
+        words = e.boiler
+        if e.tag in ("html", "body") or e.tag in HEADINGS or e.tag == "header" and article:
+            words = frozenset()
+        if e.prose and e.prose == every and not words & COMMENT_WORDS:
+            words = frozenset()  # all that could be the article lies within
+        whole_form = e.tag == "form" and e.prose > 1 and 5 * e.prose >= 4 * every
+        if e.firm or e.tag == "aside" and not article:
+            why = FIRM
+        elif why == FREE and (e.tag == "form" and not whole_form or e.tag == "header" and not article):
+            why = LIFTABLE
+        elif why == FREE and words:
+            if article and e.tag in TEXTUAL and not words & ADVERT_WORDS:
+                lean += WORDED
+            else:
+                why = LIFTABLE
+        if e.region and (not words or lift):
+            if why == LIFTABLE and lift:
+                why = FREE
+            article = article or why == FREE
+        if e.tag == "aside" and article and not e.quote:
+            lean += ASIDE
+        if e.tag == "noscript" and not article:
+            lean += FALLBACK
+        if e.content and not article:
+            lean = min(2 * NAMED, lean + NAMED)
+        marks.append((why, article, lean))
+    return marks
 
 
 # --- costs ----------------------------------------------------------------------
@@ -207,7 +298,7 @@ def train(pages: list[str], ridge: float = 0.05) -> np.ndarray:
     rows, labels = [], []
     for page in pages:
         for b in blocks_of(page):
-            if b.held or b.lean >= 2:
+            if b.held or b.article:
                 rows.append(features(b))
                 labels.append(0.0 if b.held else 1.0)
     w = PRIOR.copy()
@@ -224,15 +315,28 @@ def train(pages: list[str], ridge: float = 0.05) -> np.ndarray:
 
 HOLD = 1e6
 FOLLOW, SIBLING = 0.8, 0.6
-STRUCTURE = 1.5
+#: Leans of unlinked text on a page without an article, and of what stands outside of one that has most text, or less.
+PLAIN, OUTSIDE, ASTRAY = 1.5, -6.0, -2.0
 
 
 def capacities(blocks: list[Block], weights: np.ndarray) -> list[float]:
     """Cost of calling each block boilerplate minus the cost of calling it content."""
     w = weights.tolist()
-    score = [sum(map(mul, w, features(b))) for b in blocks]
-    explicit = any(b.lean >= 2 and not b.held for b in blocks)
-    return [-HOLD if b.held else max(-4.0, min(4.0, s)) + STRUCTURE * (min(b.lean, 4.0) if b.lean or not explicit else -2.0) for b, s in zip(blocks, score, strict=True)]
+    size = lambda some: sum(len(b.text) - b.link for b in some if not b.held)
+    within, every = size([b for b in blocks if b.article]), size(blocks)
+    elsewhere = None if not any(b.article and not b.held for b in blocks) else OUTSIDE if 2 * within >= every else ASTRAY
+    out = []
+    for b in blocks:
+        score = max(-4.0, min(4.0, sum(map(mul, w, features(b)))))
+        if b.held:
+            out.append(-HOLD)
+        elif b.article:
+            out.append(score + ARTICLE + b.lean)
+        elif elsewhere is None:
+            out.append(score + b.lean + PLAIN * (3 * b.link < len(b.text)))
+        else:
+            out.append(score + b.lean + elsewhere)
+    return out
 
 
 class Flow:
@@ -297,7 +401,7 @@ class Flow:
 
 
 def content_blocks(blocks: list[Block], weights: np.ndarray) -> list[bool]:
-    """The minimum cut's source side: smooth along the page and among siblings."""
+    """The minimum cut's source side: smooth along the page and among siblings. Held blocks never are."""
     if not blocks:
         return []
     lean = capacities(blocks, weights)
@@ -322,17 +426,23 @@ def main_text(page: str | None, weights: np.ndarray) -> str:
     if not page:
         return ""
     blocks = blocks_of(page)
-    kept = [b.text for b, keep in zip(blocks, content_blocks(blocks, weights), strict=True) if keep and not b.held]
-    return "\n\n".join(kept or [b.text for b in blocks if not b.held])
+    return "\n\n".join(b.text for b, keep in zip(blocks, content_blocks(blocks, weights), strict=True) if keep)
 
 
 # --- on Spark -------------------------------------------------------------------
 
 
 def learn(pages: DataFrame, bound: int = SAMPLE_PAGES) -> np.ndarray:
-    """Weights from the blocks of up to ``bound`` pages of up to 64 KB, smallest hashes first."""
-    some = pages.where(F.length("html").between(1, 65536)).orderBy(F.xxhash64("page_id", "html"), "page_id").select("html").limit(bound)
-    return train(sorted(r["html"] for r in some.collect()))
+    """Weights from the blocks of up to ``bound`` pages, those of the smallest hashes.
+
+    A share of the pages that holds some more than ``bound`` goes by its hash first, so that no task
+    sends more pages to the driver than the few that its part of that share has.
+    """
+    place = F.pmod(F.xxhash64("page_id", "url"), F.lit(1 << 30))
+    share = min(1.0, (1.2 * bound + 100) / max(1, pages.count()))
+    some = pages.where((place < int(share * (1 << 30))) & F.length("html").between(1, SAMPLE_PAGE_CHARS))
+    rows = some.orderBy(place, "page_id").select("html").limit(bound).collect()
+    return train(sorted(r["html"] for r in rows))
 
 
 def extract(pages: DataFrame, weights: np.ndarray) -> DataFrame:
