@@ -7,7 +7,8 @@ under a name of its own attempt, moves it into place when it is complete and lis
 so a lost or repeated task leaves no half archive that anyone reads.
 
 Reading is sequential: bytes are inflated incrementally, one gzip member per record, the record's
-block is framed by its Content-Length, and the digest of every response's payload is verified.
+block is framed by its Content-Length, and the digest of every response's payload is verified as it
+passes; memory holds no whole record.
 
 Null html counts as empty. Empty and short payloads are responses. Rows that repeat the smallest
 page_id of a payload are all responses; null ids are revisits of a payload that also has an id, else
@@ -30,6 +31,9 @@ from tierfold.llm import common
 
 REVISIT_BYTES = 100
 CHUNK = 1 << 18
+#: Compressed bytes inflated at a time: what stands behind a member's end is copied once, and is short.
+STEP = 1 << 12
+HEADER_BYTES = 1 << 20
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 DATE = "2024-01-01T00:00:00Z"  # pages carry no fetch time
 RECORDS = "page_id long, payload_bytes long, payload_digest string, record_type string, refers_to long"
@@ -61,50 +65,117 @@ def record_bytes(page_id: int | None, url: str | None, payload: bytes, digest: s
     return squeeze.compress(raw) + squeeze.flush()
 
 
-def members(source: BinaryIO) -> Iterator[bytes]:
-    """The content of each gzip member in turn; memory holds one record and one chunk."""
-    held, ended = b"", False
-    while True:
-        if not held and not ended:
-            held = source.read(CHUNK)
-            ended = not held
-        if not held:
-            return
-        inflate, parts = zlib.decompressobj(31), []
-        while not inflate.eof:
-            if not held:
-                held = source.read(CHUNK)
-                if not held:
-                    raise DamagedArchive("the archive ends within a member")
+class Member:
+    """One gzip member of a stream, inflated piece by piece; no piece is larger than ``CHUNK``."""
+
+    def __init__(self, feed: Feed):
+        self.feed, self.inflate = feed, zlib.decompressobj(31)
+        self.held = b""
+
+    def piece(self) -> bytes:
+        """The next bytes of the content; none at its end."""
+        while not self.inflate.eof:
+            raw = self.inflate.unconsumed_tail or self.feed.take()
+            if not raw:
+                raise DamagedArchive("the archive ends within a member")
             try:
-                parts.append(inflate.decompress(held))
+                out = self.inflate.decompress(raw, CHUNK)
             except zlib.error as e:
                 raise DamagedArchive(f"not a gzip member: {e}") from e
-            held = inflate.unused_data if inflate.eof else b""
-        yield b"".join(parts)
-
-
-def parse(record: bytes) -> tuple[dict[str, str], bytes]:
-    """Headers (lower-case names) and block of a record, framed by its Content-Length."""
-    head, found, rest = record.partition(b"\r\n\r\n")
+            if self.inflate.eof:
+                self.feed.back(len(self.inflate.unused_data))
+            if out:
+                return out
+        return b""
+
+    def until(self, mark: bytes, limit: int) -> bytes:
+        """What stands before ``mark``, which must come within ``limit`` bytes."""
+        while (at := self.held.find(mark)) < 0:
+            more = self.piece() if len(self.held) <= limit else b""
+            if not more:
+                raise DamagedArchive("no WARC header")
+            self.held += more
+        out, self.held = self.held[:at], self.held[at + len(mark) :]
+        return out
+
+    def exactly(self, size: int) -> Iterator[bytes]:
+        """The next ``size`` bytes, in pieces."""
+        while size:
+            data, self.held = self.held or self.piece(), b""
+            if not data:
+                raise DamagedArchive("the block does not end where Content-Length says")
+            yield data[:size]
+            size, self.held = size - len(data[:size]), data[size:]
+
+    def rest(self, limit: int) -> bytes:
+        """All that is left, at most a little more than ``limit`` bytes."""
+        while len(self.held) <= limit and (more := self.piece()):
+            self.held += more
+        return self.held
+
+
+class Feed:
+    """Compressed bytes of a source in small pieces, of which a reader can give back what it did not need."""
+
+    def __init__(self, source: BinaryIO):
+        self.source, self.chunk, self.at = source, memoryview(b""), 0
+
+    def take(self) -> memoryview:
+        if self.at >= len(self.chunk):
+            self.chunk, self.at = memoryview(self.source.read(CHUNK)), 0
+        out = self.chunk[self.at : self.at + STEP]
+        self.at += len(out)
+        return out
+
+    def back(self, size: int) -> None:
+        self.at -= size
+
+    def ended(self) -> bool:
+        more = len(self.take())
+        self.at -= more
+        return not more
+
+
+def members(source: BinaryIO) -> Iterator[Member]:
+    """The gzip members in turn; each must be read to its end before the next."""
+    feed = Feed(source)
+    while not feed.ended():
+        yield Member(feed)
+
+
+def header_fields(head: bytes) -> dict[str, str]:
+    """A record's headers by lower-case name."""
     lines = head.decode("utf-8").split("\r\n")
-    if not found or not lines[0].startswith("WARC/"):
+    if not lines[0].startswith("WARC/"):
         raise DamagedArchive("no WARC header")
-    fields = {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in lines[1:])}
-    length = int(fields.get("content-length", -1))
-    if length < 0 or rest[length:] != b"\r\n\r\n":
-        raise DamagedArchive("the block does not end where Content-Length says")
-    return fields, rest[:length]
+    return {k.strip().lower(): v.strip() for k, _, v in (x.partition(":") for x in lines[1:])}
 
 
-def read_archive(source: BinaryIO) -> Iterator[tuple[int | None, int, str, str, int | None]]:
-    """(page id, payload bytes, digest, type, refers to) of each record, digests verified."""
+def records(source: BinaryIO) -> Iterator[tuple[dict[str, str], Iterator[bytes]]]:
+    """Headers and block of each record; the block comes in pieces and must be read before the next record.
+
+    Memory holds a header and a few chunks, however large the records inflate.
+    """
     for member in members(source):
-        fields, block = parse(member)
+        fields = header_fields(member.until(b"\r\n\r\n", HEADER_BYTES))
+        length = fields.get("content-length", "")
+        if not length.isdigit():
+            raise DamagedArchive("no Content-Length")
+        yield fields, member.exactly(int(length))
+        if member.rest(4) != b"\r\n\r\n":
+            raise DamagedArchive("the block does not end where Content-Length says")
+
+
+def read_archive(source: BinaryIO) -> Iterator[tuple[int | None, int, str, str, int | None]]:
+    """(page id, payload bytes, digest, type, refers to) of each record, digests verified as the payload passes."""
+    for fields, block in records(source):
         kind, digest = fields["warc-type"], fields["warc-payload-digest"].removeprefix("sha256:")
-        size = len(block)
+        size, seen = 0, hashlib.sha256()
+        for piece in block:
+            size += len(piece)
+            seen.update(piece)
         if kind == "response":
-            if hashlib.sha256(block).hexdigest() != digest or size != int(fields["x-payload-length"]):
+            if seen.hexdigest() != digest or size != int(fields["x-payload-length"]):
                 raise DamagedArchive(f"the payload of page {fields['x-page-id']} does not match its digest")
         else:
             size = int(fields["x-payload-length"])
