@@ -6,7 +6,14 @@ the range of their part; a split falls where the ranges behind it can no longer
 below the query's threshold. Dimensions before the split are essential and traversed for the whole
 shard; those after it are probed, widest range first, for the vectors that stay competitive. The
 threshold is the query's k-th best score so far, and blocks are visited with running results; the
-results of tasks are merged at the end. All arithmetic is on integers held exactly in doubles.
+results of tasks are merged at the end. All arithmetic is on integers in doubles, which is exact while
+the absolute products of a pair sum up to less than 2**53 (components of any size below some 46,000 after
+scaling at 64 dimensions always do); beyond that scores are the nearest doubles' sums, cut to the range
+of a long.
+
+Queries and vectors meet in a grid: a pass takes as many queries as fit ``PASS_BYTES`` and reads the
+vectors once, in blocks of ``BLOCK_ROWS``; the blocks of all tasks meet all queries of the pass. The
+number of passes is the size of all queries over ``PASS_BYTES``, as a pass broadcasts its queries.
 
 Vectors that are null or hold a null or non-finite component take no part; a shorter vector counts as
 padded with zeros. Ties go to the smaller vec_id. Rows that repeat a vec_id are candidates each, but
@@ -27,9 +34,10 @@ from tierfold.llm import common
 K = 5
 QUERY_EVERY = 50
 SCALE = 256
-#: Queries per pass: with 64 dimensions 2 MB to broadcast; more queries take more passes.
-QUERY_BLOCK = 4096
+#: Queries that a pass broadcasts, as a matrix of doubles: 65,536 of 64 dimensions.
+PASS_BYTES = 32 << 20
 BLOCK_ROWS = 4096
+LONGEST = float((1 << 63) - 1024)  # the largest double that is a long
 RESULT = "query_id long, vec_id long, score long"
 
 
@@ -103,8 +111,8 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
     """query_id, rank, vec_id and score of each query's k best among the other vectors."""
     spark = vectors.sparkSession
     common.bound_batches(spark)
-    n = queries.agg(F.count("*").alias("n")).first()["n"]
-    blocks = max(1, -(-n // QUERY_BLOCK))
+    size = queries.agg(F.count("*").alias("n"), F.max(F.size("v")).alias("width")).first()
+    blocks = max(1, -(-size["n"] * 8 * max(1, size["width"] or 0) // PASS_BYTES))
     found = None
     for b in range(blocks):
         part = queries.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == b) if blocks > 1 else queries
@@ -139,7 +147,7 @@ def top_k(vectors: DataFrame, queries: DataFrame, k: int = K) -> DataFrame:
                 flush()
             if seen:
                 q, place = np.nonzero(np.isfinite(best.score))
-                yield pa.RecordBatch.from_arrays([pa.array(ids[q]), pa.array(best.vec[q, place]), pa.array(best.score[q, place].astype(np.int64))], ["query_id", "vec_id", "score"])
+                yield pa.RecordBatch.from_arrays([pa.array(ids[q]), pa.array(best.vec[q, place]), pa.array(np.clip(best.score[q, place], -LONGEST, LONGEST).astype(np.int64))], ["query_id", "vec_id", "score"])
 
         shard = vectors.select("vec_id", "v").mapInArrow(common.lean(run), RESULT)
         found = shard if found is None else found.unionByName(shard)
