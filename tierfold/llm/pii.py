@@ -4,9 +4,11 @@ Candidates are spans of four kinds: the exact base patterns and looser forms of
 gazetteer and context labelers vote yes, no or nothing on each candidate. How often each pattern of
 votes occurs is counted over all documents, and expectation-maximisation on those counts estimates
 every labeler's reliability and the share of true spans. Its posteriors train a logistic classifier
-on the candidates' own features, again over the counts of all candidates. Base spans always stay; a
-loose candidate is added when the classifier is sure (``ADD_AT``) and it overlaps no base span of
-its kind.
+on the candidates' own form and surroundings, again over the counts of all candidates: of what the
+labelers vote on it sees the checksum and the token's edges only, so it carries their verdicts over to
+candidates on which they are silent. Base spans always stay; a loose candidate is added when the
+classifier is sure (``ADD_AT``) and it overlaps no base span. The driver takes a row per pattern that
+occurs: at most 4 kinds x 3**5 votes x 2**8 features, 248,832, whatever the corpus.
 
 Null text counts as empty: no spans. Rows repeat as they come; extra columns are ignored. With no
 candidates at all nothing is trained and nothing added.
@@ -28,8 +30,6 @@ from tierfold.llm.secrets import spans_text
 
 KINDS = ("email", "ip", "card", "phone")
 ADD_AT = 0.95
-#: Distinct (kind, votes, features) patterns the driver takes; the commonest are kept.
-MAX_PATTERNS = 100_000
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 _DOMAIN = re.compile(r"[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
@@ -37,6 +37,7 @@ _IP = re.compile(r"[0-9](?<![0-9][0-9])[0-9]*+\.[0-9]++\.[0-9]++\.[0-9]++")
 _CARD = re.compile(r"[0-9](?:[ -]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 _DIGIT = re.compile(r"[0-9]")
+_GROUP = re.compile(r"[0-9]+")
 
 
 def luhn(digits: str) -> bool:
@@ -139,7 +140,8 @@ def votes_and_features(text: str, start: int, kind: int, end: int, base: bool) -
     """Votes as base-3 digits (0 no, 1 nothing, 2 yes) and feature bits of one candidate."""
     span = text[start:end]
     digits = _digits(span)
-    around = set(re.findall(r"[a-z-]+", text[max(0, start - 48) : start].lower()[-48:]))
+    before = text[max(0, start - 48) : start]
+    around = set(re.findall(r"[a-z-]+", before.lower()[-48:]))
     left, right = text[start - 1 : start], text[end : end + 1]
     near, against = not around.isdisjoint(NEAR[kind]), not around.isdisjoint(AGAINST)
     embedded = left.isalnum() or right.isalnum()
@@ -153,7 +155,17 @@ def votes_and_features(text: str, start: int, kind: int, end: int, base: bool) -
         1 if near and not against else -1 if against else 0,  # context labeler: words before
         -1 if embedded else 0,  # context labeler: inside a longer token
     )
-    tests = (valid, gaz > 0, near, against, embedded, len(seps) > 1, not seps, len(digits) >= 16)
+    lead = before.rstrip(" \"'(<[")
+    tests = (
+        valid,
+        embedded,
+        len(seps) > 1,
+        not seps,
+        len(_GROUP.findall(span)) >= 4,
+        lead[-1:] in (":", "=", "#"),  # a label stands before
+        lead[-1:].isalpha(),  # a word does
+        not right or right in " \t\n.,;!?)>]\"'",
+    )
     return sum((v + 1) * 3**i for i, v in enumerate(votes)), sum(bool(t) << i for i, t in enumerate(tests))
 
 
@@ -255,8 +267,7 @@ def vote_patterns(docs: DataFrame) -> DataFrame:
 
 
 def learn(docs: DataFrame) -> tuple[Labelers, SpanClassifier] | None:
-    rows = vote_patterns(docs).orderBy(F.desc("n"), "kind", "votes", "features").limit(MAX_PATTERNS).collect()
-    return train([tuple(r) for r in rows])
+    return train([tuple(r) for r in vote_patterns(docs).collect()])
 
 
 def all_spans(text: str, classifier: SpanClassifier | None) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
