@@ -105,49 +105,73 @@ def avg(name: str, column: str | Column) -> AggSpec:
     )
 
 
-def _exact(c: Column) -> Column:
-    return c.cast("decimal(18,0)")
+def fixed_point(c: Column, scale: int) -> Column:
+    """The value as decimal(18, scale), whose squares and sums are exact; an error where it has more digits.
 
+    A double counts as the decimal that it is as near to as doubles can be.
+    """
+    d = c.cast(f"decimal(18,{scale})")
+    near = F.abs(c.cast("double") - d.cast("double")) <= F.abs(c.cast("double")) * 4e-15
+    wrong = F.raise_error(F.concat(F.lit("not exact at scale "), F.lit(str(scale)), F.lit(": "), c.cast("string")))
+    return F.when(c.isNull() | near, d).otherwise(wrong.cast(f"decimal(18,{scale})"))
 
-def moments(name: str, column: str | Column, what: str = "var_pop", integral: bool = True) -> AggSpec:
-    """var_pop, var_samp, stddev_pop or stddev_samp from (n, sum, sum of squares)."""
-    c = _exact(_col(column)) if integral else _col(column).cast("double")
+
+def _measure(c: Column, scale: int | None, about: float) -> Column:
+    return c.cast("double") - F.lit(float(about)) if scale is None else fixed_point(c, scale)
+
+
+def _spread(n: Column, total: Column, squares: Column) -> Column:
+    """The sum of squared deviations, zero where it is no more than what doubles leave of the cancellation."""
+    ss = squares - total * total / n
+    return F.when(ss > squares * 1e-14, ss).otherwise(0.0)
+
+
+def moments(name: str, column: str | Column, what: str = "var_pop", scale: int | None = None, about: float = 0.0) -> AggSpec:
+    """var_pop, var_samp, stddev_pop or stddev_samp from (n, sum, sum of squares).
+
+    With ``scale`` sums are exact decimals of that many places (0 for integers), and a value of more
+    places is an error. Without, they are doubles of the distance from ``about``, which should be near
+    the mean where the mean is large beside the deviation.
+    """
 
     def finish(s: list[Column]) -> Column:
         n, total, squares = (x.cast("double") for x in s)
-        ss = F.greatest(squares - total * total / F.nullif(n, F.lit(0.0)), F.lit(0.0))
-        out = ss / F.nullif(n - (1 if what.endswith("samp") else 0), F.lit(0.0))
+        n = F.nullif(n, F.lit(0.0))
+        out = _spread(n, total, squares) / F.nullif(n - (1 if what.endswith("samp") else 0), F.lit(0.0))
         return F.sqrt(out) if what.startswith("stddev") else out
 
-    return AggSpec(name, ALGEBRAIC, (c,), lambda v: [F.count(v[0]), F.sum(v[0]), F.sum(v[0] * v[0])], lambda s: [F.sum(x) for x in s], finish, 3)
+    return AggSpec(name, ALGEBRAIC, (_measure(_col(column), scale, about),), lambda v: [F.count(v[0]), F.sum(v[0]), F.sum(v[0] * v[0])], lambda s: [F.sum(x) for x in s], finish, 3)
+
 
+def _pairwise(x: str | Column, y: str | Column, scale: int | None, about: tuple[float, float]) -> tuple[Column, Column]:
+    a, b = _col(x), _col(y)
+    both = a.isNotNull() & b.isNotNull()
+    return F.when(both, _measure(a, scale, about[0])), F.when(both, _measure(b, scale, about[1]))
 
-def covar_pop(name: str, x: str | Column, y: str | Column) -> AggSpec:
-    a, b = _pairwise(x, y)
+
+def covar_pop(name: str, x: str | Column, y: str | Column, scale: int | None = None, about: tuple[float, float] = (0.0, 0.0)) -> AggSpec:
+    """The covariance of the pairs without nulls; ``scale`` and ``about`` as in ``moments``."""
 
     def finish(s: list[Column]) -> Column:
         n = F.nullif(s[0], F.lit(0)).cast("double")
         return (s[3].cast("double") - s[1].cast("double") * s[2].cast("double") / n) / n
 
-    return AggSpec(name, ALGEBRAIC, (a, b), lambda v: [F.count(v[0]), F.sum(v[0]), F.sum(v[1]), F.sum(v[0] * v[1])], lambda s: [F.sum(c) for c in s], finish, 4)
-
-
-def _pairwise(x: str | Column, y: str | Column) -> tuple[Column, Column]:
-    a, b = _col(x), _col(y)
-    both = a.isNotNull() & b.isNotNull()
-    return F.when(both, _exact(a)), F.when(both, _exact(b))
+    inputs = _pairwise(x, y, scale, about)
+    return AggSpec(name, ALGEBRAIC, inputs, lambda v: [F.count(v[0]), F.sum(v[0]), F.sum(v[1]), F.sum(v[0] * v[1])], lambda s: [F.sum(c) for c in s], finish, 4)
 
 
-def corr(name: str, x: str | Column, y: str | Column) -> AggSpec:
-    """Pearson's coefficient of two integral columns; null where either has no variance."""
+def corr(name: str, x: str | Column, y: str | Column, scale: int | None = None, about: tuple[float, float] = (0.0, 0.0)) -> AggSpec:
+    """Pearson's coefficient within [-1, 1]; null where either has no variance; ``scale`` and ``about`` as in ``moments``."""
 
     def finish(s: list[Column]) -> Column:
         n, sx, sy, sxx, syy, sxy = (c.cast("double") for c in s)
-        vx, vy = n * sxx - sx * sx, n * syy - sy * sy
-        return (n * sxy - sx * sy) / F.nullif(F.sqrt(F.greatest(vx, F.lit(0.0))) * F.sqrt(F.greatest(vy, F.lit(0.0))), F.lit(0.0))
+        n = F.nullif(n, F.lit(0.0))
+        both = F.sqrt(_spread(n, sx, sxx)) * F.sqrt(_spread(n, sy, syy))
+        r = (sxy - sx * sy / n) / F.nullif(both, F.lit(0.0))
+        return F.when(r.isNotNull(), F.greatest(F.lit(-1.0), F.least(F.lit(1.0), r)))
 
     return AggSpec(
-        name, ALGEBRAIC, _pairwise(x, y),
+        name, ALGEBRAIC, _pairwise(x, y, scale, about),
         lambda v: [F.count(v[0]), F.sum(v[0]), F.sum(v[1]), F.sum(v[0] * v[0]), F.sum(v[1] * v[1]), F.sum(v[0] * v[1])], lambda s: [F.sum(c) for c in s], finish, 6,
     )
 
