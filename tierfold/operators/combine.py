@@ -10,11 +10,12 @@ from pyspark.sql import types as T
 
 from tierfold.functions.aggregates import AggSpec
 
-MODES = ("auto", "off", "catalyst", "arrow")
+MODES = ("auto", "off", "coarse", "catalyst", "arrow")
 
 
 def combine_catalyst(df: DataFrame, keys: list[str], aggs: list[AggSpec]) -> DataFrame:
-    """States per key; its exchange hashes all keys, so routing by a prefix is a second, smaller one."""
+    """States per key; its exchange hashes all keys, so routing by a prefix takes a second one, of as many
+    records as there are keys: no smaller than the first where most keys occur once."""
     return df.groupBy(*keys).agg(*(c for a in aggs for c in a.initials()))
 
 

@@ -35,6 +35,12 @@ def masked(df: DataFrame, h: Hierarchy, level: int) -> list[Column]:
     return [F.col(c).alias(c) if c in kept else F.lit(None).cast(types[c]).alias(c) for c in h.columns]
 
 
+def masked_like(df: DataFrame, like: DataFrame, h: Hierarchy, kept: list[str]) -> list[Column]:
+    """The hierarchy's columns of ``df`` if ``kept``, else null in the type they have in ``like``."""
+    types = _types(like)
+    return [F.col(c) if c in kept else F.lit(None).cast(types[c]).alias(c) for c in h.columns]
+
+
 def fan_levels(df: DataFrame, h: Hierarchy, levels: list[int]) -> DataFrame:
     """Each record once per level, with lvl and gid; only the levels asked for are made."""
     rest = [c for c in df.columns if c not in h.columns]

@@ -1,14 +1,16 @@
 """The rollup methods. Each is a list of copies with the levels they cover and the prefix they travel by.
 
 All return the hierarchy's columns, lvl, gid and one column per aggregate. ``combine`` says whether
-groups are pre-aggregated before they travel: "off", "catalyst", "arrow", or "auto" for Catalyst where
-every aggregate can be merged and off where one cannot.
+groups are pre-aggregated before they travel: "off", "coarse" (all copies but the first, by Catalyst),
+"catalyst", "arrow", or "auto": "coarse" for the methods that make several copies, of which the first
+keeps the finest level and would hardly shrink; "off" where an aggregate cannot be merged.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
+from pyspark.accumulators import Accumulator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -17,6 +19,8 @@ from tierfold.hierarchy import Hierarchy
 from tierfold.operators import cascade, combine, levels, route
 from tierfold.operators.levels import IDENTITY, SIDE, Copy
 
+#: Heavy keys that may be broadcast.
+HEAVY_KEYS = 100_000
 METHODS = ("fanout", "prefix_pass", "pivot_fanout", "pivot_dual", "pivot_chain")
 
 
@@ -42,7 +46,7 @@ def _mode(wanted: str, aggs: list[AggSpec]) -> str:
     if wanted not in combine.MODES:
         raise ValueError(f"combine is one of {combine.MODES}")
     if all(a.mergeable for a in aggs):
-        return "catalyst" if wanted == "auto" else wanted
+        return "coarse" if wanted == "auto" else wanted
     if wanted in ("auto", "off"):
         return "off"
     raise HolisticAggregateError(f"{[a.name for a in aggs if not a.mergeable]} cannot be pre-aggregated")
@@ -59,6 +63,8 @@ def _run(given: DataFrame, h: Hierarchy, aggs: list[AggSpec], copies: list[Copy]
     One exchange carries the copies, hashed on side and route columns; every later aggregate keeps
     those among its keys and so stays within its partition.
     """
+    if mode == "coarse" and raw:
+        return _run_apart(given, h, aggs, copies, parts, empty_total)
     payload = [x for a in aggs for x in (a.values if raw else a.states)]
     names, states = levels.route_names(h, copies), [s for a in aggs for s in a.states]
     rows = levels.routed_copies(given, h, copies, payload)
@@ -90,6 +96,26 @@ def _run(given: DataFrame, h: Hierarchy, aggs: list[AggSpec], copies: list[Copy]
     return out.select(*keys, "lvl", *states)
 
 
+def _run_apart(given: DataFrame, h: Hierarchy, aggs: list[AggSpec], copies: list[Copy], parts: int | None, empty_total: bool) -> DataFrame:
+    """The same, with every record travelling once as it is, and its coarser copies combined by the map tasks.
+
+    The coarser copies exchange a record per key and task, so nearly all that travels is the first copy.
+    """
+    alone = lambda some: all(c.covers == (c.level,) for c in some)
+    if alone(copies):
+        return _run(given, h, aggs, copies, "catalyst", parts, True, empty_total)
+    first, rest = copies[:1], copies[1:]
+    fine = _run(given, h, aggs, first, "off", parts, True, empty_total)
+    if not rest:
+        return fine
+    if alone(rest):
+        return fine.unionByName(_run(given, h, aggs, rest, "catalyst", parts, True, empty_total))
+    keys = list(h.cols(max(c.level for c in rest)))
+    combined = given.groupBy(*keys).agg(*(c for a in aggs for c in a.initials()))
+    wide = combined.select(*levels.masked_like(combined, given, h, keys), *(s for a in aggs for s in a.states))
+    return fine.unionByName(_run(wide, h, aggs, rest, "off", parts, False, empty_total))
+
+
 def finished(states: DataFrame, h: Hierarchy, aggs: list[AggSpec]) -> DataFrame:
     return states.select(*h.columns, F.col("lvl").cast("int").alias("lvl"), h.gid_of(F.col("lvl")).alias("gid"), *(a.result() for a in aggs))
 
@@ -116,7 +142,7 @@ def prefix_pass(df: DataFrame, h: Hierarchy, aggs: list[AggSpec], combine: str =
     if not all(a.mergeable for a in aggs):
         raise HolisticAggregateError(f"engine {engine} merges states; use explode")
     mode, lifted = _mode(combine, aggs), _lift(df, h, aggs)
-    raw = mode == "off"
+    raw = mode in ("off", "coarse")  # there is one copy, and it is the first
     if mode == "catalyst":
         lifted = combine_.combine_catalyst(lifted, list(h.columns), aggs)
     elif mode == "arrow":
@@ -131,11 +157,11 @@ def prefix_pass(df: DataFrame, h: Hierarchy, aggs: list[AggSpec], combine: str =
     return with_empty_total(result, df, h, aggs) if empty_total == "sql" else result
 
 
-def prefix_stream(df: DataFrame, h: Hierarchy, aggs: list[cascade.StreamAgg], parts: int | None = None, low: int = 1) -> DataFrame:
+def prefix_stream(df: DataFrame, h: Hierarchy, aggs: list[cascade.StreamAgg], parts: int | None = None, low: int = 1, watch: Accumulator | None = None) -> DataFrame:
     """The prefix pass as an on-line pass over sorted partitions, for built-in or users' own functions."""
     h.check(df)
     columns = [*h.columns, *dict.fromkeys(a.column for a in aggs)]
-    out = cascade.cascade_stream(route.route(df.select(*columns), list(h.cols(low)), parts), h, low, aggs)
+    out = cascade.cascade_stream(route.route(df.select(*columns), list(h.cols(low)), parts), h, low, aggs, watch)
     return out.select(*h.columns, "lvl", h.gid_of(F.col("lvl")).alias("gid"), *(a.name for a in aggs))
 
 
@@ -195,11 +221,14 @@ def pivot_chain(df: DataFrame, h: Hierarchy, aggs: list[AggSpec], p: int, combin
 def pivot_by_subtree(df: DataFrame, h: Hierarchy, aggs: list[AggSpec], p: int, heavy: DataFrame, combine: str = "off", parts: int | None = None) -> DataFrame:
     """A chain whose heavy level-p groups travel by their level-(p + 1) keys, and are merged afterwards.
 
-    ``heavy`` holds the level-p keys of such groups; it is a short list by construction and broadcast.
+    ``heavy`` holds the level-p keys of such groups. It is counted, and broadcast only up to ``HEAVY_KEYS``
+    rows; beyond that Spark joins it by size, and splits the heavy groups as the skew they are.
     """
     if not 1 < p < h.n:
         raise ValueError("a deeper pivot needs a level below p and one above")
-    marks = F.broadcast(heavy.select(*(F.col(c).alias(f"_h_{c}") for c in h.cols(p)), F.lit(True).alias("_heavy")).distinct())
+    marks = heavy.select(*(F.col(c).alias(f"_h_{c}") for c in h.cols(p)), F.lit(True).alias("_heavy")).distinct()
+    if marks.limit(HEAVY_KEYS + 1).count() <= HEAVY_KEYS:
+        marks = F.broadcast(marks)
     same = F.lit(True)
     for c in h.cols(p):
         same = same & F.col(c).eqNullSafe(F.col(f"_h_{c}"))
@@ -271,33 +300,45 @@ def rollup_histogram(df: DataFrame, h: Hierarchy, value: str, finish: dict[str,
     return merged.groupBy(*h.columns, "lvl", "gid").agg(*(f(F.col(value), F.col("_n")).alias(k) for k, f in finish.items()))
 
 
-def global_ranks(df: DataFrame, order: str, buckets: int = 200) -> DataFrame:
-    """(order, rank) of every distinct value over the whole table, with gaps, without a single-task sort.
+def group_ranks(df: DataFrame, keys: list[str], order: str, buckets: int = 200) -> DataFrame:
+    """(keys, order, rank) of every distinct non-null value within its group, with gaps, in no single-task sort.
 
-    Values fall into ranges between approximate quantiles; ranges are summed up and values ranked in each.
+    Values fall into ranges between approximate quantiles of the whole table. The ranges of a group are
+    summed up, at most ``buckets`` rows for each group, and values ranked within a group's range only.
     """
     from pyspark.sql import Window
 
-    values = df.where(F.col(order).isNotNull()).groupBy(order).agg(F.count("*").alias("_n"))
+    values = df.where(F.col(order).isNotNull()).groupBy(*keys, order).agg(F.count("*").alias("_n"))
     cuts = values.agg(F.approx_percentile(order, [i / buckets for i in range(1, buckets)], 10_000).alias("_cuts"))
-    placed = values.join(F.broadcast(cuts), F.lit(True), "left").withColumn("_b", F.size(F.filter("_cuts", lambda c: c <= F.col(order)))).drop("_cuts")
-    within = Window.partitionBy("_b").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
-    before = Window.orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)  # one row per bucket
-    offsets = placed.groupBy("_b").agg(F.sum("_n").alias("_s")).select("_b", F.coalesce(F.sum("_s").over(before), F.lit(0)).alias("_o"))
+    placed = values.join(F.broadcast(cuts), F.lit(True), "left")  # one row
+    placed = placed.withColumn("_b", F.size(F.filter("_cuts", lambda c: c <= F.col(order)))).drop("_cuts")
+    sums = placed.groupBy(*keys, "_b").agg(F.sum("_n").alias("_s"))
+    before = Window.partitionBy(*keys).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sums.select(*(F.col(k).alias(f"_k_{k}") for k in keys), F.col("_b").alias("_at"), F.coalesce(F.sum("_s").over(before), F.lit(0)).alias("_o"))
+    within = Window.partitionBy(*keys, "_b").orderBy(order).rowsBetween(Window.unboundedPreceding, -1)
     inside = placed.withColumn("_i", F.coalesce(F.sum("_n").over(within), F.lit(0)))
-    return inside.join(F.broadcast(offsets), "_b").select(order, (F.col("_o") + F.col("_i") + 1).cast("long").alias("rank"))
+    same = F.col("_b") == F.col("_at")
+    for k in keys:
+        same = same & F.col(k).eqNullSafe(F.col(f"_k_{k}"))
+    offsets = offsets if keys else F.broadcast(offsets)  # without keys there are at most ``buckets`` rows
+    return inside.join(offsets, same).select(*keys, order, (F.col("_o") + F.col("_i") + 1).cast("long").alias("rank"))
 
 
-def rank_by_level(df: DataFrame, h: Hierarchy, order: str, keep: list[str]) -> DataFrame:
-    """Each row's rank, with gaps, within its group at every level; null for a null value at the total."""
-    from pyspark.sql import Window
+def global_ranks(df: DataFrame, order: str, buckets: int = 200) -> DataFrame:
+    """(order, rank) of every distinct value over the whole table, with gaps."""
+    return group_ranks(df, [], order, buckets)
+
 
-    ranks = [F.rank().over(Window.partitionBy(*h.cols(i)).orderBy(order)).cast("long").alias(f"rank_{i}") for i in range(1, h.n + 1) if h.cols(i)]
-    if h.grand_total:
-        overall = global_ranks(df, order).select(F.col(order).alias("_value"), F.col("rank").alias("rank_1"))
-        df = df.join(overall, F.col(order) == F.col("_value"), "left")
-        ranks.insert(0, F.col("rank_1"))
-    return df.select(*keep, *ranks)
+def rank_by_level(df: DataFrame, h: Hierarchy, order: str, keep: list[str]) -> DataFrame:
+    """Each row's rank, with gaps, within its group at every level; a null value has none and counts for none."""
+    for i in range(1, h.n + 1):
+        keys = list(h.cols(i))
+        ranks = group_ranks(df, keys, order).select(*(F.col(k).alias(f"_g{i}_{k}") for k in keys), F.col(order).alias(f"_v{i}"), F.col("rank").alias(f"rank_{i}"))
+        same = F.col(order) == F.col(f"_v{i}")
+        for k in keys:
+            same = same & F.col(k).eqNullSafe(F.col(f"_g{i}_{k}"))
+        df = df.join(ranks, same, "left").drop(f"_v{i}", *(f"_g{i}_{k}" for k in keys))
+    return df.select(*keep, *(f"rank_{i}" for i in range(1, h.n + 1)))
 
 
 combine_ = combine  # the methods' parameter of that name hides the module
