@@ -5,7 +5,10 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.accumulators import Accumulator, AccumulatorParam
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -63,8 +66,6 @@ class StreamAgg:
 
 
 def stream_sum(name: str, column: str) -> StreamAgg:
-    import pyarrow.compute as pc
-
     add = lambda a, b: b if a is None else a if b is None else a + b
     return StreamAgg(name, column, lambda v: pc.sum(v).as_py(), add, T.LongType())
 
@@ -80,6 +81,27 @@ class StreamStats:
     open_groups: int = 0
 
 
+class Largest(AccumulatorParam):
+    """A Spark accumulator that keeps the largest number any task adds."""
+
+    def zero(self, value: int) -> int:
+        return 0
+
+    def addInPlace(self, value1: int, value2: int) -> int:  # noqa: N802
+        return max(value1, value2)
+
+
+def run_ends(columns: list[pa.Array], rows: int) -> list[int]:
+    """Where runs of equal keys end, nulls being equal, by comparing each column with itself one row on."""
+    differs = np.zeros(rows - 1, dtype=bool)
+    for c in columns:
+        if rows > 1:
+            a, b = c.slice(0, rows - 1), c.slice(1)
+            nulls = np.asarray(pc.is_null(a)) != np.asarray(pc.is_null(b))
+            differs |= np.asarray(pc.fill_null(pc.not_equal(a, b), False)) | nulls
+    return [*(np.flatnonzero(differs) + 1).tolist(), rows]
+
+
 def ordered_pass(batches: Iterator[pa.RecordBatch], keys: list[str], depth: list[int], low: int, aggs: list[StreamAgg], stats: StreamStats | None = None, chunk: int = 4096) -> Iterator[list[tuple]]:
     """Lists of (keys, level, results) from batches sorted by ``keys``; ``depth`` has each level's key count.
 
@@ -107,13 +129,12 @@ def ordered_pass(batches: Iterator[pa.RecordBatch], keys: list[str], depth: list
     for batch in batches:
         if not batch.num_rows:
             continue
-        columns = [batch.column(k).to_pylist() for k in keys]
-        tuples = list(zip(*columns, strict=True)) if keys else [()] * batch.num_rows
+        columns = [batch.column(k) for k in keys]
+        ends = run_ends(columns, batch.num_rows)
+        firsts = pa.array([0, *ends[:-1]])
+        runs = zip(*(c.take(firsts).to_pylist() for c in columns), strict=True) if keys else [()]
         at = 0
-        for stop in range(1, batch.num_rows + 1):
-            if stop < batch.num_rows and tuples[stop] == tuples[at]:
-                continue
-            key = tuples[at]
+        for key, stop in zip(runs, ends, strict=True):
             if open_key is not None and key != open_key:
                 same = next((j for j, (x, y) in enumerate(zip(key, open_key, strict=True)) if x != y), len(keys))
                 close(next(i for i in range(low, n + 1) if depth[i - 1] > same))
@@ -129,10 +150,11 @@ def ordered_pass(batches: Iterator[pa.RecordBatch], keys: list[str], depth: list
         yield rows
 
 
-def cascade_stream(df: DataFrame, h: Hierarchy, low: int, aggs: list[StreamAgg]) -> DataFrame:
+def cascade_stream(df: DataFrame, h: Hierarchy, low: int, aggs: list[StreamAgg], watch: Accumulator | None = None) -> DataFrame:
     """The on-line pass: over rows sorted by all keys, one open accumulator per level and aggregate.
 
     ``df`` must be routed by the columns of level ``low``; it is sorted here, spilling if need be.
+    ``watch``, a ``Largest`` accumulator, learns how many accumulators were open at once.
     """
     types = {f.name: f.dataType for f in df.schema.fields}
     keys, n = list(h.columns), h.n
@@ -142,9 +164,11 @@ def cascade_stream(df: DataFrame, h: Hierarchy, low: int, aggs: list[StreamAgg])
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark.sql.pandas.types import to_arrow_schema
 
-        target = to_arrow_schema(schema)
-        for rows in ordered_pass(batches, keys, depth, low, aggs):
+        target, stats = to_arrow_schema(schema), StreamStats()
+        for rows in ordered_pass(batches, keys, depth, low, aggs, stats):
             yield pa.RecordBatch.from_arrays([pa.array([r[j] for r in rows], f.type) for j, f in enumerate(target)], schema=target)
+        if watch is not None:
+            watch.add(stats.open_groups)
 
     needed = [*keys, *dict.fromkeys(a.column for a in aggs)]
     return df.select(*needed).sortWithinPartitions(*keys).mapInArrow(run, schema)

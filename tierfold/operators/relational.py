@@ -136,7 +136,7 @@ def _union_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _setops(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Brands in both of two size ranges, and those in only the first."""
     part = _table(spark, sf_dir, "part")
-    small, large = part.where("p_size <= 25").select("p_type"), part.where("p_size >= 49").select("p_type")
+    small, large = part.where("p_size <= 25").select("p_type"), part.where("p_size > 25").select("p_type")
     return small.intersect(large).withColumn("kind", F.lit("both")).unionByName(small.exceptAll(large).distinct().withColumn("kind", F.lit("more small")))
 
 
@@ -185,16 +185,12 @@ def _full_diff(spark: SparkSession, sf_dir: str) -> DataFrame:
     return a.join(b, same, "full").where(~F.col("a").eqNullSafe(F.col("b"))).select("a", "b")
 
 
-def _band(where: str) -> Callable[[SparkSession, str], DataFrame]:
-    """Orders whose price lies within the price band of a part that ``where`` lets through, counted by brand."""
-
-    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-        orders = _table(spark, sf_dir, "orders").select("o_orderkey", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
-        bands = _table(spark, sf_dir, "part").where(where).select("p_brand", F.round(F.col("p_retailprice") * 5000).cast("long").alias("low")).withColumn("high", F.col("low") + 20000)
-        hits = band_join(orders, bands, "cents", "low", "high", 20000)
-        return hits.groupBy("p_brand").agg(F.count("*").alias("n"))
-
-    return query
+def _band(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Orders whose price lies within a part's price band, counted by the part's brand."""
+    orders = _table(spark, sf_dir, "orders").select("o_orderkey", F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
+    bands = _table(spark, sf_dir, "part").select("p_brand", F.round(F.col("p_retailprice") * 5000).cast("long").alias("low")).withColumn("high", F.col("low") + 20000)
+    hits = band_join(orders, bands, "cents", "low", "high", 20000)
+    return hits.groupBy("p_brand").agg(F.count("*").alias("n"))
 
 
 def _asof(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -237,7 +233,6 @@ def _share(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def catalogue() -> dict[str, tuple[Callable[[SparkSession, str], DataFrame], str | None]]:
     d = _DAYS_SQL
-    bands = "SELECT p_brand, CAST(round(p_retailprice * 5000) AS BIGINT) AS low FROM part WHERE p_size = 1"
     quarter = "SELECT CAST(year(o_orderdate) AS INT) AS year, CAST(quarter(o_orderdate) AS INT) AS quarter, CAST(dayofweek(o_orderdate) + 1 AS INT) AS weekday, CAST(round(o_totalprice * 100) AS BIGINT) AS cents FROM orders"
     gid = lambda cols: f"CAST(grouping({cols}) AS BIGINT)"
     return {
@@ -253,9 +248,8 @@ def catalogue() -> dict[str, tuple[Callable[[SparkSession, str], DataFrame], str
         "q_semi": (_semi("left_semi"), _semi_sql("EXISTS")),
         "q_anti": (_semi("left_anti"), _semi_sql("NOT EXISTS")),
         "q_full_diff": (_full_diff, "SELECT CAST(1 AS BIGINT) AS a, CAST(1 AS BIGINT) AS b WHERE 1 = 0"),
-        "q_band_join": (_band("p_size = 1"), f"SELECT p_brand, CAST(count(*) AS BIGINT) AS n FROM orders JOIN ({bands}) ON CAST(round(o_totalprice * 100) AS BIGINT) BETWEEN low AND low + 20000 GROUP BY p_brand"),
-        "q_band_join_all": (
-            _band("true"),
+        "q_band_join": (
+            _band,
             "SELECT p_brand, CAST(count(*) AS BIGINT) AS n FROM orders JOIN (SELECT p_brand, CAST(round(p_retailprice * 5000) AS BIGINT) AS low FROM part) ON CAST(round(o_totalprice * 100) AS BIGINT) BETWEEN low AND low + 20000 GROUP BY p_brand",
         ),
         "q_asof": (_asof, _ASOF_SQL),
@@ -273,7 +267,7 @@ def catalogue() -> dict[str, tuple[Callable[[SparkSession, str], DataFrame], str
         "q_star_marks": (_marked, "SELECT CASE WHEN gid >= 4 THEN '*' ELSE CAST(year AS VARCHAR) END AS year, CASE WHEN gid % 4 >= 2 THEN '*' ELSE CAST(month AS VARCHAR) END AS month, CASE WHEN gid % 2 = 1 THEN '*' ELSE CAST(day AS VARCHAR) END AS day, lvl, gid, total FROM (" + d + ")"),
         "q_topk_level": (_topk, f"SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY lvl ORDER BY total DESC, year, month, day) AS INT) AS place FROM ({d})) WHERE place <= 3"),
         "q_union_levels": (_union_levels, d),
-        "q_setops": (_setops, "SELECT p_type, 'both' AS kind FROM (SELECT p_type FROM part WHERE p_size <= 25 INTERSECT SELECT p_type FROM part WHERE p_size >= 49) UNION ALL SELECT DISTINCT p_type, 'more small' AS kind FROM (SELECT p_type FROM part WHERE p_size <= 25 EXCEPT ALL SELECT p_type FROM part WHERE p_size >= 49)"),
+        "q_setops": (_setops, "SELECT p_type, 'both' AS kind FROM (SELECT p_type FROM part WHERE p_size <= 25 INTERSECT SELECT p_type FROM part WHERE p_size > 25) UNION ALL SELECT DISTINCT p_type, 'more small' AS kind FROM (SELECT p_type FROM part WHERE p_size <= 25 EXCEPT ALL SELECT p_type FROM part WHERE p_size > 25)"),
         "q_quarter": (
             _quarter,
             f"SELECT year, quarter, weekday, CAST(CASE {gid('year, quarter, weekday')} WHEN 7 THEN 1 WHEN 3 THEN 2 WHEN 1 THEN 3 ELSE 4 END AS INT) AS lvl, {gid('year, quarter, weekday')} AS gid, CAST(sum(cents) AS BIGINT) AS total, CAST(count(*) AS BIGINT) AS n FROM ({quarter}) GROUP BY ROLLUP (year, quarter, weekday)",
