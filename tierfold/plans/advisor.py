@@ -21,8 +21,11 @@ MOVE, ROUND = 4.0, 2e5
 
 def choose_pivot(stats: Stats, h: Hierarchy, reducers: int, method: str = "pivot_fanout", combine: bool = True, mode: str = "rule", skew: bool = False) -> int:
     """Rule: the coarsest level with more groups than reducers; with ``skew``, whose largest group is also
-    no more than a fair share. Without a combiner the hybrids that copy fall back to level 1. Mode
-    "cost" takes the level of least modelled cost.
+    no more than twice a fair share. Methods that pay little for a finer pivot go on from there while
+    their coarse part stays small: ``pivot_dual`` to the middle of the levels whose combined coarse copy is
+    no more than a reducer's fair share, ``pivot_chain`` to the finest level whose groups are no more
+    than a twentieth of one. Without a combiner the hybrids that copy fall back to level 1. Mode "cost"
+    takes the level of least modelled cost.
     """
     if not combine and method in ("pivot_fanout", "pivot_dual"):
         return 1
@@ -30,11 +33,19 @@ def choose_pivot(stats: Stats, h: Hierarchy, reducers: int, method: str = "pivot
         return min(range(1, h.n + 1), key=lambda p: (modelled_cost(stats, method, p, reducers), p))
     if mode != "rule":
         raise ValueError("mode is rule or cost")
-    for p in range(1, h.n + 1):
-        fair = not skew or stats.largest is None or stats.largest[p - 1] * reducers <= 2 * max(1, stats.rows)
-        if stats.keys[p - 1] > reducers and fair:
-            return p
-    return h.n
+    coarsest = next((p for p in range(1, h.n + 1) if stats.keys[p - 1] > reducers and _fair(stats, p, reducers, skew)), h.n)
+    share = stats.rows / reducers
+    if method == "pivot_dual":
+        light = [p for p in range(coarsest, h.n + 1) if p < 2 or reducers * stats.keys[p - 2] <= share]
+        return (coarsest + max(light, default=coarsest) + 1) // 2
+    if method == "pivot_chain":
+        return max((p for p in range(coarsest, h.n + 1) if stats.keys[p - 1] * 20 <= share), default=coarsest)
+    return coarsest
+
+
+def _fair(stats: Stats, p: int, reducers: int, skew: bool) -> bool:
+    """Whether the largest group of level p is known to be no more than twice a reducer's fair share."""
+    return not skew or stats.largest is None or stats.largest[p - 1] * reducers <= 2 * max(1, stats.rows)
 
 
 def modelled_cost(stats: Stats, method: str, p: int, reducers: int, map_tasks: int | None = None) -> float:
@@ -88,10 +99,8 @@ def advise(stats: Stats, h: Hierarchy, aggs: list[AggSpec], reducers: int, objec
         return Plan("prefix_pass", None, "off", ("least total work: one copy, finer results reused",))
     if busy:
         p = choose_pivot(stats, h, reducers, "pivot_dual", skew=skew)
-        return Plan("pivot_dual", p, "catalyst", ("a second round could wait for slots; two copies need one round",))
+        return Plan("pivot_dual", p, "auto", ("a second round could wait for slots; two copies need one round",))
     p = choose_pivot(stats, h, reducers, "pivot_chain", skew=skew)
-    if p < h.n and stats.keys[p] <= stats.rows // 20:
-        p += 1  # finer is safer while round 2 stays small beside the input
     if stats.keys[p - 1] > ROUND_TWO_ROWS:
         warnings.append(f"round 2 starts from {stats.keys[p - 1]} partial results in one task")
     return Plan("pivot_chain", p, "off", ("fastest where the second round can start at once", f"level {p} has {stats.keys[p - 1]} groups for {reducers} reducers"), tuple(warnings))

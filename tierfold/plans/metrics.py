@@ -21,11 +21,18 @@ class RunMetrics:
     task_seconds: float = 0.0
     shuffle_records: int = 0
     shuffle_bytes: int = 0
-    spill_bytes: int = 0
+    #: the same spills, as they were in memory and as they were written
+    memory_spill_bytes: int = 0
+    disk_spill_bytes: int = 0
     input_records: int = 0
     stages: int = 0
-    #: task seconds of stages that read input, and of those that read a shuffle
+    #: task seconds of writing and fetching shuffles, and of the rest: in stages that read input only ("map"),
+    #: that read and write shuffles ("middle"), and that end a job on a shuffle ("reduce")
     phases: dict[str, float] = field(default_factory=dict)
+    #: records sent per input record before any combining, counted; None unless asked for
+    copies: float | None = None
+    #: accumulators open at once in an ordered pass; None for other plans
+    open_groups: int | None = None
 
 
 def measured(df: DataFrame) -> RunMetrics:
@@ -41,7 +48,7 @@ def measured(df: DataFrame) -> RunMetrics:
     store = jsc.statusStore()
     ids = sorted({s for j in sc.statusTracker().getJobIdsForGroup(group) for s in (sc.statusTracker().getJobInfo(j).stageIds or [])})
     sc.setLocalProperty("spark.jobGroup.id", None)
-    phases = {"map": 0.0, "reduce": 0.0}
+    phases = {"map": 0.0, "shuffle": 0.0, "middle": 0.0, "reduce": 0.0}
     for i in ids:
         data = store.stageData(i, False, jvm.java.util.ArrayList(), False, sc._gateway.new_array(jvm.double, 0))
         for k in range(data.size()):
@@ -53,9 +60,13 @@ def measured(df: DataFrame) -> RunMetrics:
             out.task_seconds += run
             out.shuffle_records += s.shuffleWriteRecords()
             out.shuffle_bytes += s.shuffleWriteBytes()
-            out.spill_bytes += s.memoryBytesSpilled() + s.diskBytesSpilled()
+            out.memory_spill_bytes += s.memoryBytesSpilled()
+            out.disk_spill_bytes += s.diskBytesSpilled()
             out.input_records += s.inputRecords()
-            phases["reduce" if s.shuffleReadRecords() else "map"] += run
+            moving = min(run, s.shuffleWriteTime() / 1e9 + s.shuffleFetchWaitTime() / 1e3)
+            phases["shuffle"] += moving
+            kind = "map" if not s.shuffleReadRecords() else "middle" if s.shuffleWriteRecords() else "reduce"
+            phases[kind] += run - moving
     out.phases = phases
     return out
 
@@ -73,6 +84,17 @@ def raw_replication(df: DataFrame, h: Hierarchy, copies: list[levels.Copy]) -> f
     return levels.routed_copies(df.select(*h.columns), h, copies, []).count() / n if n else 0.0
 
 
+def replication(df: DataFrame, h: Hierarchy, method: str, p: int | None = None) -> float:
+    """Records that travel per input record before combining, in all rounds, counted on the rows themselves."""
+    from tierfold.operators.rollup import copies_of
+
+    sent = raw_replication(df, h, copies_of(method, h, p))
+    if method == "pivot_chain" and p is not None and p > 1:
+        n = df.count()
+        sent += df.select(*h.cols(p)).distinct().count() / n if n else 0.0
+    return sent
+
+
 def reducer_loads(routed: DataFrame) -> DataFrame:
     """(part, records) of the partitions that hold rows."""
     return routed.groupBy(F.spark_partition_id().alias("part")).agg(F.count("*").alias("records"))
