@@ -62,13 +62,45 @@ def ended(stream: DataFrame, time: str) -> DataFrame:
     return stream.unionByName(last, allowMissingColumns=True)
 
 
+def running_totals(stream: DataFrame, key: str, value: str) -> DataFrame:
+    """(key, n, total) so far, in custom state: two numbers a key, whatever comes; for update mode."""
+    kept = stream.select(F.col(key).cast("string").alias(key), F.col(value).cast("long").alias("_v"))
+
+    def fold(found: tuple, frames, state):
+        import pandas as pd
+
+        n, total = state.get if state.exists else (0, 0)
+        for frame in frames:
+            n, total = n + len(frame), total + int(frame["_v"].sum())
+        state.update((n, total))
+        yield pd.DataFrame({key: [found[0]], "n": [n], "total": [total]})
+
+    return kept.groupBy(key).applyInPandasWithState(fold, f"{key} string, n long, total long", "n long, total long", "update", "NoTimeout")
+
+
+def batch_sink(path: str, numbers: list[int]):
+    """For foreachBatch: each batch as Parquet in a folder of its number, written over if it is repeated."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+        numbers.append(number)
+
+    return write
+
+
 def drained(stream: DataFrame, name: str, mode: str) -> DataFrame:
-    """Run a bounded stream to its end into a memory table: for reports on files, and for tests.
+    """Run a bounded stream to its end into Parquet in the shared folder: nothing gathers on the driver.
 
-    In append mode windows come whole only of a stream that is ``ended`` and read in a single trigger.
+    Append and update modes return the rows of all batches, complete mode those of the last. In append
+    mode windows come whole only of a stream that is ``ended`` and read in a single trigger.
     """
     from tierfold.sources.io import shared_path
 
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared_path(stream.sparkSession, "stream")).trigger(availableNow=True).start()
-    query.awaitTermination()
-    return stream.sparkSession.table(name)
+    spark = stream.sparkSession
+    path, numbers = shared_path(spark, name), []
+    writer = stream.writeStream.foreachBatch(batch_sink(path, numbers)).outputMode(mode)
+    writer.option("checkpointLocation", shared_path(spark, "stream")).trigger(availableNow=True).start().awaitTermination()
+    if not numbers:
+        return spark.createDataFrame([], stream.schema)
+    last = [max(numbers)] if mode == "complete" else sorted(set(numbers))
+    return spark.read.schema(stream.schema).parquet(*(f"{path}/batch={k}" for k in last))
