@@ -9,9 +9,6 @@ from pyspark.sql import functions as F
 
 from tierfold.hierarchy import Hierarchy
 
-#: Dimension tables up to this many bytes on disk are broadcast; Spark joins larger ones by shuffle.
-BROADCAST_BYTES = 64 << 20
-
 
 @dataclass(frozen=True)
 class Workload:
@@ -92,6 +89,7 @@ NULLS = Workload(
 MULTI = Workload(
     "multicol", GEO_CUSTOMER.tables, GEO_CUSTOMER.joins, {k: GEO_CUSTOMER.keys[k] for k in ("r_name", "n_name", "c_mktsegment")}, GEO_CUSTOMER.measures, ("r_name", ("n_name", "c_mktsegment"))
 )
+FRACTIONS = Workload("fractions", ("lineitem",), (), _date("l_shipdate", *DAYS), {"kilo": "l_extendedprice / 1000", "discount": "l_discount", "tax": "l_tax"}, DAYS)
 VECTORS = Workload("vectors", ("embeddings",), (), {"label": _int("label"), "vec_id": "vec_id"}, {"embedding": "embedding"}, ("label", "vec_id"))
 
 

@@ -5,17 +5,20 @@ from __future__ import annotations
 from collections.abc import Callable
 from functools import partial
 
-from pyspark.sql import DataFrame, SparkSession, Window
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from tierfold.functions import aggregates as A
+from tierfold.functions import udf
 from tierfold.functions.udtf import register_levels
 from tierfold.hierarchy import Hierarchy
 from tierfold.operators import cascade, lattice, levels, relational, rollup, route
 from tierfold.plans import metrics
-from tierfold.plans.advisor import advise
-from tierfold.plans.costmodel import Stats, level_counts, max_reducers, observed, replication_model, updates_model
+from tierfold.plans.advisor import advise, choose_pivot
+from tierfold.plans.costmodel import level_counts, max_reducers, observed, replication_model, updates_model
 from tierfold.sources import workloads as W
 from tierfold.sql import rollup_sql
 from tierfold.streaming import rollups as S
@@ -70,9 +73,10 @@ _add("q_fanout_off", _rolled(W.LINEITEM, qty, rollup.fanout, combine="off"), _da
 for _engine in ("explode", "branches", "window"):
     _add(f"q_prefix_pass_{_engine}", _rolled(W.LINEITEM, qty, rollup.prefix_pass, engine=_engine), _days_sql)
 _add("q_prefix_pass_stream", lambda s, d: rollup.prefix_stream(W.LINEITEM.frame(s, d), W.LINEITEM.hierarchy(), [cascade.stream_sum("total", "qty")]), _days_sql)
-for _c in ("off", "catalyst", "arrow"):
+for _c in ("off", "coarse", "catalyst", "arrow"):
     _add(f"q_combine_{_c}", _rolled(W.LINEITEM, qty, rollup.pivot_dual, p=3, combine=_c), _days_sql)
-    _add(f"q_prefix_pass_combine_{_c}", _rolled(W.LINEITEM, qty, rollup.prefix_pass, combine=_c), _days_sql)
+    if _c != "coarse":
+        _add(f"q_prefix_pass_combine_{_c}", _rolled(W.LINEITEM, qty, rollup.prefix_pass, combine=_c), _days_sql)
 _add("q_multichain", _rolled(W.clock(40), qty, rollup.pivot_multichain, pivots=[4, 3, 2]), W.rollup_sql(W.clock(40), SUM_QTY))
 _add("q_chain_parquet", _rolled(W.LINEITEM, qty, rollup.pivot_chain, p=3, materialize="parquet"), _days_sql)
 _add("q_chain_persist", _rolled(W.LINEITEM, qty, rollup.pivot_chain, p=3, materialize="persist"), _days_sql)
@@ -89,15 +93,18 @@ for _name, _m in _METHODS.items():
     _add(f"q_skew_{_name}", _rolled(W.SKEWED, qty, _m), W.rollup_sql(W.SKEWED, SUM_QTY))
 for _years in (1, 10):
     _add(f"q_clock{_years}", _rolled(W.clock(_years), qty, rollup.pivot_chain, p=4), W.rollup_sql(W.clock(_years), SUM_QTY))
-for _p in range(1, 8):
-    _add(f"q_pivot_fanout_p{_p}", _rolled(W.clock(40), qty, rollup.pivot_fanout, p=_p), W.rollup_sql(W.clock(40), SUM_QTY))
-for _p in range(2, 7):
-    _add(f"q_dual_p{_p}", _rolled(W.clock(40), qty, rollup.pivot_dual, p=_p), W.rollup_sql(W.clock(40), SUM_QTY))
-    _add(f"q_chain_p{_p}", _rolled(W.clock(40), qty, rollup.pivot_chain, p=_p), W.rollup_sql(W.clock(40), SUM_QTY))
+# the pivot sweeps: every pivot of the first hybrid, the inner ones of the others, on three spans of years
+for _years in (40, 10, 1):
+    _span = "q" if _years == 40 else f"q_clock{_years}"
+    for _p in range(1, 8):
+        _add(f"{_span}_pivot_fanout_p{_p}", _rolled(W.clock(_years), qty, rollup.pivot_fanout, p=_p), W.rollup_sql(W.clock(_years), SUM_QTY))
+    for _p in range(2, 7):
+        _add(f"{_span}_dual_p{_p}", _rolled(W.clock(_years), qty, rollup.pivot_dual, p=_p), W.rollup_sql(W.clock(_years), SUM_QTY))
+        _add(f"{_span}_chain_p{_p}", _rolled(W.clock(_years), qty, rollup.pivot_chain, p=_p), W.rollup_sql(W.clock(_years), SUM_QTY))
 
 
 def _subtree(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Years with more than twice a fair share travel by month."""
+    """Years with more than 1.5 times the mean of the years travel by month."""
     df, h = W.SKEWED.frame(spark, sf_dir), W.SKEWED.hierarchy()
     sizes = df.groupBy(*h.cols(2)).count()
     fair = sizes.agg(F.avg("count").alias("mean"))
@@ -131,8 +138,7 @@ def _vector_sum(elements: tuple[int, ...]) -> tuple[Query, str]:
     return query, W.rollup_sql(W.VECTORS, {f"v{i}": f"round(sum(CAST(embedding[{i + 1}] AS DOUBLE)), 6)" for i in elements})
 
 
-_add("q_vector_sum", *_vector_sum((0, 1, 63)))
-_add("q_vector_sum_all", *_vector_sum(tuple(range(64))))
+_add("q_vector_sum", *_vector_sum(tuple(range(64))))
 
 # --- aggregates -------------------------------------------------------------------
 
@@ -142,17 +148,17 @@ _add(
     W.rollup_sql(W.LINEITEM, {"n": "CAST(count(*) AS BIGINT)", "n_qty": "CAST(count(qty) AS BIGINT)", "least": "min(qty)", "most": "max(qty)", "mean": "CAST(sum(qty) AS DOUBLE) / count(qty)", **SUM_QTY, "all_big": "bool_and(qty > 1)", "any_big": "bool_or(qty > 49)"}),
 )
 _round = lambda df, *cols: df.withColumns({c: F.round(c, 6) for c in cols})
-_add("q_corr", lambda s, d: _round(rollup.pivot_chain(W.LINEITEM.frame(s, d), W.LINEITEM.hierarchy(), [A.corr("r", "qty", "cents")], 3), "r"), W.rollup_sql(W.LINEITEM, {"r": "round(CASE WHEN isnan(corr(qty, cents)) THEN NULL ELSE corr(qty, cents) END, 6)"}))
+_add("q_corr", lambda s, d: _round(rollup.pivot_chain(W.LINEITEM.frame(s, d), W.LINEITEM.hierarchy(), [A.corr("r", "qty", "cents", scale=0)], 3), "r"), W.rollup_sql(W.LINEITEM, {"r": "round(CASE WHEN isnan(corr(qty, cents)) THEN NULL ELSE corr(qty, cents) END, 6)"}))
 _add(
     "q_moments",
-    lambda s, d: _round(rollup.pivot_dual(W.LINEITEM.frame(s, d), W.LINEITEM.hierarchy(), [A.moments("vp", "qty"), A.moments("vs", "qty", "var_samp"), A.moments("sp", "qty", "stddev_pop"), A.moments("ss", "qty", "stddev_samp"), A.covar_pop("cv", "qty", "qty")], 3), "vp", "vs", "sp", "ss", "cv"),
+    lambda s, d: _round(rollup.pivot_dual(W.LINEITEM.frame(s, d), W.LINEITEM.hierarchy(), [A.moments("vp", "qty", scale=0), A.moments("vs", "qty", "var_samp", scale=0), A.moments("sp", "qty", "stddev_pop"), A.moments("ss", "qty", "stddev_samp"), A.covar_pop("cv", "qty", "qty", scale=0)], 3), "vp", "vs", "sp", "ss", "cv"),
     W.rollup_sql(W.LINEITEM, {"vp": "round(var_pop(qty), 6)", "vs": "round(var_samp(qty), 6)", "sp": "round(stddev_pop(qty), 6)", "ss": "round(stddev_samp(qty), 6)", "cv": "round(covar_pop(qty, qty), 6)"}),
 )
 _add("q_min_max_by", _rolled(W.PART, lambda: [A.min_by("at_least", "p_size", F.struct("cents", "p_size")), A.max_by("at_most", "p_size", F.struct("cents", "p_size"))], rollup.pivot_chain, p=2), W.rollup_sql(W.PART, {"at_least": "arg_min(p_size, cents * 1000 + p_size)", "at_most": "arg_max(p_size, cents * 1000 + p_size)"}))
 _add("q_wide_sum", _rolled(W.LINEITEM, lambda: [A.sum_("total", "cents", wide=True)], rollup.pivot_chain, p=3), W.rollup_sql(W.LINEITEM, {"total": "CAST(sum(cents) AS DECIMAL(38,0))"}))
 _add("q_median", _rolled(W.LINEITEM, lambda: [A.median("mid", "qty")], rollup.prefix_pass), W.rollup_sql(W.LINEITEM, {"mid": "CAST(median(qty) AS DOUBLE)"}))
 _add("q_prefix_pass_holistic", _rolled(W.PART, lambda: [A.median("mid", "cents"), A.count_distinct("kinds", "cents"), *cents()], rollup.prefix_pass), W.rollup_sql(W.PART, {"mid": "CAST(median(cents) AS DOUBLE)", "kinds": "CAST(count(DISTINCT cents) AS BIGINT)", **SUM_CENTS}))
-_add("q_percentile", _rolled(W.LINEITEM, lambda: [A.percentile("p90", "qty", 0.9)], rollup.fanout), W.rollup_sql(W.LINEITEM, {"p90": "CAST(quantile_cont(qty, 0.9) AS DOUBLE)"}).replace("p90", "p90"))
+_add("q_percentile", _rolled(W.LINEITEM, lambda: [A.percentile("p90", "qty", 0.9)], rollup.fanout), W.rollup_sql(W.LINEITEM, {"p90": "CAST(quantile_cont(qty, 0.9) AS DOUBLE)"}))
 _add("q_mode", _rolled(W.LINEITEM, lambda: [A.mode("most_often", "qty")], rollup.prefix_pass, W.LINEITEM.hierarchy()), None)
 _mode_sql = lambda w, h: " UNION ALL ".join(
     f"SELECT {', '.join(c if c in h.cols(i) else f'CAST(NULL AS INT) AS {c}' for c in h.columns)}, {i} AS lvl, CAST({h.gid(i)} AS BIGINT) AS gid, qty AS most_often FROM ("
@@ -169,8 +175,60 @@ _add(
     lambda s, d: rollup.rank_by_level(W.PART.frame(s, d).withColumn("p", F.col("cents")), Hierarchy.of("p_brand", "p_type"), "cents", ["p_brand", "p_type", "p_size", "cents"]),
     f"SELECT p_brand, p_type, p_size, cents, CAST(rank() OVER (ORDER BY cents) AS BIGINT) AS rank_1, CAST(rank() OVER (PARTITION BY p_brand ORDER BY cents) AS BIGINT) AS rank_2, CAST(rank() OVER (PARTITION BY p_brand, p_type ORDER BY cents) AS BIGINT) AS rank_3 FROM ({W.PART.sql()})",
 )
-_add("q_sketch_distinct", _rolled(W.USERS, lambda: [A.approx_distinct("users", "user_id")], rollup.pivot_chain, Hierarchy.of("event_type"), p=2))
-_add("q_sketch_median", _rolled(W.LINEITEM, lambda: [A.approx_median("mid", "qty")], rollup.pivot_chain, p=3))
+
+
+def _fractions(method: Callable) -> Query:
+    """Moments and correlation of prices and discounts with cents and hundredths: exact at their scale, and in doubles."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        aggs = [
+            A.moments("vp", "kilo", scale=5), A.moments("sd", "kilo", "stddev_samp", about=38.0), A.covar_pop("cv", "kilo", "discount", scale=5),
+            A.corr("r", "discount", "tax", scale=2), A.corr("rd", "discount", "tax"),
+        ]
+        out = method(W.FRACTIONS.frame(spark, sf_dir), W.FRACTIONS.hierarchy(), aggs)
+        # the factor leaves no value half way between two roundings, as decimals of few places often are
+        return out.withColumns({c: F.round(F.col(c) * 1.1234567, 5) for c in ("vp", "sd", "cv", "r", "rd")})
+
+    return query
+
+
+_rounded = lambda e: f"round(({e}) * 1.1234567, 5)"
+_corr_sql = _rounded("CASE WHEN isnan(corr(discount, tax)) THEN NULL ELSE corr(discount, tax) END")
+_fractions_sql = W.rollup_sql(W.FRACTIONS, {"vp": _rounded("var_pop(kilo)"), "sd": _rounded("stddev_samp(kilo)"), "cv": _rounded("covar_pop(kilo, discount)"), "r": _corr_sql, "rd": _corr_sql})
+for _name, _m in _METHODS.items():
+    _add(f"q_fractions_{_name}", _fractions(_m), _fractions_sql)
+
+# sketches are compared with the exact answer: their rows say whether the error is within its bound
+
+
+def _same_group(a: DataFrame, b: DataFrame, h: Hierarchy):
+    same = a["gid"] == b["gid"]
+    for c in h.columns:
+        same = same & a[c].eqNullSafe(b[c])
+    return same
+
+
+def _sketch_distinct(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The exact number of users, and whether the sketch is within 5 % of it."""
+    df, h = W.USERS.frame(spark, sf_dir), Hierarchy.of("event_type")
+    guess = rollup.pivot_chain(df, h, [A.approx_distinct("guess", "user_id")], 2)
+    exact = rollup.fanout(df, h, [A.count_distinct("users", "user_id")])
+    close = F.abs(guess["guess"] - exact["users"]) <= 0.05 * exact["users"]
+    return exact.join(guess, _same_group(exact, guess, h)).select(exact["event_type"], exact["lvl"], exact["gid"], "users", close.alias("within"))
+
+
+def _sketch_median(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rows of each group, and whether the sketch's median has about half of them on either side."""
+    df, h = W.LINEITEM.frame(spark, sf_dir), W.LINEITEM.hierarchy()
+    guess = rollup.pivot_chain(df, h, [A.approx_median("mid", "qty")], 3)
+    spread = levels.fan_levels(df.select(*h.columns, "qty"), h, [1, 2, 3, 4])
+    both = spread.join(guess.select(*h.columns, "gid", "mid"), _same_group(spread, guess, h))
+    found = both.groupBy(*(spread[c] for c in h.columns), spread["lvl"], spread["gid"]).agg(F.count("*").alias("n"), F.avg((F.col("qty") < F.col("mid")).cast("int")).alias("under"), F.avg((F.col("qty") <= F.col("mid")).cast("int")).alias("upto"))
+    return found.select(*h.columns, "lvl", "gid", "n", ((F.col("under") <= 0.53) & (F.col("upto") >= 0.47)).alias("within"))
+
+
+_add("q_sketch_distinct", _sketch_distinct, W.rollup_sql(W.Workload("types", ("events",), (), {"event_type": "event_type"}, {"user_id": "user_id"}, ("event_type",)), {"users": "CAST(count(DISTINCT user_id) AS BIGINT)", "within": "true"}))
+_add("q_sketch_median", _sketch_median, W.rollup_sql(W.LINEITEM, {"n": "CAST(count(*) AS BIGINT)", "within": "true"}))
 
 
 def _custom(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -221,7 +279,19 @@ def _cost_model(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "method string, pivot int, replication double, max_reducers long, updates long")
 
 
-_add("q_cost_model", _cost_model)
+#: The same from the counted keys, a row per method and pivot.
+_cost_sql = f"""
+WITH k AS (SELECT list(n_keys ORDER BY lvl) AS n FROM ({_count_sql})), l AS (SELECT count(*) AS rows FROM lineitem),
+m AS (SELECT * FROM (VALUES ('fanout', 0), ('prefix_pass', 0)) UNION ALL SELECT method, p FROM (SELECT unnest(['pivot_fanout', 'pivot_dual', 'pivot_chain']) AS method), (SELECT unnest(range(1, 8)) AS p)),
+s AS (SELECT col0 AS method, CAST(col1 AS INT) AS p, rows, n, n[col1] AS n_p, coalesce(list_sum(n[1:col1 - 1]), 0) AS coarse, coalesce(list_sum(n[col1 + 1:7]), 0) AS fine, coalesce(list_sum(n[2:col1]), 0) AS upper, coalesce(list_sum(n[2:col1 - 1]), 0) AS middle FROM m, k, l)
+SELECT method, p AS "pivot",
+  CAST(CASE method WHEN 'fanout' THEN 7 WHEN 'prefix_pass' THEN 1 WHEN 'pivot_fanout' THEN p WHEN 'pivot_dual' THEN least(p, 2) ELSE CASE p WHEN 1 THEN 1 ELSE 1 + n_p / rows END END AS DOUBLE) AS replication,
+  CAST(CASE method WHEN 'fanout' THEN list_sum(n) WHEN 'prefix_pass' THEN n[1] WHEN 'pivot_fanout' THEN n_p + coarse WHEN 'pivot_dual' THEN n_p + CASE p WHEN 1 THEN 0 ELSE n[1] END ELSE n_p END AS BIGINT) AS max_reducers,
+  CAST(CASE method WHEN 'fanout' THEN 7 * rows WHEN 'prefix_pass' THEN rows + list_sum(n[2:7]) WHEN 'pivot_fanout' THEN p * rows + fine
+    WHEN 'pivot_dual' THEN rows + fine + CASE p WHEN 1 THEN 0 ELSE rows + middle END ELSE rows + fine + upper END AS BIGINT) AS updates
+FROM s
+"""
+_add("q_cost_model", _cost_model, _cost_sql)
 
 
 def _advice(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -237,7 +307,51 @@ def _advice(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 _add("q_advice", _advice)
-_add("q_reducer_load", lambda s, d: metrics.reducer_loads(route.route(W.clock(40).frame(s, d), list(_clock_h.cols(2)), 20)))
+
+
+def _reducer_load(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What the largest and the mean routing key brings its reducer, for a pass routed by each level."""
+    df, out = W.SKEWED.frame(spark, sf_dir), None
+    for i in range(1, 8):
+        one = df.groupBy(*_clock_h.cols(i)).count().agg(F.lit(i).alias("lvl"), F.count("*").alias("n_keys"), F.max("count").alias("largest"), F.round(F.avg("count"), 6).alias("mean"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_load_of = lambda i: f"SELECT {i} AS lvl, CAST(count(*) AS BIGINT) AS n_keys, CAST(max(n) AS BIGINT) AS largest, round(avg(n), 6) AS mean FROM (SELECT count(*) AS n FROM ({W.SKEWED.sql()}) GROUP BY {', '.join(_clock_h.cols(i)) or '()'})"
+_load_sql = " UNION ALL ".join(_load_of(i) for i in range(1, 8))
+_add("q_reducer_load", _reducer_load, _load_sql)
+
+
+def _parts_load(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows and partitions in use when the skewed table is routed by level 2 and by level 3 into 20 partitions."""
+    df, out = W.SKEWED.frame(spark, sf_dir), None
+    for i in (2, 3):
+        loads = metrics.reducer_loads(route.route(df, list(_clock_h.cols(i)), 20))
+        one = loads.agg(F.lit(i).alias("lvl"), F.sum("records").alias("records"), (F.count("*") <= 20).alias("fits"), (F.max("records") * 20 >= F.sum("records")).alias("bounded"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_add("q_parts_load", _parts_load, "SELECT lvl, CAST(count(*) AS BIGINT) AS records, true AS fits, true AS bounded FROM lineitem, (SELECT unnest([2, 3]) AS lvl) GROUP BY lvl")
+
+
+def _skew_pivot(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The pivot for 20 reducers on skewed years, by the counts of groups alone and by their largest too."""
+    stats = observed(W.SKEWED.frame(spark, sf_dir), _clock_h, exact=True, skew=True)
+    rows = []
+    for skew in (False, True):
+        p = choose_pivot(stats, _clock_h, 20, skew=skew)
+        rows.append((skew, p, stats.keys[p - 1], stats.largest[p - 1]))
+    return spark.createDataFrame(rows, "skew boolean, pivot int, n_keys long, largest long")
+
+
+_add(
+    "q_skew_pivot",
+    _skew_pivot,
+    f"WITH l AS ({_load_sql}), r AS (SELECT largest AS rows FROM l WHERE lvl = 1), c AS (SELECT skew, lvl, n_keys, largest, row_number() OVER (PARTITION BY skew ORDER BY lvl) AS k FROM l, r, (SELECT unnest([false, true]) AS skew) "
+    "WHERE n_keys > 20 AND (NOT skew OR largest * 20 <= 2 * rows)) SELECT skew, CAST(lvl AS INT) AS pivot, n_keys, largest FROM c WHERE k = 1",
+)
 
 # --- operators around the rollups -----------------------------------------------------
 
@@ -259,6 +373,38 @@ def _udtf(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.sql("SELECT l.year, l.month, l.day, l.lvl, sum(cents) AS total FROM order_days o, LATERAL date_levels(o.year, o.month, o.day) l GROUP BY ALL")
 
 
+
+
+def _udf_scalar(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A user's function of whole Arrow arrays as a key: quantities by tens."""
+
+    def tens(v: pa.Array) -> pa.Array:
+        return pc.multiply(pc.cast(pc.floor(pc.divide(pc.cast(v, pa.float64()), 10.0)), pa.int64()), 10)
+
+    df = W.LINEITEM.frame(spark, sf_dir).withColumn("tens", udf.scalar(tens, "long")("qty"))
+    return rollup.fanout(df, Hierarchy.of("tens"), [A.count("n")])
+
+
+def _udf_grouped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A user's function of a year's whole table: the least quantity that 90 % of the rows do not exceed."""
+
+    def ninety(t: pa.Table) -> pa.Table:
+        values = t.column("qty").combine_chunks().sort()
+        return pa.table({"year": t.column("year").slice(0, 1), "p90": values.slice(-(-9 * len(values) // 10) - 1, 1)})
+
+    return udf.per_group(W.LINEITEM.frame(spark, sf_dir).select("year", "qty"), ["year"], ninety, "year int, p90 long")
+
+
+def _udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A user's aggregate in iterator form: rows, and the largest sum of a quantity and a price in cents."""
+    start = lambda b: (b.num_rows, pc.max(pc.add(b.column("qty"), b.column("cents"))).as_py())
+    merge = lambda a, b: (a[0] + b[0], max(a[1], b[1]))
+    return udf.reduced(W.LINEITEM.frame(spark, sf_dir), ["year", "month"], ["qty", "cents"], start, merge, lambda s: s, "n long, most long")
+
+
+_add("q_udf_scalar", _udf_scalar, W.rollup_sql(W.Workload("tens", ("lineitem",), (), {"tens": "CAST(floor(l_quantity / 10) AS BIGINT) * 10"}, {}, ("tens",)), {"n": "CAST(count(*) AS BIGINT)"}))
+_add("q_udf_grouped", _udf_grouped, f"SELECT year, qty AS p90 FROM (SELECT year, qty, row_number() OVER (PARTITION BY year ORDER BY qty) AS k, count(*) OVER (PARTITION BY year) AS n FROM ({W.LINEITEM.sql()})) WHERE k = (9 * n + 9) // 10")
+_add("q_udaf_iterator", _udaf, f"SELECT year, month, CAST(count(*) AS BIGINT) AS n, CAST(max(qty + cents) AS BIGINT) AS most FROM ({W.LINEITEM.sql()}) GROUP BY year, month")
 _add("q_udtf_levels", _udtf, f"SELECT year, month, day, lvl, total FROM ({W.rollup_sql(W.ORDERS, SUM_CENTS)})")
 _add("q_fan_levels", lambda s, d: levels.fan_levels(W.PART.frame(s, d), W.PART.hierarchy(), [1, 3]).groupBy("lvl", "gid").agg(F.count("*").alias("copies")), "SELECT l.lvl, CAST(CASE l.lvl WHEN 1 THEN 7 ELSE 1 END AS BIGINT) AS gid, CAST(count(*) AS BIGINT) AS copies FROM part, (SELECT unnest([1, 3]) AS lvl) l GROUP BY 1, 2")
 
@@ -314,5 +460,10 @@ def _late(spark: SparkSession, sf_dir: str) -> DataFrame:
 _add("s_late", _late, "SELECT DISTINCT event_id, event_type FROM events")
 
 
-def advise_stats(rows: int, keys: list[int]) -> Stats:
-    return Stats(rows, tuple(keys))
+def _running(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Totals per kind of event in custom state; of each kind's updates the last."""
+    updates = S.drained(S.running_totals(_event_stream(spark, sf_dir), "event_type", "cents"), "s_running", "update")
+    return updates.groupBy("event_type").agg(F.max("n").alias("n"), F.max_by("total", "n").alias("total"))
+
+
+_add("s_custom_state", _running, f"SELECT event_type, CAST(count(*) AS BIGINT) AS n, CAST(sum(cents) AS BIGINT) AS total FROM ({_cents_sql.replace('user_id', 'event_type')}) GROUP BY 1")
