@@ -1,5 +1,6 @@
 """Cost model on a hand-computed domain, pivot rules, advice, aggregates' laws, sketches, streams, I/O."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -44,10 +45,14 @@ def test_pivot_rule():
     assert choose_pivot(_stats(40), h, 20, combine=False) == 1
     skewed = Stats(10**6, (1, 40, 480, 14640, 10**5, 10**6, 10**6), (10**6, 400_000, 40_000, 2_000, 200, 20, 2))
     assert choose_pivot(skewed, h, 20, skew=True) == 3
+    # the methods' own ranges: the middle for two copies, finer for two rounds while the second stays small
+    big = Stats(1_500_000_000, (1, 40, 480, 14_610, 350_640, 21_038_400, 800_000_000))
+    assert [choose_pivot(big, h, 20, m) for m in ("pivot_fanout", "pivot_dual", "pivot_chain")] == [2, 4, 5]
+    assert choose_pivot(Stats(1000, (1, 4, 9, 9, 9, 9, 9)), h, 20, "pivot_chain") == 7
     assert 2 <= choose_pivot(_stats(40), h, 20, "pivot_chain", mode="cost") <= 4
 
 
-def test_advice():
+def test_advice(spark):  # columns need a session
     h, total = clock(), [A.sum_("t", "x")]
     assert advise(_stats(40), h, total, 20).method == "pivot_chain"
     assert advise(_stats(40), h, total, 20, busy=True).method == "pivot_dual"
@@ -74,6 +79,41 @@ def test_merge_laws(spark):
             assert split[k] == (pytest.approx(float(v)) if isinstance(v, float) else v), spec.name
 
 
+X, Y = (0.1, 0.2, 0.4, 1.4), (1.1, 1.4, 1.2, 2.6)
+
+
+@pytest.mark.parametrize("scale", [None, 1, 6])
+def test_fractions_keep_their_digits(spark, scale):
+    df = spark.createDataFrame([(1, x, y) for x, y in zip(X, Y)] + [(2, 0.1, 5.0), (2, 0.1, 7.5), (3, 1.0, 2.0)], "k int, x double, y double")
+    aggs = [A.corr("r", "x", "y", scale), A.covar_pop("cv", "x", "y", scale), A.moments("vp", "x", scale=scale), A.moments("ss", "x", "stddev_samp", scale)]
+    for out in (rollup.pivot_chain(df, Hierarchy.of("k"), aggs, 2), rollup.fanout(df, Hierarchy.of("k"), aggs), rollup.prefix_pass(df, Hierarchy.of("k"), aggs)):
+        got = {r["k"]: r for r in out.collect()}
+        assert got[1]["r"] == pytest.approx(np.corrcoef(X, Y)[0, 1]) and got[1]["cv"] == pytest.approx(0.300625) and got[1]["vp"] == pytest.approx(0.266875)
+        assert got[1]["ss"] == pytest.approx((0.266875 * 4 / 3) ** 0.5)
+        assert got[2]["r"] is None and got[2]["vp"] == 0.0 and got[3]["r"] is None and got[3]["ss"] is None
+
+
+def test_moments_about_a_far_mean(spark):
+    df = spark.range(1000).select((F.lit(1e9) + (F.col("id") % 10)).alias("x"))
+    h = Hierarchy(((),))
+    assert rollup.fanout(df, h, [A.moments("v", "x", about=1e9)]).first()["v"] == pytest.approx(8.25)
+    assert rollup.fanout(df, h, [A.moments("v", "x", scale=0)]).first()["v"] >= 0
+    with pytest.raises(Exception, match="not exact at scale 0"):
+        rollup.fanout(spark.createDataFrame([(0.5,)], "x double"), h, [A.moments("v", "x", scale=0)]).collect()
+
+
+def test_user_aggregates_over_large_groups(spark, monkeypatch):
+    from tierfold.functions import udf
+
+    monkeypatch.setattr(udf, "HELD_GROUPS", 3)
+    df = spark.range(5000).select((F.col("id") % 7).alias("k"), F.when(F.col("id") % 11 > 0, F.col("id") % 3).alias("j"), F.col("id").alias("v")).repartition(5)
+    start = lambda b: b.column("v").to_pylist()
+    out = udf.reduced(df, ["k", "j"], ["v"], lambda b: (b.num_rows, sum(start(b))), lambda a, b: (a[0] + b[0], a[1] + b[1]), lambda s: s, "n long, total long")
+    assert metrics.difference(out, df.groupBy("k", "j").agg(F.count("*").alias("n"), F.sum("v").alias("total"))).isEmpty()
+    assert udf.reduced(df, [], ["v"], lambda b: b.num_rows, lambda a, b: a + b, lambda s: (s,), "n long").first()["n"] == 5000
+    assert udf.reduced(df.limit(0), ["k"], ["v"], lambda b: b.num_rows, lambda a, b: a + b, lambda s: (s,), "n long").count() == 0
+
+
 def test_sketches(spark):
     df = spark.range(20_000).select((F.col("id") % 2).alias("k"), (F.col("id") % 5000).alias("x"))
     out = {r["lvl"]: r for r in rollup.pivot_chain(df, Hierarchy.of("k"), [A.approx_distinct("d", "x"), A.approx_median("m", "x")], 2).where("k IS NULL OR k = 0").collect()}

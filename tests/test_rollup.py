@@ -46,7 +46,7 @@ CASES = {
     "parquet": lambda d: rollup.pivot_chain(d, H, total(), 3, materialize="parquet"),
     "persist": lambda d: rollup.pivot_chain(d, H, total(), 2, materialize="persist"),
 }
-for _c in ("off", "catalyst", "arrow"):
+for _c in ("off", "auto", "coarse", "catalyst", "arrow"):
     CASES[f"fanout {_c}"] = lambda d, c=_c: rollup.fanout(d, H, total(), c)
     CASES[f"prefix {_c}"] = lambda d, c=_c: rollup.prefix_pass(d, H, total(), c)
     for _p in (1, 2, 3, 4):
@@ -184,6 +184,18 @@ def test_plan_shapes(example):
     assert _plan(rollup.pivot_dual(example, H, total(), 3, "arrow")).count("Exchange") == 1
 
 
+def test_copies_apart_send_each_record_once(spark):
+    """Only the finest copy travels row by row; the coarse ones send a row per key and task."""
+    df = spark.range(20_000, numPartitions=4).select((F.col("id") % 3).cast("int").alias("year"), (F.col("id") % 12).cast("int").alias("month"), (F.col("id") % 28).cast("int").alias("day"), F.col("id").alias("payload"))
+    for method, p in ((rollup.pivot_dual, 3), (rollup.pivot_dual, 4), (rollup.pivot_fanout, 3)):
+        plan = method(df, H, total(), p)
+        assert rows(plan) == rows(rollup.rollup_native(df, H, total()))
+        sent = metrics.measured(method(df, H, total(), p)).shuffle_records
+        assert 20_000 <= sent < 21_500, (method, p, sent)
+    text = _plan(rollup.pivot_dual(df, H, total(), 3, empty_total="spark"))
+    assert text.count("Exchange hashpartitioning(_r0") == 1 and "Expand" not in text
+
+
 def test_scan_is_pruned(spark, sf_dir):
     from tierfold.sources import workloads as W
 
@@ -206,18 +218,43 @@ def test_replication_and_measures(example):
     assert m.shuffle_records == 17 and m.task_seconds >= 0 and m.stages >= 2  # 4 copies of 4 records and the identity row
 
 
-def test_subtree_pivots(spark, example):
+    assert [metrics.replication(example, H, *a) for a in (("fanout",), ("pivot_dual", 3), ("pivot_chain", 3))] == [4, 2, 1.75]
+    assert sum(m.phases.values()) == pytest.approx(m.task_seconds) and set(m.phases) == {"map", "shuffle", "middle", "reduce"}
+
+
+def test_open_accumulators_of_a_spark_run(spark, example):
+    watch = spark.sparkContext.accumulator(0, cascade.Largest())
+    assert rows(rollup.prefix_stream(example, H, [cascade.stream_sum("total", "payload")], watch=watch)) == GOLDEN
+    assert 1 <= watch.value <= 4
+
+
+def test_subtree_pivots(spark, example, monkeypatch):
     heavy = spark.createDataFrame([(2012,)], "year int")
     assert rows(rollup.pivot_by_subtree(example, H, total(), 2, heavy)) == GOLDEN
+    monkeypatch.setattr(rollup, "HEAVY_KEYS", 0)
+    assert rows(rollup.pivot_by_subtree(example, H, total(), 2, heavy)) == GOLDEN
     assert rows(rollup.pivot_by_subtree(example, H, total(), 3, spark.createDataFrame([(2012, 12)], "year int, month int"))) == GOLDEN
 
 
+def test_ranks_by_ranges(spark):
+    df = spark.range(3000).select((F.col("id") % 4).alias("k"), F.when(F.col("id") % 5 > 0, F.col("id") * 7919 % 101).alias("v"), "id")
+    got = {r["id"]: (r["rank_1"], r["rank_2"]) for r in rollup.rank_by_level(df, Hierarchy.of("k"), "v", ["id"]).collect()}
+    data = {r["id"]: (r["k"], r["v"]) for r in df.collect()}
+    for i in range(0, 3000, 97):
+        k, v = data[i]
+        below = [x for x in data.values() if v is not None and x[1] is not None and x[1] < v]
+        assert got[i] == ((None, None) if v is None else (1 + len(below), 1 + sum(x[0] == k for x in below)))
+
+
 def test_cube_and_sets(example):
     sets = [frozenset(c) for k in range(4) for c in itertools.combinations(("year", "month", "day"), k)]
     chains = lattice.minimal_chains(sets)
     assert len(chains) == 3 and sorted(map(sorted, itertools.chain(*chains))) == sorted(map(sorted, sets))
     cube = example.cube("year", "month", "day").agg(F.grouping_id().cast("long").alias("gid"), F.sum("payload").alias("total"))
     assert rows(lattice.cube_by_rollups(example, ["year", "month", "day"], total())) == rows(cube)
+    assert rows(lattice.cube_by_rollups(example, ["year", "month", "day"], total(), rollup.prefix_pass)) == rows(cube)
+    medians = example.cube("year", "month").agg(F.grouping_id().cast("long").alias("gid"), F.median("payload").alias("mid"))
+    assert rows(lattice.cube_by_rollups(example, ["year", "month"], [A.median("mid", "payload")])) == rows(medians)
 
 
 def test_marks_and_order(example):
