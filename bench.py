@@ -1,9 +1,10 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-``queries`` holds mean seconds after a warm-up run, ``measures`` copies per record, shuffled records and
-bytes, task seconds, spill and busiest-over-mean reducer load of each. ``--figures`` runs the larger
-study instead: every method, pivot and span on a generated trace ($BENCH_ROWS rows, 2e7 by default),
-with combiners on and off, and prints a JSON line per run.
+``queries`` holds mean seconds of $BENCH_RUNS runs after a warm-up run, ``measures`` copies per record
+(counted on the rows), shuffled records and bytes, task seconds by phase, spill and busiest-over-mean
+reducer load of each. ``--figures`` runs the larger study instead: every method, pivot and span on a
+generated trace ($BENCH_ROWS rows, 2e7 by default), with combiners on and off, and prints a JSON line per
+run, and per span the pivots that the advisor's rule and its cost model choose beside the best measured.
 """
 
 from __future__ import annotations
@@ -18,13 +19,14 @@ from pyspark.sql import SparkSession
 from tierfold.functions import aggregates as A
 from tierfold.operators import rollup, route
 from tierfold.plans import metrics
-from tierfold.plans.costmodel import replication_model
+from tierfold.plans.advisor import choose_pivot
+from tierfold.plans.costmodel import Stats
 from tierfold.sources import io
 from tierfold.sources import workloads as W
 
 SF_DIR = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = os.environ.get("BENCH_CPUS", "4")
-RUNS = int(os.environ.get("BENCH_RUNS", "3"))
+RUNS = int(os.environ.get("BENCH_RUNS", "5"))
 
 
 def session() -> SparkSession:
@@ -59,15 +61,18 @@ def plans(p_range) -> dict:
     return out
 
 
-def figure(name: str, make, rows: int, keys: list[int]) -> dict:
-    mean, spread, m = metrics.repeated(make, RUNS)
+def figure(name: str, plan, df, h, aggs) -> dict:
+    mean, spread, m = metrics.repeated(lambda: plan(df, h, aggs), RUNS)
     method, _, p = name.partition("_p") if name.startswith("pivot") else (name.split("_o")[0].removesuffix("_arrow"), "", "")
-    method = {"rollup_native": "fanout"}.get(method, method)
-    p = int(p) if p else None
-    return {
-        "seconds": round(mean, 3), "deviation": round(spread, 3), "copies": round(replication_model(method, 7, p, rows, keys[p - 1] if p else None), 4), "shuffle_records": m.shuffle_records,
-        "shuffle_mb": round(m.shuffle_bytes / 1e6, 2), "task_seconds": round(m.task_seconds, 2), "map_seconds": round(m.phases["map"], 2), "reduce_seconds": round(m.phases["reduce"], 2), "spill_mb": round(m.spill_bytes / 1e6, 1),
-    }
+    m.copies = metrics.replication(df, h, {"rollup_native": "fanout"}.get(method, method), int(p) if p else None)
+    out = {"seconds": round(mean, 3), "deviation": round(spread, 3), "copies": round(m.copies, 4), "shuffle_records": m.shuffle_records, "shuffle_mb": round(m.shuffle_bytes / 1e6, 2), "task_seconds": round(m.task_seconds, 2)}
+    out |= {f"{phase}_seconds": round(s, 2) for phase, s in m.phases.items()}
+    return out | {"memory_spill_mb": round(m.memory_spill_bytes / 1e6, 1), "disk_spill_mb": round(m.disk_spill_bytes / 1e6, 1)}
+
+
+def level_keys(df, h) -> list[int]:
+    """The groups of every level, counted."""
+    return [df.select(*h.cols(i)).distinct().count() if h.cols(i) else 1 for i in range(1, h.n + 1)]
 
 
 def headline() -> None:
@@ -75,10 +80,10 @@ def headline() -> None:
     w = W.clock(40)
     df, h, aggs = w.frame(spark, SF_DIR), w.hierarchy(), [A.sum_("total", "qty")]
     rows = df.count()
-    keys = [df.select(*h.cols(i)).distinct().count() if h.cols(i) else 1 for i in range(1, 8)]
+    keys = level_keys(df, h)
     seconds, measures = {}, {}
     for name, plan in plans((2, 3, 5)).items():
-        measures[name] = figure(name, lambda plan=plan: plan(df, h, aggs), rows, keys)
+        measures[name] = figure(name, plan, df, h, aggs)
         seconds[name] = measures[name]["seconds"]
     for name, other in (("geo_supplier_chain", W.GEO_SUPPLIER), ("events_chain", W.EVENTS)):
         frame = other.frame(spark, SF_DIR)
@@ -97,9 +102,16 @@ def figures() -> None:
         from tierfold.hierarchy import clock
 
         h, aggs = clock(), [A.sum_("total", "payload")]
-        keys = [trace.select(*h.cols(i)).distinct().count() if h.cols(i) else 1 for i in range(1, 6)] + [rows, rows]
+        stats, seconds = Stats(rows, tuple(level_keys(trace, h))), {}
         for name, plan in plans(range(1, 8)).items():
-            print(json.dumps({"years": years, "rows": rows, "plan": name, **figure(name, lambda plan=plan: plan(trace, h, aggs), rows, keys)}), flush=True)
+            found = figure(name, plan, trace, h, aggs)
+            seconds[name] = found["seconds"]
+            print(json.dumps({"years": years, "rows": rows, "plan": name, **found}), flush=True)
+        for method in ("pivot_fanout", "pivot_dual", "pivot_chain"):
+            best = min(range(1, 8), key=lambda p, m=method: seconds[f"{m}_p{p}"])
+            chosen = {mode: choose_pivot(stats, h, int(CPUS), method, mode=mode) for mode in ("rule", "cost")}
+            costs = {mode: seconds[f"{method}_p{p}"] for mode, p in chosen.items()}
+            print(json.dumps({"years": years, "method": method, "keys": stats.keys, "best_pivot": best, "best_seconds": seconds[f"{method}_p{best}"], **{f"{m}_pivot": p for m, p in chosen.items()}, **{f"{m}_seconds": s for m, s in costs.items()}}), flush=True)
 
 
 if __name__ == "__main__":
