@@ -7,6 +7,7 @@ import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -14,12 +15,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 
 #: Arrow batches handed to Python stop at this size; a single longer row still travels alone.
-BATCH_BYTES = "4m"
+BATCH_BYTES = "2m"
 #: What a task's cache of words may take, by estimate; it starts anew beyond that.
-CACHE_BYTES = 24 << 20
+CACHE_BYTES = 16 << 20
 #: Estimated bytes of a cache entry besides its word's characters and its values.
 ENTRY_BYTES = 200
 _local_dir: list[str] = []
+#: The paths written within each open ``scratch``.
+_scratch: list[list[str]] = []
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -77,7 +80,7 @@ def give_back() -> None:
         pass
 
 
-def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 2 << 20) -> Iterator[pa.RecordBatch]:
     """Cut record batches so that each piece has about ``limit`` bytes in ``column``."""
     for batch in batches:
         if not batch.num_rows:
@@ -91,6 +94,14 @@ def slices(batches: Iterator[pa.RecordBatch], column: str, limit: int = 4 << 20)
             at = stop
 
 
+def free_name(columns: list[str], name: str) -> str:
+    """``name``, or with underscores behind it where a column has that name, in whatever case."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: the session's spark.checkpoint.dir.
 
@@ -114,12 +125,27 @@ def fresh_path(spark: SparkSession, name: str) -> str:
 def written(df: DataFrame, name: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: lineage ends, lost executors cost nothing."""
     spark, path = df.sparkSession, fresh_path(df.sparkSession, name)
+    for paths in _scratch[-1:]:
+        paths.append(path)
     df.write.parquet(path)
     back = spark.read.schema(df.schema).parquet(path)
     back._tierfold_path = path
     return back
 
 
+@contextmanager
+def scratch(spark: SparkSession, keep: Callable[[], DataFrame | None] = lambda: None) -> Iterator[None]:
+    """Delete the tables written within, but the one that ``keep`` returns at the end: for results that are written whole."""
+    _scratch.append([])
+    try:
+        yield
+    finally:
+        kept = getattr(keep(), "_tierfold_path", None)
+        for path in _scratch.pop():
+            if path != kept:
+                remove_path(spark, path)
+
+
 def discard(df: DataFrame) -> None:
     """Delete a table made by ``written`` once nothing reads it any more."""
     path = getattr(df, "_tierfold_path", None)
@@ -129,7 +155,8 @@ def discard(df: DataFrame) -> None:
 
 def settle(spark: SparkSession) -> None:
     """Let Spark drop the shuffle files of finished plans: it does so when the driver collects garbage,
-    which a driver that only waits for jobs rarely does by itself."""
+    which a driver that only waits for jobs rarely does by itself. Costs a collection of the driver's
+    heap, some 0.1 s, at four points of a join whose shuffles add up to several times its input."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
 

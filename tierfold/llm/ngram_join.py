@@ -9,12 +9,16 @@ that makes its estimated cost least: reading the postings of its prefix, and ver
 of which there are at most (sum of frequencies) / l. A pair is a candidate when the prefixes share at
 least the smaller of the two l; so nothing similar is lost, whatever the estimates are.
 
-Equal sets become one node before anything is joined. Postings are first joined to one leader each,
-which links the bulk of a group of near copies in linear work; after that only pairs in different
-components become candidates, and only where the places of a shared token in both prefixes allow
-enough others to be shared. Before whole sets are built, candidates must pass a bound: sets differ
-by at least the bits in which 1024 parities of them differ. What remains is verified on whole sets. Components come from alternating
-star contraction over written tables.
+Equal sets become one node before anything is joined. Each posting list has a leader, its smallest
+node, and pairs with a leader come first: they link the bulk of a group of near copies in linear work.
+They too must share enough tokens, counting only those that the leader leads, which are fewer than all;
+what this leaves out is still in different components afterwards. Then every pair in different
+components that shares enough prefix tokens becomes a candidate, where the places of a shared token
+in both prefixes allow enough others to be shared. Posting lists of over ``HOT_LIST`` nodes are split
+by classes of set size, of which a similar pair lies in the same or in neighbouring ones. Before whole
+sets are built, candidates must pass a bound: sets differ by at least the bits in which 1024 parities
+of them differ. What remains is verified on whole sets. Components come from alternating star
+contraction over written tables.
 
 Words are what ASCII white space separates, with A-Z lower-cased. A text with fewer words than a
 shingle is one shingle of all of them; null texts and texts without words have empty sets, link with
@@ -47,6 +51,8 @@ FILTER_BITS = 25
 MAX_MARKED = 1 << (FILTER_BITS - 3)
 LEAST_SHARED = 3
 VERIFY_COST = 1.0
+#: Posting lists longer than this are split by classes of set size before their pairs are formed.
+HOT_LIST = 256
 #: Bits of a filter per id it holds, and its largest size: 2**27 bits are 16 MB in each task.
 ID_BITS, MAX_ID_FILTER = 16, 27
 
@@ -389,13 +395,13 @@ def parities_allow(percent: int) -> Column:
 
 
 def plausible(pairs: DataFrame, nodes: DataFrame, percent: int) -> DataFrame:
-    """The (a, b) pairs that sizes and parities allow to be similar."""
+    """Of (a, b, shared) the pairs that share enough prefix tokens and that sizes and parities allow."""
 
     def side(x: str) -> DataFrame:
-        return nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("parity").alias(f"p{x}"))
+        return nodes.select(F.col("node").alias(x), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("parity").alias(f"p{x}"))
 
-    both = pairs.select("a", "b").join(side("a"), "a").join(side("b"), "b")
-    return both.where(sizes_allow(percent) & parities_allow(percent)).select("a", "b")
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    return both.where((F.col("shared") >= F.least("ma", "mb")) & sizes_allow(percent) & parities_allow(percent)).select("a", "b")
 
 
 def verified(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, n: int, percent: int) -> DataFrame:
@@ -440,64 +446,119 @@ def components(edges: DataFrame) -> DataFrame:
     return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select(F.col("v").alias("node"), F.col("v").alias("component")).distinct()).distinct()
 
 
-def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
-    """Per row: doc_id, n_shingles and component_id, the smallest doc_id that links reach."""
-    common.bound_batches(docs.sparkSession)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    spark = docs.sparkSession
-    nodes = describe(docs, n, percent)
-    common.settle(spark)
+def representatives(nodes: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Equal sets as one node each: (keys of all sets with their node, a row that stands for each node)."""
     repeats = _repeats(nodes)
-    # equal sets are one node; a row that has its smallest id stands for it
-    of_key = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.min("doc_id").alias("first_id"))
-    of_key = common.written(of_key.withColumn("node", node_of(F.col("key_high"), F.col("key_low"), repeats, F.col("first_id"))), "keys")
-    first = of_key.select("node", F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id")
-    stands = nodes.join(first, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")) & F.col("doc_id").eqNullSafe(F.col("first_id")))
+    first = nodes.where("n_shingles > 0").groupBy("key_high", "key_low").agg(F.min("doc_id").alias("first_id"))
+    keys = common.written(first.withColumn("node", node_of(F.col("key_high"), F.col("key_low"), repeats, F.col("first_id"))), "keys")
+    of_set = keys.select("node", F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id")
+    same = (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")) & F.col("doc_id").eqNullSafe(F.col("first_id"))
+    stands = nodes.join(of_set, same)
     stands = stands.dropDuplicates(["node"]) if repeats else stands
-    named = common.written(stands.select("node", "kh", "kl", "first_id", "n_shingles", "matches", "prefix", "parity"), "named")
-    # posting lists of the tokens that several prefixes hold
+    return keys, common.written(stands.select("node", "kh", "kl", "first_id", "n_shingles", "matches", "prefix", "parity"), "named")
+
+
+def posting_lists(named: DataFrame) -> DataFrame:
+    """(token, leader, node, place) of the tokens that several prefixes hold.
+
+    Counts and leaders are combined before they are shuffled, and a bit filter of the shared tokens
+    keeps the others from the join; a long list is a skewed side of that join, which Spark can split.
+    """
     index = named.select("node", F.posexplode("prefix").alias("place", "token"))
-    held = F.count("*").over(Window.partitionBy("token"))
-    lists = common.written(index.withColumn("held", held).where("held > 1").select("token", "node", "place"), "lists")
-    common.settle(spark)
-    # to the leader of each posting list
-    leaders = lists.groupBy("token").agg(F.min("node").alias("a"))
-    led = lists.select("token", F.col("node").alias("b")).join(leaders, "token").where("a <> b").groupBy("a", "b").agg(F.count("*").alias("shared"))
-    near = common.written(plausible(led, named, percent), "near")
-    links = verified(near, docs, named, n, percent)
-    comps = common.written(components(links), "comps")
-    common.settle(spark)
-    # whatever lies in different components still
-    placed = lists.join(comps.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select("token", "node", "place", F.coalesce("component", "node").alias("comp"))
+    shared = index.groupBy("token").agg(F.count("*").alias("held"), F.min("node").alias("leader")).where("held > 1")
+    shared = common.written(shared.select("token", "leader"), "tokens")
+    passing = named.sparkSession.sparkContext.broadcast(bit_filter(shared.select("token"), FILTER_BITS, True).sent())
+
+    def several(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = BitFilter.received(passing.value)
+        for batch in batches:
+            tokens = batch.column("token").to_numpy(zero_copy_only=False).view(np.uint64)
+            yield batch.filter(pa.array(held.holds(tokens).astype(bool)))
+
+    kept = index.select("token", "node", "place").mapInArrow(common.lean(several), "token long, node long, place int")
+    lists = common.written(kept.join(shared, "token"), "lists")
+    common.discard(shared)
+    return lists
+
+
+def open_postings(lists: DataFrame, comps: DataFrame, named: DataFrame) -> DataFrame:
+    """Postings of the tokens whose lists span several components, with what their pairs are tested by."""
+    of_node = comps.select(F.col("node").alias("c_node"), "component")
+    placed = lists.join(of_node, F.col("node") == F.col("c_node"), "left").select("token", "node", "place", F.coalesce("component", "node").alias("comp"))
     placed = common.written(placed, "placed")
-    common.discard(lists)
-    spans = placed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("token")
+    spans = placed.groupBy("token").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count("*").alias("held"))
+    spans = spans.where("lo < hi").select("token", (F.col("held") > HOT_LIST).alias("hot"))
     facts = named.select(F.col("node").alias("n_node"), "n_shingles", "matches", "parity")
-    open_lists = placed.join(spans, "token").join(facts, F.col("node") == F.col("n_node")).select("token", "node", "place", "comp", "n_shingles", "matches", "parity")
-    open_lists = common.written(open_lists, "open")
+    out = placed.join(spans, "token").join(facts, F.col("node") == F.col("n_node"))
+    out = common.written(out.select("token", "hot", "node", "place", "comp", "n_shingles", "matches", "parity"), "open")
     common.discard(placed)
-    side = lambda x: open_lists.select("token", F.col("node").alias(x), F.col("place").alias(f"i{x}"), F.col("n_shingles").alias(f"n{x}"), F.col("matches").alias(f"m{x}"), F.col("comp").alias(f"c{x}"), F.col("parity").alias(f"p{x}"))
-    sized = F.least("na", "nb") * 100 >= F.greatest("na", "nb") * percent
+    return out
+
+
+def open_pairs(postings: DataFrame, percent: int) -> DataFrame:
+    """The (a, b) pairs across components whose prefixes share enough tokens; a's set is not the larger.
+
+    In a hot list the smaller set meets only the size classes that its size allows, its own and the next.
+    """
+    width = math.log(100 / percent) * 1.000001 if percent < 100 else 1e-9
+    size_class = F.floor(F.log(F.col("n_shingles")) / width).cast("long")
+    classed = postings.withColumn("class", F.when(F.col("hot"), size_class).otherwise(-1))
+
+    def side(x: str, classes: Column) -> DataFrame:
+        named = {"node": x, "place": f"i{x}", "n_shingles": f"n{x}", "matches": f"m{x}", "comp": f"c{x}", "parity": f"p{x}"}
+        return classed.select("token", classes.alias("class"), *(F.col(c).alias(to) for c, to in named.items()))
+
+    smaller = side("a", F.explode(F.when(F.col("hot"), F.array("class", F.col("class") + 1)).otherwise(F.array("class"))))
+    ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
     # Of a similar pair's k-th shared token, what stands before it on either side and is not among the
     # k - 1 shared ones is in one set only, so its places bound the difference of the sets from below.
     # The first min(l) shared tokens of every similar pair pass; most other rows never leave the join.
     matches = F.least("ma", "mb")
     early = (F.col("ia") + F.col("ib") - 2 * (matches - 1)) * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)
-    pairs = side("a").join(side("b"), "token").where((F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & sized & early & (parity_difference() * (100 + percent) <= (F.col("na") + F.col("nb")) * (100 - percent)))
-    pairs = pairs.groupBy("a", "b").agg(F.count("*").alias("shared"), F.min(matches).alias("least")).where(F.col("shared") >= F.col("least"))
-    rest = common.written(pairs.select("a", "b"), "rest")
+    tests = ordered & (F.col("ca") != F.col("cb")) & sizes_allow(percent) & early & parities_allow(percent)
+    met = smaller.join(side("b", F.col("class")), ["token", "class"]).where(tests)
+    counted = met.groupBy("a", "b").agg(F.count("*").alias("shared"), F.min(matches).alias("least"))
+    return common.written(counted.where(F.col("shared") >= F.col("least")).select("a", "b"), "rest")
+
+
+def labelled(nodes: DataFrame, keys: DataFrame, comps: DataFrame) -> DataFrame:
+    """Per row of ``nodes`` the smallest id of its component."""
+    of_node = comps.select(F.col("node").alias("c_node"), "component")
+    found = keys.join(of_node, F.col("node") == F.col("c_node"), "left")
+    found = found.select(F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id", F.coalesce("component", "node").alias("comp"))
+    found = common.written(found, "found")
+    smallest = found.groupBy("comp").agg(F.min("first_id").alias("component_id"))
+    of_key = found.join(smallest, "comp").select("kh", "kl", "component_id")
+    out = nodes.join(of_key, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")), "left")
+    own = F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id"))
+    return out.select("doc_id", "n_shingles", own.alias("component_id"))
+
+
+def classes(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
+    """Per row: doc_id, n_shingles and component_id, the smallest doc_id that links reach."""
+    spark = docs.sparkSession
+    common.bound_batches(spark)
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+    nodes = describe(docs, n, percent)
+    common.settle(spark)
+    keys, named = representatives(nodes)
+    lists = posting_lists(named)
+    common.settle(spark)
+    led = lists.where("leader <> node").groupBy(F.col("leader").alias("a"), F.col("node").alias("b")).agg(F.count("*").alias("shared"))
+    near = common.written(plausible(led, named, percent), "near")
+    links = verified(near, docs, named, n, percent)
+    comps = common.written(components(links), "comps")
+    common.settle(spark)
+    postings = open_postings(lists, comps, named)
+    common.discard(lists)
+    rest = open_pairs(postings, percent)
     common.settle(spark)
     more = verified(rest, docs, named, n, percent)
     stars = comps.select(F.col("node").alias("a"), F.col("component").alias("b"))
-    final = components(stars.unionByName(more))
-    found = of_key.join(final.withColumnRenamed("node", "c_node"), F.col("node") == F.col("c_node"), "left").select(F.col("key_high").alias("kh"), F.col("key_low").alias("kl"), "first_id", F.coalesce("component", "node").alias("comp"))
-    found = common.written(found, "found")
-    smallest = found.groupBy("comp").agg(F.min("first_id").alias("component_id"))
-    found = found.join(smallest, "comp").select("kh", "kl", "component_id")
-    for t in (named, near, links, open_lists, rest, more):
+    out = labelled(nodes, keys, components(stars.unionByName(more)))
+    for t in (named, near, links, comps, postings, rest, more):
         common.discard(t)
-    placed = nodes.join(found, (F.col("key_high") == F.col("kh")) & (F.col("key_low") == F.col("kl")), "left")
-    return placed.select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
+    return out
 
 
 def _repeats(nodes: DataFrame) -> bool:
@@ -508,17 +569,29 @@ def _repeats(nodes: DataFrame) -> bool:
 def keep_one(docs: DataFrame, n: int = 5, percent: int = 80) -> DataFrame:
     """``docs`` without the rows that are not the smallest id of their class; columns as they are.
 
-    Where ids repeat or are null, rows are numbered by id and text, nulls last, and each class keeps its first row.
+    Where ids repeat or are null, rows are numbered by id, nulls last, then by text and the other columns,
+    and each class keeps its first row; so do rows of equal id and text that have no words.
     """
     ids = docs.select(F.col("doc_id").cast("long").alias("doc_id"))
-    if _repeats(ids) or not ids.where("doc_id IS NULL").isEmpty():
-        ordered = docs.dropDuplicates(["doc_id", "text"]).orderBy(F.col("doc_id").cast("long").asc_nulls_last(), "text")
-        rows = common.written(ordered.withColumn("_row", F.monotonically_increasing_id()), "rows")
+    unique = not _repeats(ids) and ids.where("doc_id IS NULL").isEmpty()
+    row = common.free_name(docs.columns, "_row")
+    if unique:
+        rows = docs.withColumn(row, F.col("doc_id").cast("long"))
     else:
-        rows = docs.withColumn("_row", F.col("doc_id").cast("long"))
-    found = classes(rows.select(F.col("_row").alias("doc_id"), "text"), n, percent)
-    dropped = common.written(found.where("component_id < doc_id").select(F.col("doc_id").alias("_dropped")).distinct(), "dropped")
-    return rows.join(dropped, F.col("_row") == F.col("_dropped"), "left_anti").select(*docs.columns)
+        id_, whole = F.col("doc_id").cast("long").asc_nulls_last(), F.to_json(F.struct(*docs.columns))
+        ordered = docs.orderBy(id_, F.substring("text", 1, 256), F.length("text"), F.md5(whole))
+        rows = common.written(ordered.withColumn(row, F.monotonically_increasing_id()), "rows")
+    found = classes(rows.select(F.col(row).alias("doc_id"), "text"), n, percent)
+    drop = common.free_name(rows.columns, "_dropped")
+    dropped = found.where("component_id < doc_id").select(F.col("doc_id").alias(drop)).distinct()
+    if not unique:
+        plain = rows.select("doc_id", "text", F.col(row).alias("r"))
+        wordless = plain.where(F.col("text").isNull() | ~F.col("text").rlike("[^ \\t\\n\\x0B\\f\\r]"))
+        first = wordless.groupBy("doc_id", "text").agg(F.min("r").alias("f"))
+        again = wordless.alias("w").join(first.alias("f"), F.expr("w.doc_id <=> f.doc_id AND w.text <=> f.text AND w.r > f.f"))
+        dropped = dropped.unionByName(again.select(F.col("w.r").alias(drop)))
+    dropped = common.written(dropped, "dropped")
+    return rows.join(dropped, F.col(row) == F.col(drop), "left_anti").select(*docs.columns)
 
 
 def op3_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
