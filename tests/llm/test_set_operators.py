@@ -1,13 +1,17 @@
 """Joins, sharding, search, grading and the pipeline against brute force, with the edge cases of rows."""
 
+import hashlib
 import random
+import re
 import zlib
 
 import numpy as np
 import pytest
+import xxhash
 from pyspark.sql import functions as F
 
-from tierfold.llm import maxscore, ngram_join, sharding, toxicity
+from tests.llm.test_text_operators import _slow_base
+from tierfold.llm import decontam, maxscore, ngram_join, pii, sharding, toxicity
 
 DOCS = "doc_id long, text string"
 EDGES = [(900, None), (901, ""), (902, "  \n"), (903, "one"), (904, "ONE"), (905, "two words"), (906, "word " * 20_000), (907, "é ü ß ç"), (907, "é ü ß ç"), (None, "a b c d e f"), (908, "A B C D E F")]
@@ -195,22 +199,118 @@ def test_grades_on_held_out_documents(spark):
     assert not toxicity.score(docs, None).where("rejected").count()
 
 
+def _slow_buckets(text):
+    """Feature buckets of a text by the plain definition: words, their prefixes, and what several words share."""
+    held = {}
+    for word in set((text or "").split()):
+        core = re.sub(r"^[\W_]+|[\W_]+$", "", word).lower()
+        names = {f"w {core}", *(f"p {core[:k]}" for k in toxicity.PREFIXES if len(core) > k)} if core else set()
+        for b in [xxhash.xxh3_64_intdigest(n.encode()) % toxicity.BUCKETS for n in names]:
+            held[b] = held.get(b, 0) + 1
+    return set(held) | {(b * 31 + 7919 * k) % toxicity.BUCKETS for b, n in held.items() for k in (2, 3) if n >= k}
+
+
+def _slow_toxic(text, model):
+    weights = dict(zip(model.buckets.tolist(), model.weights.tolist()))
+    return 1 / (1 + np.exp(model.thresholds - sum(weights.get(b, 0.0) for b in _slow_buckets(text))))
+
+
+def test_scores_against_brute_force(spark, sf_dir):
+    docs, labels = (spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("documents", "labels"))
+    model = toxicity.train(docs, labels)
+    for r in toxicity.score(docs, model).collect():
+        assert np.allclose([r["p_toxic"], r["p_severe"]], _slow_toxic(r["text"], model)), r["doc_id"]
+
+
 # --- pipeline --------------------------------------------------------------------------------
 
 
-def test_pipeline_on_small_tables(spark, sf_dir):
+@pytest.fixture(scope="module")
+def odd_tables(spark, sf_dir, tmp_path_factory):
+    """The smallest tables with rows of all kinds added, and columns that stages use themselves."""
+    home = str(tmp_path_factory.mktemp("odd"))
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
+    texts = {r["doc_id"]: r["text"] for r in docs.collect()}
+    item = spark.read.parquet(f"{sf_dir}/benchmark.parquet").where("length(text) > 120").orderBy("item_id").first()["text"]
+    story = "green hills roll far away under a wide sky where slow birds drift over quiet farms"
+    extra = [(900001, None), (900002, ""), (900003, " \n"), (900003, " \n"), (900004, story), (900005, story + " today"), (900004, story), (None, "a lone row that has no id"), (None, "a lone row that has no id"), (1, "another text under a number that is taken"), (900006, f"{story} {item} {story}"), (900007, "mail joe@example.org or 10.1.2.3 now"), (900008, "w" * 5000)]
+    more = spark.createDataFrame([(i, t, "en", "odd", len(t or "")) for i, t in extra], docs.schema)
+    whole = docs.unionByName(more).withColumn("severity", F.lit("s")).withColumn("rejected", F.lit(3)).withColumn("_row", F.col("doc_id") * 2).withColumn("prefix", F.lit("p"))
+    whole.repartition(3).write.parquet(f"{home}/documents.parquet")
+    for t in ("labels", "benchmark"):
+        spark.read.parquet(f"{sf_dir}/{t}.parquet").write.parquet(f"{home}/{t}.parquet")
+    assert len(texts) >= 200
+    return home
+
+
+def _slow_pipeline(spark, home):
+    """The rows that the pipeline leaves, (doc_id, text before encoding), one after another and pair by pair."""
+    docs, labels, items = (spark.read.parquet(f"{home}/{t}.parquet") for t in ("documents", "labels", "benchmark"))
+    model = toxicity.train(docs, labels)
+    rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
+    rows = [r for r in rows if _slow_toxic(r[1], model)[0] < toxicity.REJECT_AT]
+    rows.sort(key=lambda r: (r[0] is None, r[0] or 0, r[1] is not None, r[1] or ""))
+    sets = [_slow_sets(t, 5) for _, t in rows]
+    root = list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            same = rows[i] == rows[j] if not sets[i] else 100 * both >= 80 * (len(sets[i]) + len(sets[j]) - both) and bool(sets[j])
+            if same:
+                a, b = root[i], root[j]
+                root = [min(a, b) if x in (a, b) else x for x in root]
+    rows = [r for i, r in enumerate(rows) if root[i] == i]
+    wanted = [[decontam.grams(p) for p in decontam.question_answer(r["text"])] for r in items.collect() if r["text"]]
+    kept = []
+    for d, t in rows:
+        held = {n: {tuple(w[i : i + n]) for i in range(len(w) - n + 1)} for w in [decontam.words(t)] for n in range(1, decontam.NGRAM + 1)}
+        share = lambda g, held=held: sum(x in held[len(x)] for x in g) / len(g) if g else 1.0
+        if not any((q or a) and share(q) >= decontam.OVERLAP and share(a) >= decontam.OVERLAP for q, a in wanted):
+            kept.append((d, t))
+    return [(d, _slow_redacted(t)) for d, t in kept]
+
+
+def _slow_redacted(text):
+    out, at = "", 0
+    for s, k, e in _slow_base(text or ""):
+        if s >= at:
+            out += (text or "")[at:s] + f"[{pii.KINDS[k]}]"
+        at = max(at, e)
+    return out + (text or "")[at:]
+
+
+def test_pipeline_against_brute_force(spark, odd_tables):
+    from tokenizers import Tokenizer
+
+    import corpus_pipeline
+    from tierfold import _tokenizer_assets
+
+    lib = Tokenizer.from_file(_tokenizer_assets.path(corpus_pipeline.VOCABULARY))
+    want = []
+    for d, t in _slow_pipeline(spark, odd_tables):
+        ids = lib.encode(t, add_special_tokens=False).ids
+        raw = np.array(ids, dtype="<u4").tobytes()
+        want.append((d, raw, len(ids), hashlib.sha256(raw).hexdigest(), hashlib.sha256(lib.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
+    got = [(r["doc_id"], bytes(r["ids_packed"]), r["n_tokens"], r["ids_sha256"], r["decoded_sha256"]) for r in corpus_pipeline.run(spark, odd_tables).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str)
+    ids = {d for d, *_ in got}
+    assert {900001, 900002, 900003, 900004, 900007, 900008, 1, None} <= ids and not {900005, 900006} & ids
+
+
+def test_stages_keep_columns_of_any_name(spark, odd_tables):
     import corpus_pipeline
     from tierfold.llm import common
 
-    docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    counts, columns = [docs.count()], docs.columns
+    docs = spark.read.parquet(f"{odd_tables}/documents.parquet")
+    schema, n = docs.schema, docs.count()
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        docs = common.written(stage(spark, docs, odd_tables), name)
+        assert [(f.name, f.dataType) for f in docs.schema] == [(f.name, f.dataType) for f in schema]
+        assert docs.where("severity <> 's' OR rejected <> 3 OR _row <> doc_id * 2 OR prefix <> 'p'").isEmpty()
+        assert n // 2 < docs.count() <= n
+        n = docs.count()
+    last = corpus_pipeline.STAGES[-1][1](spark, docs, odd_tables)
+    assert last.columns == ["doc_id", "ids_packed", "n_tokens", "ids_sha256", "decoded_sha256"] and last.count() == n
+    empty = spark.createDataFrame([], schema)
     for name, stage in corpus_pipeline.STAGES:
-        docs = common.written(stage(spark, docs, sf_dir), name)
-        counts.append(docs.count())
-        if name != corpus_pipeline.STAGES[-1][0]:
-            assert docs.columns == columns
-        if name == "decontamination":
-            assert docs.groupBy("doc_id").count().where("count > 1").isEmpty()
-    assert counts == sorted(counts, reverse=True) and counts[-1] > counts[0] // 2
-    assert counts[3] == counts[4] == counts[5]
-    assert docs.columns == ["doc_id", "ids_packed", "n_tokens", "ids_sha256", "decoded_sha256"]
+        assert stage(spark, empty, odd_tables).count() == 0, name

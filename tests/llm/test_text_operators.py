@@ -121,13 +121,44 @@ def test_field_finds_held_out_secrets_and_viterbi_is_exact():
         text = " ".join(words)
         bits = [secrets.BOUNDARY, *(secrets.shape(w) for w in words), secrets.BOUNDARY]
         feats = secrets._unpack(bits, secrets.N_SHAPE)
+        near = [0, *(secrets.word_bucket(w) for w in words), 0]
         e = feats[1:-1] @ field.token + feats[:-2] @ field.before + feats[2:] @ field.after + secrets._unpack([secrets.file_bits(text)], secrets.N_FILE)[0] @ field.file
+        e = e + field.word_before[near[:-2]] + field.word_after[near[2:]]
         score = lambda tags: sum(e[i, t] + field.moves[(0, *tags)[i], t] for i, t in enumerate(tags))  # noqa: E731, B023
         best = max(itertools.product(range(3), repeat=5), key=score)
         assert decoder.begins(text) == secrets._spans(list(best))
     assert secrets.train(["nothing here"]) is None
 
 
+def test_field_finds_secrets_that_no_pattern_has():
+    rnd = random.Random(6)
+    field = secrets.train(_lines(rnd, 80, True) + _lines(rnd, 200, False) + [f"{x} 10.0.{i}.7 +1 (555) 010-{1000 + i} joe.{i}@mail.example.com 4111111111{i + 111111}" for i, x in enumerate(_lines(rnd, 80, False))])
+    decoder = secrets.Decoder(field)
+    mixed = "ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz23456789"
+    forms = [lambda: "Bearer " + "".join(rnd.choices(mixed, k=36)), lambda: 'pwd = "' + "".join(rnd.choices(mixed, k=20)) + '"', lambda: "auth " + "".join(rnd.choices("0123456789ABCDEF", k=40)), lambda: "key: " + "".join(rnd.choices("0123456789abcdef", k=28))]
+    found = total = 0
+    for form in forms:
+        for line in _lines(rnd, 25, False):
+            at, value = line.index(" ", 20) + 1, form()
+            text = line[:at] + value + " " + line[at:]
+            assert not secrets.base_spans(text)
+            total += 1
+            found += any(s < at + len(value) and e > at for s, e in decoder.spans(text))
+    assert found >= 0.85 * total
+    assert sum(bool(decoder.spans(t)) for t in _lines(rnd, 300, False)) == 0
+    numbers = [f"{x} 192.168.{i}.4 +1 (555) 010-{2000 + i} ann.{i}@mail.example.com" for i, x in enumerate(_lines(rnd, 100, False))]
+    assert sum(bool(decoder.spans(t)) for t in numbers) <= 3
+
+
+def test_added_spans_stay_apart_from_base_spans():
+    rnd = random.Random(7)
+    for _ in range(300):
+        spans = lambda k: sorted((s, k, s + rnd.randint(1, 9)) for s in rnd.sample(range(60), rnd.randint(0, 6)))  # noqa: E731, B023
+        base, cuts = spans(0), sorted(rnd.sample(range(70), 8))
+        more = [(s, 3, e) for s, e in zip(cuts[::2], cuts[1::2])]  # as the decoder gives them: apart from one another
+        assert secrets.apart(more, base) == [m for m in more if not any(m[0] < b[2] and b[0] < m[2] for b in base)]
+
+
 def test_secrets_on_edges(spark):
     texts = [*EDGES, *_lines(random.Random(1), 5, True)]
     df = docs(spark, texts, extra=True)
@@ -183,7 +214,7 @@ def test_cut_is_minimal():
     rnd = random.Random(8)
     for _ in range(60):
         n = rnd.randint(2, 8)
-        blocks = [extract.Block("w " * rnd.randint(1, 40), rnd.randint(0, 2), rnd.random() < 0.2, rnd.choice([0.0, 0.0, 2.0]), rnd.randint(0, 20), False) for _ in range(n)]
+        blocks = [extract.Block("w " * rnd.randint(1, 40), rnd.randint(0, 2), rnd.random() < 0.2, rnd.choice([0.0, -3.0, -8.0, 2.0]), rnd.randint(0, 20), False, 0, rnd.random() < 0.3) for _ in range(n)]
         lean = extract.capacities(blocks, extract.PRIOR)
         pairs = [(i - 1, i, extract.FOLLOW) for i in range(1, n)]
         last = {}
@@ -230,6 +261,34 @@ def test_warc_reader_refuses_damage():
     for bad in (wrong, good[:-4], b"not gzip", good + b"tail"):
         with pytest.raises(warc.DamagedArchive):
             list(warc.read_archive(io.BytesIO(bad)))
+    import zlib
+
+    def member(text):
+        squeeze = zlib.compressobj(6, zlib.DEFLATED, 31)
+        return squeeze.compress(text) + squeeze.flush()
+
+    for text in (b"HTTP/1.1\r\n\r\n", b"WARC/1.1\r\nWARC-Type: response\r\n\r\nx\r\n\r\n", b"x" * 3_000_000, zlib.decompress(good, 31) + b"y", zlib.decompress(good, 31)[:-6]):
+        with pytest.raises(warc.DamagedArchive):
+            list(warc.read_archive(io.BytesIO(member(text))))
+
+
+def test_warc_reader_holds_no_whole_record():
+    import tracemalloc
+
+    payload = b"z" * 60_000_000
+    archive = warc.record_bytes(1, "u", payload, hashlib.sha256(payload).hexdigest(), None, len(payload))
+    archive += b"".join(warc.record_bytes(i, "u", b"page %d" % i, hashlib.sha256(b"page %d" % i).hexdigest(), None, 6 + (i > 9)) for i in range(2, 90))
+    tracemalloc.start()
+    out = list(warc.read_archive(io.BytesIO(archive)))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert [r[0] for r in out] == list(range(1, 90)) and out[0][1] == len(payload) and peak < 8_000_000
+    for step in (1, 7):
+        warc.STEP, before = step, warc.STEP
+        try:
+            assert [r[0] for r in warc.read_archive(io.BytesIO(archive[-3000:][archive[-3000:].index(b"\x1f\x8b\x08") :]))][-1] == 89
+        finally:
+            warc.STEP = before
 
 
 # --- decontamination ---------------------------------------------------------------------
@@ -274,6 +333,32 @@ def test_block_bounds_lose_nothing():
         terms = np.unique([index.term[w] for w in rnd.choices(vocabulary, k=60) if w in index.term])
         rare = terms[terms < index.n_rare]
         live = index.live_blocks(np.zeros(len(rare), dtype=np.int64), rare, 1, least=0.3)[0]
-        got = dict(index.score(terms, live, least=0.3))
         want = dense[:, terms].sum(axis=1)
-        assert set(got) == set(np.flatnonzero(want >= 0.3))
+        for some in (live, np.ones_like(live)):
+            got = dict(index.retrieve(terms, some, least=0.3))
+            assert set(got) == set(np.flatnonzero(want >= 0.3)) and all(abs(got[i] - want[i]) < 1e-9 for i in got)
+
+
+def test_bounds_are_summed_in_slices(monkeypatch):
+    rnd = random.Random(11)
+    vocabulary, items = _items(rnd, 80)
+    text = " ".join(" ".join(rnd.choices(vocabulary, k=90)) + " " + items[i][1] for i in range(0, 80, 7))
+    index = decontam.ItemIndex(items)
+    whole = index.leaks(text)
+    assert sorted(h[0] for h in whole) == [i for i, _ in items[::7]]
+    monkeypatch.setattr(decontam, "SLICE_CELLS", 1)
+    assert index.leaks(text) == whole
+
+
+def test_cursors_skip_what_cannot_reach_the_threshold():
+    rnd = random.Random(12)
+    vocabulary, items = _items(rnd, 400)
+    index, scored = decontam.ItemIndex(items), []
+    terms = np.unique([index.term[w] for w in decontam.words(items[123][1])])
+    bounds = decontam.ItemIndex._block_bound
+    decontam.ItemIndex._block_bound = lambda self, t, b: scored.append(b) or bounds(self, t, b)
+    try:
+        found = index.retrieve(terms, np.ones(index.n_blocks, dtype=bool))
+    finally:
+        decontam.ItemIndex._block_bound = bounds
+    assert [int(index.ids[i]) for i, _ in found] == [123] and len(set(scored)) < index.n_blocks
