@@ -53,5 +53,8 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
-        docs = common.written(stage(spark, docs, sf_dir), name)
+        before = docs
+        with common.scratch(spark, lambda: docs):  # noqa: B023  what a stage wrote on its way goes with its input
+            docs = common.written(stage(spark, before, sf_dir), name)
+        common.discard(before)
     return STAGES[-1][1](spark, docs, sf_dir)
