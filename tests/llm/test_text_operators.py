@@ -42,6 +42,30 @@ def test_pii_base_equals_the_patterns():
         assert pii.base_spans(text) == _slow_base(text), text
 
 
+def test_added_personal_data_against_brute_force():
+    """Every loose match that meets no base span and no earlier loose one is added if the classifier is sure of it."""
+    rnd = random.Random(13)
+    loose = ((0, pii._LOOSE_EMAIL), (1, pii._LOOSE_IP), (2, pii._LOOSE_CARD), (3, pii._LOOSE_PHONE))
+    pieces = ["joe at mail.com", "ann (at) web dot org", "4539 1488 0343 6467", "4539-1488-0343-6460", "555-010-9999", "(555) 010-9999", "0049 555 010 9999", "fe80:1:2:3:4:5:6:7", "a.b@c.de", "1.2.3.4", "+1 (555) 010-9999", "call", "card:", "tel", "order", "x", ",", "."]
+    classifier = pii.SpanClassifier(np.random.default_rng(2).normal(1.0, 2.0, (4, 1 + pii.N_FEATURES)))
+    added = 0
+    for _ in range(1500):
+        text = " ".join(rnd.choice(pieces) for _ in range(rnd.randint(1, 9)))
+        base = _slow_base(text)
+        taken, want = [], []
+        for s, e, k in sorted((m.start(), m.end(), k) for k, p in loose for m in p.finditer(text)):
+            if all(e <= b[0] or b[2] <= s for b in base) and all(e <= t[0] or t[1] <= s for t in taken):
+                taken.append((s, e))
+                bits = pii.votes_and_features(text, s, k, e, False)[1]
+                z = classifier.weights[k][0] + sum(classifier.weights[k][1 + i] for i in range(pii.N_FEATURES) if bits >> i & 1)
+                if 1 / (1 + np.exp(-z)) >= pii.ADD_AT:
+                    want.append((s, k, e))
+        got_base, got = pii.all_spans(text, classifier)
+        assert got_base == base and got == sorted(base + want), text
+        added += len(want)
+    assert added > 100
+
+
 def test_pii_is_linear_on_long_runs():
     for text in ("a" * 300_000, "1" * 300_000, "1." * 150_000, "@" * 300_000, "+1" * 150_000):
         pii.candidates(text)
