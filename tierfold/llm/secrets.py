@@ -36,9 +36,9 @@ KINDS = ("assign", "access", "hex", "field")
 #: Key words before an assigned secret.
 KEYWORDS = ("password", "passwd", "secret", "token", "api_?key")
 SAMPLE_DOCS = 40_000
-SAMPLE_LINES = 800
+SAMPLE_LINES = 400
 SAMPLE_LINE_CHARS = 2000
-SAMPLE_TOKENS = 48
+SAMPLE_TOKENS = 24
 #: Buckets of neighbouring words; 0 is a sequence's end.
 WORD_BUCKETS = 512
 OUTSIDE, BEGIN, INSIDE = range(3)
@@ -86,39 +86,42 @@ N_SHAPE, N_FILE = 25, 3
 BOUNDARY = 1 << 24  # the shape bit of a sequence's end
 
 
+class _Kinds(dict):
+    """For str.translate: the kind of each character, by code point."""
+
+    def __missing__(self, code: int) -> str:
+        return "o"
+
+
+_KIND = _Kinds({ord(c): k for k, some in (("l", "abcdefghijklmnopqrstuvwxyz"), ("u", "ABCDEFGHIJKLMNOPQRSTUVWXYZ"), ("d", "0123456789"), ("s", "+/_.=-")) for c in some})
+_RUN = re.compile(r"l+|u+|d+|s+|o+")
+_PLAIN_KEYS = tuple(k.replace("_?", "") for k in KEYWORDS)
+_LENGTH_BITS = [1 << sum(n >= x for x in _LENGTHS) for n in range(_LENGTHS[-1] + 1)]
+_LOWER, _UPPER = 1 << 7, 1 << 8
+_LOW_HEX = re.compile(r"[0-9a-f]*\Z")
+
+
 def shape(word: str) -> int:
     """Bits of a token: its length class, the characters it mixes, key words and operators."""
     core = word.strip(_EDGE)
     n = len(core)
-    bits = 1 << sum(n >= x for x in _LENGTHS)
-    lower = upper = digit = symbol = other = turns = 0
-    last = ""
-    for c in core:
-        if "a" <= c <= "z":
-            lower += 1
-            kind = "l"
-        elif "A" <= c <= "Z":
-            upper += 1
-            kind = "u"
-        elif "0" <= c <= "9":
-            digit += 1
-            kind = "d"
-        elif c in "+/_.=-":
-            symbol += 1
-            kind = "s"
-        else:
-            other += 1
-            kind = "o"
-        turns += bool(last) and kind != last
-        last = kind
-    seen = (lower, upper, digit, symbol, other)
-    for i, count in enumerate(seen):
+    bits = _LENGTH_BITS[min(n, _LENGTHS[-1])]
+    if core.isascii() and core.isalpha() and word[-1] not in "\"':=" and word[0] not in "\"'" and not core.lower().endswith(_PLAIN_KEYS):
+        if core.islower():  # plain words have none of the rest
+            return bits | _LOWER
+        if core.isupper():
+            return bits | _UPPER
+        if core[1:].islower():
+            return bits | _LOWER | _UPPER
+    kinds = core.translate(_KIND)
+    lower, upper, digit, symbol, other = (kinds.count(k) for k in "ludso")
+    for i, count in enumerate((lower, upper, digit, symbol, other)):
         bits |= bool(count) << (7 + i)
     letters = lower + upper
     tests = (
         n > 0 and digit == n,
-        digit > 0 and lower > 0 and not (upper or symbol or other) and all(c in "0123456789abcdef" for c in core),
-        turns >= 5,
+        digit > 0 and lower > 0 and not (upper or symbol or other) and bool(_LOW_HEX.match(core)),
+        len(_RUN.findall(kinds)) >= 6,
         digit > 0 and letters > 0 and n >= 8,
         upper >= 4 and digit > 0 and not (lower or symbol or other),
         bool(_KEYWORD.search(word)),
@@ -139,7 +142,8 @@ _DIGITS = re.compile(r"[0-9]")
 
 def word_bucket(word: str) -> int:
     """The bucket of a neighbouring word: without case, edges and the value of its digits."""
-    core = _DIGITS.sub("0", word.strip(_EDGE).lower())
+    core = word.strip(_EDGE).lower()
+    core = core if core.isalpha() else _DIGITS.sub("0", core)
     return 1 + xxhash.xxh3_64_intdigest(core.encode("utf-8", "replace")) % (WORD_BUCKETS - 1)
 
 
@@ -214,7 +218,7 @@ def variants(line: str) -> list[tuple[str, list[tuple[int, int]]]]:
     return out
 
 
-def train(lines: list[str], rounds: int = 120, ridge: float = 0.002) -> Field | None:
+def train(lines: list[str], rounds: int = 100, ridge: float = 0.002) -> Field | None:
     """Maximum likelihood with a ridge, by forward-backward over all lines at once."""
     tagged = [(*_window(*_tags(text, marks)), file_bits(line)) for line in lines for text, marks in variants(line)]
     with_secret = [r for r in tagged if BEGIN in r[1]]
