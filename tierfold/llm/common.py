@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession
 #: Arrow batches handed to Python stop at this size; a single longer row still travels alone.
 BATCH_BYTES = "2m"
 #: What a task's cache of words may take, by estimate; it starts anew beyond that.
-CACHE_BYTES = 16 << 20
+CACHE_BYTES = 32 << 20
 #: Estimated bytes of a cache entry besides its word's characters and its values.
 ENTRY_BYTES = 200
 _local_dir: list[str] = []
