@@ -56,7 +56,7 @@ class TextHasher:
         self.keep = None if weights is None else (weights != 0) | (weights[_shared(every, 2)] != 0) | (weights[_shared(every, 3)] != 0)
 
     def _new(self, word: str) -> tuple[int, ...]:
-        core = _TRIM.sub("", word).lower()
+        core = (word if word.isalnum() else _TRIM.sub("", word)).lower()
         names = [f"w {core}", *(f"p {core[:k]}" for k in PREFIXES if len(core) > k)] if core else []
         buckets = [xxhash.xxh3_64_intdigest(x.encode("utf-8", "replace")) % BUCKETS for x in names]
         found = tuple(b for b in buckets if self.keep is None or self.keep[b])
